@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import mixing, rules
+from . import mixing, quality, rules, toxicity
 
 QUERIES = {
+    "op4_toxicity": toxicity.op4_toxicity,
+    "op5_quality": quality.op5_quality,
     "op6_mix_sources": mixing.op6_mix_sources,
     "op8_quality_rules": rules.op8_quality_rules,
 }
