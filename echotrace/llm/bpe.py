@@ -1,7 +1,7 @@
 """Byte-level BPE encoding and decoding (operator 3).
 
 Slice borders come from class arrays and scans (pretokens); each slice then goes through a cache of merged slices, and
-a slice that is not in it is merged pair by pair by rank. Encoded rows keep the byte offset of every token, so any part
+the slices that are not in it are merged pair by pair by rank, side by side. Encoded rows keep the byte offset of every token, so any part
 of a text can be decoded from its ids. The vocabulary path is a parameter; executors open their own installed copy.
 
 Defined cases: null and empty texts have no ids; very long texts are passes of their own; repeated rows are encoded
@@ -19,22 +19,21 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from .common import only, text_chunks
+from .common import only, span_hashes, text_chunks
 from .pretokens import code_points, slice_starts
 
 VOCABULARY = "byte_bpe_50k.tiktoken"
 #: Merged slices that a worker remembers before it starts afresh.
-CACHE = 150_000
+CACHE = 500_000
 #: Bytes above which a slice is merged by itself.
 LONG = 64
 NONE = np.int64(1 << 40)
 
 
-class Merger(dict):
-    """slice -> (ids joined by blanks, ids); merges what it hasn't seen, a batch at a time."""
+class Merger:
+    """Merges slices by rank and remembers them: sorted hashes of slices point into one pool of ids."""
 
     def __init__(self, path: str):
-        super().__init__()
         with open(path, "rb") as file:
             self.ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, file)}
         self.vocabulary = {i: token for token, i in self.ranks.items()}
@@ -49,41 +48,56 @@ class Merger(dict):
         keys = np.fromiter(pairs, np.int64, len(pairs))
         order = np.argsort(keys)
         self.keys, self.merged = keys[order], np.fromiter(pairs.values(), np.int64, len(pairs))[order]
-
-    def learn(self, pieces: set[str]) -> None:
-        """Put the pieces into the cache that it lacks."""
-        new = [p for p in pieces if p not in self]
-        if len(self) + len(new) > CACHE:
-            self.clear()
-            new = list(pieces)
-        blocks, many = [], []
-        for p in new:
-            b = p.encode()
-            if (i := self.ranks.get(b)) is not None:
-                self[p] = (self.written[i], (i,))
-            elif len(b) > LONG:
-                self._put(p, self._merge_long(b))
-            else:
-                many.append(p)
-                blocks.append(b)
-        for at in range(0, len(many), 50_000):
-            ids, bounds = self.merge(blocks[at : at + 50_000])
-            for p, a, b in zip(many[at : at + 50_000], bounds, bounds[1:], strict=False):
-                self._put(p, ids[a:b])
-
-    def _put(self, piece: str, ids: list[int]) -> None:
-        self[piece] = (" ".join([self.written[i] for i in ids]), tuple(ids))
+        self.seed = 4
+        self.forget()
+
+    def forget(self) -> None:
+        self.known, self.check = np.zeros(0, np.uint64), np.zeros(0, np.uint64)
+        self.at, self.size, self.pool = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32)
+
+    def ids(self, data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all slices in order, number of ids up to each slice). Two 64-bit hashes identify a slice; should they
+        ever disagree, the chunk is done again with other hashes."""
+        code, check = span_hashes(data, s, e, self.seed), span_hashes(data, s, e, self.seed + 1)
+        values, first, which = np.unique(code, return_index=True, return_inverse=True)
+        if len(self.known) + len(values) > CACHE:
+            self.forget()
+        place = np.searchsorted(self.known, values)
+        near = np.minimum(place, max(0, len(self.known) - 1))
+        hit = self.known[near] == values if len(self.known) else np.zeros(len(values), bool)
+        if (check[first][which] != check).any() or (self.check[near[hit]] != check[first][hit]).any():
+            self.seed += 2
+            self.forget()
+            return self.ids(data, s, e)
+        at, size = np.zeros(len(values), np.int64), np.zeros(len(values), np.int64)
+        at[hit], size[hit] = self.at[near[hit]], self.size[near[hit]]
+        new = np.flatnonzero(~hit)
+        if len(new):
+            a, b = s[first[new]], e[first[new]]
+            long = b - a > LONG
+            flat, bounds = self.merge(data, a[~long], b[~long])
+            size[new[~long]], at[new[~long]] = np.diff(bounds), bounds[:-1] + len(self.pool)
+            extra, end = [flat], len(self.pool) + len(flat)
+            for k in np.flatnonzero(long):
+                extra.append(np.array(self._merge_long(data[a[k] : b[k]].tobytes()), np.int32))
+                at[new[k]], size[new[k]], end = end, len(extra[-1]), end + len(extra[-1])
+            self.pool = np.concatenate([self.pool, *extra])
+            for name, add in (("known", values), ("check", check[first]), ("at", at), ("size", size)):
+                setattr(self, name, np.insert(getattr(self, name), place[new], add[new]))
+        upto = np.concatenate([[0], np.cumsum(size[which])])
+        return self.pool[np.repeat(at[which] - upto[:-1], size[which]) + np.arange(upto[-1])], upto
 
     def rank(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         key = left << 20 | right
         at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
         return np.where(self.keys[at] == key, self.merged[at], NONE)
 
-    def merge(self, blocks: list[bytes]) -> tuple[list[int], list[int]]:
-        """(ids of all blocks, their bounds): every round merges the first lowest-ranked pair of every block."""
-        size = np.array([len(b) for b in blocks], np.int64)
-        seq = np.repeat(np.arange(len(blocks)), size)
-        sym = self.single[np.frombuffer(b"".join(blocks), np.uint8)]
+    def merge(self, data: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all spans of bytes, their bounds): every round merges the first lowest-ranked pair of every span."""
+        size = e - s
+        seq = np.repeat(np.arange(len(s)), size)
+        head = np.concatenate([[0], np.cumsum(size)])
+        sym = self.single[data[np.arange(head[-1]) + (s - head[:-1])[seq]]]
         rank = np.full(len(sym), NONE)
         inner = np.flatnonzero(seq[1:] == seq[:-1])
         rank[inner] = self.rank(sym[inner], sym[inner + 1])
@@ -110,7 +124,7 @@ class Merger(dict):
                 rank[i] = np.where((next_ > i) & (seq[i] == seq[next_]), self.rank(sym[i], sym[next_]), NONE)
         seq, sym = (np.concatenate(x) for x in zip(*done, strict=True)) if done else (seq, sym)
         sym = sym[np.argsort(seq, kind="stable")]
-        return sym.tolist(), np.concatenate([[0], np.cumsum(np.bincount(seq, minlength=len(blocks)))]).tolist()
+        return sym.astype(np.int32), np.concatenate([[0], np.cumsum(np.bincount(seq, minlength=len(s)))])
 
     def _merge_long(self, piece: bytes) -> list[int]:
         """The same by a heap over a linked list, for a slice with many merges."""
@@ -147,16 +161,19 @@ def default_path(name: str = VOCABULARY) -> str:
     return _tokenizer_assets.path(name)
 
 
-def encode_rows(data: np.ndarray, offsets: np.ndarray, merged: Merger) -> Iterator[list[tuple[str, tuple[int, ...]]]]:
-    """For each row of a chunk, the cached values of its slices in order."""
-    text, points, at = code_points(data, offsets)
+def encode_rows(data: np.ndarray, offsets: np.ndarray, merged: Merger) -> Iterator[list[int]]:
+    """The ids of each row of a chunk."""
+    _, points, at = code_points(data, offsets)
     starts = slice_starts(points, at[:-1])
-    first = np.searchsorted(starts, at).tolist()
-    marks = [*starts.tolist(), len(points)]
-    pieces = [text[a:b] for a, b in zip(marks, marks[1:], strict=False)]
-    merged.learn(set(pieces))
-    for a, b in zip(first, first[1:], strict=False):
-        yield [merged[p] for p in pieces[a:b]]
+    if not len(starts):
+        yield from ([] for _ in offsets[1:])
+        return
+    s = starts if len(points) == len(data) else np.flatnonzero((data & 0xC0) != 0x80)[starts]
+    ids, upto = merged.ids(data, s, np.append(s[1:], len(data)))
+    marks = upto[np.searchsorted(starts, at)]
+    ids = ids.tolist()
+    for a, b in zip(marks.tolist(), marks[1:].tolist(), strict=False):
+        yield ids[a:b]
 
 
 def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
@@ -165,7 +182,7 @@ def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         merged = merger(path or default_path())
         for rows, offsets, data in text_chunks(batches):
-            ids = [[i for _, part in row for i in part] for row in encode_rows(data, offsets, merged)]
+            ids = list(encode_rows(data, offsets, merged))
             starts = [np.concatenate([[0], np.cumsum([len(merged.vocabulary[i]) for i in row])])[:-1].astype(np.int32) if row else [] for row in ids]
             yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(starts, pa.list_(pa.int32()))], names=["doc_id", "ids", "starts"])
 
@@ -189,13 +206,12 @@ def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         merged = merger(path or default_path())
-        spell = merged.vocabulary.__getitem__
+        spell, write = merged.vocabulary.__getitem__, merged.written.__getitem__
         for rows, offsets, data in text_chunks(batches):
             count, ids_digest, bytes_digest = [], [], []
-            for row in encode_rows(data, offsets, merged):
-                ids = [i for _, part in row for i in part]
+            for ids in encode_rows(data, offsets, merged):
                 count.append(len(ids))
-                ids_digest.append(hashlib.sha256(" ".join([written for written, _ in row]).encode()).hexdigest())
+                ids_digest.append(hashlib.sha256(" ".join(map(write, ids)).encode()).hexdigest())
                 bytes_digest.append(hashlib.sha256(b"".join(map(spell, ids))).hexdigest())
             yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(count, pa.int64()), pa.array(ids_digest, pa.string()), pa.array(bytes_digest, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
