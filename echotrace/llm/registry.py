@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, quality, rules, token_counts, toxicity
+from . import bpe, minhash, mixing, quality, rules, token_counts, toxicity
 
 QUERIES = {
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_toxicity": toxicity.op4_toxicity,
     "op5_quality": quality.op5_quality,
     "op6_mix_sources": mixing.op6_mix_sources,
+    "op7_minhash": minhash.op7_minhash,
     "op8_quality_rules": rules.op8_quality_rules,
     "op10_token_counts": token_counts.op10_token_counts,
 }
