@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, minhash, mixing, quality, rules, token_counts, toxicity
+from . import bpe, minhash, mixing, quality, rules, token_counts, topk, toxicity
 
 QUERIES = {
     "op3_byte_bpe": bpe.op3_byte_bpe,
@@ -11,6 +11,7 @@ QUERIES = {
     "op6_mix_sources": mixing.op6_mix_sources,
     "op7_minhash": minhash.op7_minhash,
     "op8_quality_rules": rules.op8_quality_rules,
+    "op9_top_k": topk.op9_top_k,
     "op10_token_counts": token_counts.op10_token_counts,
 }
-SQL = {**mixing.SQL, **rules.SQL}
+SQL = {**mixing.SQL, **rules.SQL, **topk.SQL}
