@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import bpe, minhash, mixing, quality, rules, token_counts, topk, toxicity
+from . import bpe, minhash, mixing, quality, rules, substrings, token_counts, topk, toxicity
 
 QUERIES = {
+    "op1_substrings": substrings.op1_substrings,
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_toxicity": toxicity.op4_toxicity,
     "op5_quality": quality.op5_quality,
