@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import bpe, minhash, mixing, quality, rules, substrings, token_counts, topk, toxicity
+from . import bpe, minhash, mixing, quality, rules, substrings, token_counts, token_files, topk, toxicity
 
 QUERIES = {
     "op1_substrings": substrings.op1_substrings,
+    "op2_token_files": token_files.op2_token_files,
     "op3_byte_bpe": bpe.op3_byte_bpe,
     "op4_toxicity": toxicity.op4_toxicity,
     "op5_quality": quality.op5_quality,
