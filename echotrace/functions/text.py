@@ -23,7 +23,7 @@ def sentences(text: Column | str, max_len: int = MAX_SENTENCE, fold_case: bool =
     """ARRAY<STRING> of the sentences; NULL for NULL."""
     text = F.col(text) if isinstance(text, str) else text
     flat = F.trim(F.regexp_replace(F.lower(text) if fold_case else text, BLANKS, " "))
-    pieces = F.transform(F.regexp_extract_all(flat, F.lit(sentence_pattern(max_len)), F.lit(0)), F.trim)
+    pieces = F.transform(F.regexp_extract_all(flat, F.lit(sentence_pattern(max_len)), F.lit(0)), lambda s: F.trim(s))
     return F.filter(pieces, lambda s: (s != "") & (s != "."))
 
 
