@@ -118,9 +118,6 @@ class Study:
         self.old = eligible(self.old_urls)
         self.answers = rank_answers(query_table(spark, sf_dir), self.old)
         true = self.kept.where(F.col(group) == true_group) if version is None else self.kept.where((F.col("version") == version) & (F.col(group) == true_group))
-        self.planted = mosaics(true, self.answers, self.old)
-        new_docs = snapshots(docs, new).select("doc_id", "url", "text", "n_chars").unionByName(self.planted.select("doc_id", "url", "text", "n_chars"))
-        self.new = eligible(new_docs)
         if unit == "session_id":
             session = F.session_window("ts", "30 minutes")
             mine = query_log(spark, sf_dir).join(small(self.kept.select("query_id").distinct()), "query_id", "left_semi")
@@ -130,7 +127,15 @@ class Study:
             self.keys = keys = []
         else:
             asked = self.kept.select(*keys, "query_id").join(self.answers.select("query_id", "doc_id"), "query_id")
-        self.candidates = reuse_candidates(asked, shingles(self.old), shingles(self.new), *keys)
+        self.asked = asked
+        self.replant(spark, sf_dir, old, new, true)
+
+    def replant(self, spark, sf_dir: str, old: int, new: int, true: DataFrame) -> None:
+        """Plant mosaics for the given kept queries and compare the new side."""
+        self.planted = mosaics(true, self.answers, self.old)
+        docs = snapshots(read_table(spark, sf_dir, "documents"), new).select("doc_id", "url", "text", "n_chars")
+        self.new = eligible(docs.unionByName(self.planted.select("doc_id", "url", "text", "n_chars")))
+        self.candidates = reuse_candidates(self.asked, shingles(self.old), shingles(self.new), *self.keys)
         self.new_clusters = exact_clusters(shingle_lists(self.new))
         self.old_clusters = exact_clusters(shingle_lists(self.old))
 

@@ -1 +1,162 @@
-"""Queries."""
+"""Lineage across snapshots."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from ..operators import evolution, measures
+from ..operators.shingles import eligible
+from ..sources.standins import crawls, snapshots
+from . import query
+from .fragments import DATES, ES, LIFE, SIG, SNAP
+from .static import docs
+
+ALL = [(a, b) for a in range(4) for b in range(a + 1, 4)]
+
+
+def _values(pairs: list[tuple[int, int]]) -> str:
+    return "hz AS (SELECT * FROM (VALUES " + ", ".join(f"({a}, {b})" for a, b in pairs) + ") v(old_snapshot, new_snapshot))"
+
+
+def pairs_sql(pairs: list[tuple[int, int]], fraction: float | None = None, strict: str = ">") -> str:
+    cut = f"AND ('0x' || substr(md5('0:' || doc_id), 1, 8))::BIGINT < {int(fraction * 2**32)}" if fraction else ""
+    return f"""{ES}, {_values(pairs)}, rw AS (SELECT snapshot, doc_id, unnest(ov) AS sh FROM es),
+od AS (SELECT DISTINCT snapshot, doc_id, sh FROM rw WHERE true {cut}),
+pp AS (SELECT old_snapshot, new_snapshot, o.doc_id AS old_id, n.doc_id AS new_id, count(*) AS shared FROM hz JOIN od o ON o.snapshot = old_snapshot JOIN rw n ON n.snapshot = new_snapshot AND n.sh = o.sh GROUP BY ALL HAVING count(*) {strict} 10),
+pq AS (SELECT pp.*, old_id = new_id AS own, (new_snapshot BETWEEN l.born AND l.dies) AS survives FROM pp JOIN life l ON l.doc_id = old_id)"""
+
+
+def roles_sql(pairs: list[tuple[int, int]], mode: str = "figure", dedup: bool = True, scan: str = "own DESC, ", fraction: float | None = None) -> str:
+    group = "coalesce(cluster, new_id)" if dedup else "new_id"
+    tested = {"figure": "NOT (nth = 1 AND survives)", "definition": "NOT own", "exclusive": "NOT survives"}[mode]
+    return f"""{pairs_sql(pairs, fraction)}, nc AS (SELECT snapshot, doc_id, min(doc_id) OVER (PARTITION BY snapshot, {SIG['bag'].format('dj')}) AS cluster FROM es),
+rk AS (SELECT pq.*, {group} AS grp, row_number() OVER (PARTITION BY old_snapshot, new_snapshot, old_id ORDER BY {scan}new_id) AS nth FROM pq LEFT JOIN nc ON nc.snapshot = new_snapshot AND nc.doc_id = new_id),
+ts AS (SELECT *, nth = 1 AND survives AS is_equivalent, {tested} AS tested FROM rk),
+ro AS (SELECT old_snapshot, new_snapshot, old_id, new_id, shared, is_equivalent, tested AND row_number() OVER (PARTITION BY old_snapshot, new_snapshot, tested, grp ORDER BY new_id, old_id) = 1 AS is_child FROM ts)"""
+
+
+COUNTS = "SELECT old_snapshot, new_snapshot, count(DISTINCT CASE WHEN is_child THEN old_id END) AS parents, count(*) FILTER (WHERE is_child) AS children, count(DISTINCT CASE WHEN is_equivalent THEN old_id END) AS equivalents FROM ro GROUP BY ALL"
+
+
+def snaps(spark: SparkSession, d: str) -> DataFrame:
+    return snapshots(docs(spark, d))
+
+
+def roles(spark: SparkSession, d: str, pairs=ALL, mode: str = "figure", **options) -> DataFrame:
+    s = snaps(spark, d)
+    fraction = options.pop("fraction", None)
+    return evolution.classify_pairs(evolution.lineage_pairs(s, pairs, fraction), evolution.new_clusters(s), mode, **options)
+
+
+@query("lineage_pairs", f"WITH {pairs_sql([(0, 1)])} SELECT * FROM pq")
+def _(spark, d):
+    return evolution.lineage_pairs(snaps(spark, d), [(0, 1)])
+
+
+@query("lineage_pairs_at_least_10", f"WITH {pairs_sql([(0, 1)], strict='>=')} SELECT * FROM pq")
+def _(spark, d):
+    return evolution.lineage_pairs(snaps(spark, d), [(0, 1)], strict=False)
+
+
+for _mode in ("figure", "definition", "exclusive"):
+
+    @query(f"lineage_{_mode}", f"WITH {roles_sql(ALL, _mode)} {COUNTS}")
+    def _(spark, d, mode=_mode):
+        return evolution.lineage_counts(roles(spark, d, mode=mode))
+
+
+@query("lineage_scan_by_id", f"WITH {roles_sql(ALL, 'figure', scan='')} {COUNTS}")
+def _(spark, d):
+    return evolution.lineage_counts(roles(spark, d, scan="id"))
+
+
+@query("lineage_without_dedup", f"WITH {roles_sql(ALL, 'figure', dedup=False)} {COUNTS}")
+def _(spark, d):
+    """Ablation: copies in the new snapshot count as children of their own."""
+    return evolution.lineage_counts(roles(spark, d, dedup_new=False))
+
+
+FROM_0, FROM_1 = [(0, 1), (0, 2), (0, 3)], [(1, 2), (1, 3)]
+for _name, _pairs, _share in (("lineage_from_0", FROM_0, 0.2), ("lineage_from_1", FROM_1, 0.06)):
+
+    @query(_name, f"WITH {roles_sql(_pairs)} {COUNTS}")
+    def _(spark, d, pairs=_pairs):
+        return evolution.lineage_counts(roles(spark, d, pairs))
+
+    @query(f"{_name}_sampled", f"WITH {roles_sql(_pairs, fraction=_share)} {COUNTS}")
+    def _(spark, d, pairs=_pairs, share=_share):
+        return evolution.lineage_counts(roles(spark, d, pairs, fraction=share))
+
+
+@query("lineage_relationships", f"WITH {roles_sql(FROM_0)} SELECT old_snapshot, new_snapshot, old_id AS parent, new_id AS child, new_snapshot - old_snapshot AS generation, shared FROM ro WHERE is_child")
+def _(spark, d):
+    return evolution.relationships(roles(spark, d, FROM_0))
+
+
+@query("lineage_chained", f"""WITH {roles_sql([(0, 1), (1, 2), (2, 3)])}, e AS (SELECT * FROM ro WHERE is_child), g1 AS (SELECT old_id AS ancestor, new_id AS descendant FROM e WHERE old_snapshot = 0),
+g2 AS (SELECT DISTINCT ancestor, new_id AS descendant FROM g1 JOIN e ON old_snapshot = 1 AND old_id = descendant), g3 AS (SELECT DISTINCT ancestor, new_id AS descendant FROM g2 JOIN e ON old_snapshot = 2 AND old_id = descendant)
+SELECT *, 1 AS generation FROM g1 UNION ALL SELECT *, 2 FROM g2 UNION ALL SELECT *, 3 FROM g3""")
+def _(spark, d):
+    return evolution.chained(roles(spark, d, [(0, 1), (1, 2), (2, 3)]), 0)
+
+
+RATIOS = f"ct AS ({COUNTS}) SELECT old_snapshot, new_snapshot, round(children::DOUBLE / nullif(parents, 0), 4) AS children_per_parent, round(100 * (children::DOUBLE / nullif(lag(children) OVER w, 0) - 1), 4) AS children_change, round(100 * (equivalents::DOUBLE / nullif(lag(equivalents) OVER w, 0) - 1), 4) AS equivalents_change FROM ct WINDOW w AS (PARTITION BY old_snapshot ORDER BY new_snapshot)"
+
+
+@query("lineage_ratios", f"WITH {roles_sql(FROM_0 + FROM_1)}, {RATIOS}")
+def _(spark, d):
+    return measures.lineage_ratios(evolution.lineage_counts(roles(spark, d, FROM_0 + FROM_1)))
+
+
+#: Published parents, children, equivalents (thousands) by pair of crawls.
+PRINTED = [(2002, 2003, 5.9, 13.5, 13.9), (2002, 2004, 4.9, 8.9, 10.7), (2002, 2005, 4.3, 9.7, 6.8), (2003, 2004, 5.3, 33.2, 19.3), (2003, 2005, 5.0, 29.1, 10.5)]
+
+
+@query("lineage_ratios_published", "WITH ro AS (SELECT 1), ct AS (SELECT old_snapshot, new_snapshot, parents::DOUBLE AS parents, children::DOUBLE AS children, equivalents::DOUBLE AS equivalents FROM (VALUES " + ", ".join(map(str, PRINTED)) + ") v(old_snapshot, new_snapshot, parents, children, equivalents)) " + RATIOS[RATIOS.index("SELECT old_snapshot, new_snapshot, round"):])
+def _(spark, d):
+    return measures.lineage_ratios(spark.createDataFrame(PRINTED, "old_snapshot int, new_snapshot int, parents double, children double, equivalents double"))
+
+
+@query("copied_again", f"""WITH {roles_sql([(0, 1), (0, 2)])}, f AS (SELECT DISTINCT old_id FROM ro WHERE is_child AND new_snapshot = 1), s AS (SELECT DISTINCT old_id FROM ro WHERE is_child AND new_snapshot = 2),
+t AS (SELECT count(*) AS docs, count(f.old_id) AS copied, count(s.old_id) AS copied_later, count(*) FILTER (WHERE f.old_id IS NOT NULL AND s.old_id IS NOT NULL) AS copied_again FROM es LEFT JOIN f ON f.old_id = doc_id LEFT JOIN s ON s.old_id = doc_id WHERE snapshot = 0)
+SELECT *, round(copied_later::DOUBLE / docs, 6) AS rate_all, round(copied_again::DOUBLE / nullif(copied, 0), 6) AS rate_copied FROM t""")
+def _(spark, d):
+    s = snaps(spark, d)
+    return evolution.copied_again(s, roles(spark, d, [(0, 1), (0, 2)]))
+
+
+@query("equivalents", f"WITH {LIFE} SELECT doc_id, url FROM life WHERE 0 BETWEEN born AND dies AND 1 BETWEEN born AND dies")
+def _(spark, d):
+    return evolution.equivalents(snaps(spark, d), 0, 1)
+
+
+@query("orphans", f"WITH {pairs_sql([(0, 1)])} SELECT doc_id FROM es WHERE snapshot = 1 AND doc_id NOT IN (SELECT new_id FROM pq)")
+def _(spark, d):
+    s = eligible(snaps(spark, d))
+    return evolution.orphans(s, evolution.lineage_pairs(snaps(spark, d), [(0, 1)]), 0, 1)
+
+
+@query("childless", f"WITH {roles_sql([(0, 1)])} SELECT doc_id FROM es WHERE snapshot = 0 AND doc_id NOT IN (SELECT old_id FROM ro WHERE is_child)")
+def _(spark, d):
+    return evolution.childless(eligible(snaps(spark, d)), roles(spark, d, [(0, 1)]), 0, 1)
+
+
+@query("lifespans", f"WITH {SNAP}, {DATES} SELECT doc_id, date_diff('day', min(crawl_date), max(crawl_date))::INTEGER AS days, max(snapshot) = 3 AS censored FROM snap JOIN dates USING (snapshot) GROUP BY doc_id")
+def _(spark, d):
+    return evolution.lifespans(snaps(spark, d), crawls(spark))
+
+
+@query("lifespan_stats", f"WITH {SNAP}, {DATES}, l AS (SELECT doc_id, date_diff('day', min(crawl_date), max(crawl_date)) AS days, max(snapshot) = 3 AS censored FROM snap JOIN dates USING (snapshot) GROUP BY doc_id) SELECT censored, count(*) AS docs, round(avg(days), 4) AS mean_days, median(days) AS median_days FROM l GROUP BY censored")
+def _(spark, d):
+    return evolution.lifespans(snaps(spark, d), crawls(spark)).groupBy("censored").agg(F.count(F.lit(1)).alias("docs"), F.round(F.avg("days"), 4).alias("mean_days"), F.percentile("days", 0.5).alias("median_days"))
+
+
+@query("crawl_intervals", f"WITH {DATES}, n AS (SELECT snapshot, crawl_date, lead(crawl_date) OVER (ORDER BY snapshot) AS nx FROM dates) SELECT snapshot, date_diff('month', crawl_date, nx)::INTEGER AS months FROM n WHERE nx IS NOT NULL")
+def _(spark, d):
+    return measures.crawl_intervals(crawls(spark))
+
+
+@query("sample_old_exact", "SELECT doc_id FROM documents ORDER BY ('0x' || substr(md5('0:' || doc_id), 1, 8))::BIGINT, doc_id LIMIT 100")
+def _(spark, d):
+    return evolution.sample_old(docs(spark, d).select("doc_id"), n=100)
