@@ -7,6 +7,8 @@ overlap.
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,18 +33,21 @@ def shingle_array(sents: Column | str, mode: str = "overlap", width: int = WIDTH
     """ARRAY<STRING> of shingle paragraphs of a sentence array. mode overlap | disjoint; tail keep also gives the short
     rest of the disjoint mode."""
     sents = F.col(sents) if isinstance(sents, str) else sents
-    size = F.size(sents)
-    last = size - F.lit(width) + 1
-    if mode == "overlap":
-        starts = F.sequence(F.lit(1), F.greatest(last, F.lit(1)))
-    elif mode == "disjoint":
-        if tail == "keep":
-            last = size
-        starts = F.sequence(F.lit(1), F.greatest(last, F.lit(1)), F.lit(width))
-    else:
+    if mode not in ("overlap", "disjoint"):
         raise ValueError("mode: overlap or disjoint")
-    made = F.transform(starts, lambda i: F.array_join(F.slice(sents, i, F.lit(width)), " "))
-    return F.when(last >= 1, made).otherwise(F.array().cast("array<string>"))
+
+    def build(s: Column) -> Column:
+        last = F.size(s) if mode == "disjoint" and tail == "keep" else F.size(s) - F.lit(width) + 1
+        starts = F.sequence(F.lit(1), F.greatest(last, F.lit(1)), F.lit(1 if mode == "overlap" else width))
+        return F.when(last >= 1, F.transform(starts, lambda i: F.array_join(F.slice(s, i, F.lit(width)), " "))).otherwise(F.array().cast("array<string>"))
+
+    return bound(sents, build)
+
+
+def bound(value: Column, build: Callable[[Column], Column]) -> Column:
+    """build(value) with the value computed once a row: a lambda variable holds it, so that the optimizer can't paste its
+    expression into an inner loop."""
+    return F.element_at(F.transform(F.array(value), build), 1)
 
 
 def signature(shingles: Column | str, match: str = "bag") -> Column:
@@ -84,14 +89,14 @@ HTML_STEPS = [
 
 
 def register_functions(spark: SparkSession) -> None:
-    """SQL names: sentences(text), shingles_overlap(text), shingles_disjoint(text), bag_similarity(a, b, measure)."""
+    """SQL names: text_sentences(text), shingles_overlap(text), shingles_disjoint(text), bag_similarity(a, b, measure)."""
     flat = f"trim(regexp_replace(t, r'{BLANKS}', ' '))"
     sents = f"filter(transform(regexp_extract_all({flat}, r'{sentence_pattern()}', 0), x -> trim(x)), x -> x <> '' AND x <> '.')"
-    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION sentences(t STRING) RETURNS ARRAY<STRING> RETURN {sents}")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION text_sentences(t STRING) RETURNS ARRAY<STRING> RETURN {sents}")
     for name, step in (("overlap", 1), ("disjoint", WIDTH)):
         spark.sql(
-            f"CREATE OR REPLACE TEMPORARY FUNCTION shingles_{name}(t STRING) RETURNS ARRAY<STRING> RETURN CASE WHEN size(sentences(t)) >= {WIDTH} "
-            f"THEN transform(sequence(1, size(sentences(t)) - {WIDTH - 1}, {step}), i -> array_join(slice(sentences(t), i, {WIDTH}), ' ')) ELSE CAST(array() AS ARRAY<STRING>) END"
+            f"CREATE OR REPLACE TEMPORARY FUNCTION shingles_{name}(t STRING) RETURNS ARRAY<STRING> RETURN CASE WHEN size(text_sentences(t)) >= {WIDTH} "
+            f"THEN transform(sequence(1, size(text_sentences(t)) - {WIDTH - 1}, {step}), i -> array_join(slice(text_sentences(t), i, {WIDTH}), ' ')) ELSE CAST(array() AS ARRAY<STRING>) END"
         )
     common = "aggregate(array_distinct(a), 0, (n, x) -> n + least(size(filter(a, y -> y = x)), size(filter(b, y -> y = x))))"
     spark.sql(

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.text import sentences, shingle_array, shingle_key
+from ..functions.text import bound, sentences, shingle_array, shingle_key
 
 MIN_CHARS = 450
 MIN_SHINGLES = 3
@@ -49,7 +49,8 @@ def counts(lists: DataFrame) -> DataFrame:
 
 def bag_rows(lists: DataFrame, *keep: str) -> DataFrame:
     """One row a shingle occurrence with its ordinal among equal ones of the document, built inside the array."""
-    numbered = F.transform("shingles", lambda s, i: F.struct(s.alias("shingle"), F.size(F.filter(F.slice("shingles", 1, i + 1), lambda x: x == s)).alias("occ")))
+    number = lambda all_: F.transform(all_, lambda s, i: F.struct(s.alias("shingle"), F.size(F.filter(F.slice(all_, F.lit(1), i + 1), lambda x: x == s)).alias("occ")))
+    numbered = bound(F.col("shingles"), number)
     return lists.select(*keep, "doc_id", F.explode(numbered).alias("s")).select(*keep, "doc_id", "s.shingle", "s.occ")
 
 
