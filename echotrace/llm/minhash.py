@@ -7,10 +7,11 @@ expects about k ln k + 2k darts whatever its size; every dart belongs to one of
 its dart of least rank. Two texts agree in a coordinate with the probability of their weighted Jaccard similarity.
 
 Classes. Texts with the same shingle set fall together by a 128-bit set hash, so copies never form pairs. The distinct
-sets are joined on bands of coordinates. Within a bucket every member is compared with one leader, the member whose
-buckets are fullest, so a bucket of n members gives n - 1 pairs; pairs are then checked exactly, accepted ones are
-joined into components, and buckets that still hold several components go on with their next leader among those not
-yet compared, until none is left. Small buckets compare all their components at once. Hot leaders are salted.
+sets are joined on bands of coordinates. Within a bucket every member is compared
+with one leader, the member whose buckets are fullest, so a bucket of n members gives n - 1 pairs; pairs are checked
+exactly on their texts (hot leaders are salted) and accepted ones are joined into components. Buckets that still hold
+several components then compare all their members in bounded blocks, by signature and where that leaves a doubt exactly,
+and give the links that join components.
 
 Defined cases: null, empty and blank texts have no shingles and share one class; texts under five words are one shingle
 of all their words; ties take the smaller doc_id; repeated rows give one output row each; extra columns are ignored.
@@ -34,8 +35,12 @@ COORDINATES = 64
 BANDS = 16
 #: Lowest dyadic rank: the regions are [0, 2^LOWEST), [2^LOWEST, 2^(LOWEST + 1)), ...
 LOWEST = -12
-#: A bucket with at most so many members compares all of them in one round.
-SMALL_BUCKET = 12
+#: Coordinates in which two signatures must agree for their texts to be compared: at the similarity of 0.8 the number is
+#: 51 on average and under 36 about once in 100,000 pairs. Members of a bucket in one block.
+LEAST_EQUAL = 36
+GRID = 2048
+#: Bytes of the bit table of a block; beyond it pairs are compared by their sorted shingles.
+BITS = 48 << 20
 #: Pairs of one leader that share a task.
 SALT_PAIRS = 200
 
@@ -139,7 +144,7 @@ def signatures(row: np.ndarray, shingle: np.ndarray, weight: np.ndarray, n: int,
 
 
 def sketch(docs: DataFrame, weights: str = "set", k: int = COORDINATES, bands: int = BANDS, words: int = WORDS) -> DataFrame:
-    """doc_id, set_hi, set_lo (hash of the shingle set) and bands array<long>; weights 'set' (1 each) or 'count'."""
+    """doc_id, set_hi, set_lo (hash of the shingle set), bands array<long>, sig (16 bits a coordinate); weights 'set' (1 each) or 'count'."""
     if weights not in ("set", "count"):
         raise ValueError("weights: set or count")
 
@@ -161,9 +166,10 @@ def sketch(docs: DataFrame, weights: str = "set", k: int = COORDINATES, bands: i
             some = np.diff(first) > 0
             ends = np.concatenate([[0], np.cumsum(np.where(some, bands, 0))]).astype(np.int32)
             listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(band[some].ravel().view(np.int64)))
-            yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(hi), pa.array(lo), listed], names=["doc_id", "set_hi", "set_lo", "bands"])
+            short = pa.array([x.tobytes() for x in (sign & np.uint64(0xFFFF)).astype(np.uint16)], pa.binary())
+            yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(hi), pa.array(lo), listed, short], names=["doc_id", "set_hi", "set_lo", "bands", "sig"])
 
-    return only(docs, "doc_id", "text").mapInArrow(run, "doc_id long, set_hi long, set_lo long, bands array<long>")
+    return only(docs, "doc_id", "text").mapInArrow(run, "doc_id long, set_hi long, set_lo long, bands array<long>, sig binary")
 
 
 def similarities(data_a: np.ndarray, off_a: np.ndarray, data_b: np.ndarray, off_b: np.ndarray, weights: str = "set", words: int = WORDS) -> np.ndarray:
@@ -198,44 +204,126 @@ def verify(pairs: DataFrame, texts: DataFrame, similarity: float = SIMILARITY, w
     return joined.mapInArrow(run, "a long, b long")
 
 
+def _joined(reps: np.ndarray, labels: np.ndarray, bands: np.ndarray, sig: np.ndarray, texts: list[str], similarity: float, weights: str, least: int) -> list[tuple[int, int]]:
+    """Links that join the labels of one block of a bucket: a spanning forest of the pairs that are similar enough."""
+    raw = [t.encode() for t in texts]
+    row, gram, count = shingle_sets(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in raw])]).astype(np.int64))
+    value = np.ones(len(row), np.int64) if weights == "set" else count
+    if weights == "count":  # the n-th occurrence of a shingle is an element of its own
+        times = np.repeat(np.arange(len(row)), count)
+        nth = np.arange(len(times)) - np.repeat(np.cumsum(count) - count, count)
+        row, gram, value = row[times], mix64(gram[times] + nth.astype(np.uint64), 13), np.ones(len(times), np.int64)
+    size = np.bincount(row, value, len(reps))
+    # only shingles of two members or more can be common: one bit each
+    values, which, often = np.unique(gram, return_inverse=True, return_counts=True)
+    place = np.cumsum(often > 1) - 1
+    shared = often[which] > 1
+    across = -(-max(1, int((often > 1).sum())) // 8)
+    dense = across * len(reps) <= BITS
+    bits = np.zeros((len(reps), across if dense else 1), np.uint8)
+    if dense:
+        np.bitwise_or.at(bits, (row[shared], place[which[shared]] >> 3), (1 << (place[which[shared]] & 7)).astype(np.uint8))
+    begin = np.searchsorted(row, np.arange(len(reps) + 1))
+    parent = {int(x): int(x) for x in np.unique(labels)}
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    links = []
+    width = sig.shape[1] // BANDS
+    for i in range(0, len(reps), 64):
+        own = sig[i : i + 64]
+        equal = np.zeros((len(own), len(reps)), np.uint8)
+        first = np.full(equal.shape, BANDS, np.uint8)
+        for band in range(BANDS - 1, -1, -1):
+            whole = np.ones(equal.shape, bool)
+            for c in range(band * width, (band + 1) * width):
+                same = own[:, c, None] == sig[None, :, c]
+                equal += same
+                whole &= same
+            first[whole] = band
+        # a pair that meets in several buckets is looked at in the first of them alone
+        p, q = np.nonzero((equal >= least) & (reps[i : i + 64, None] < reps[None, :]) & (labels[i : i + 64, None] != labels[None, :]) & (first == bands[i : i + 64, None]))
+        p = p + i
+        step = max(1, (8 << 20) // bits.shape[1])
+        for k in range(0, len(p), step):
+            a, b = p[k : k + step], q[k : k + step]
+            if dense:
+                common = np.bitwise_count(bits[a] & bits[b]).sum(1)
+            else:  # shingles are sorted and distinct within a member
+                common = np.array([len(np.intersect1d(gram[begin[x] : begin[x + 1]], gram[begin[y] : begin[y + 1]], assume_unique=True)) for x, y in zip(a.tolist(), b.tolist(), strict=True)])
+            for x, y in zip(*(v[common >= similarity * (size[a] + size[b] - common)].tolist() for v in (a, b)), strict=True):
+                u, v = root(int(labels[x])), root(int(labels[y]))
+                if u != v:
+                    parent[max(u, v)] = min(u, v)
+                    links.append((int(reps[x]), int(reps[y])))
+    return links
+
+
+def mixed_links(members: DataFrame, similarity: float, weights: str, least: int = LEAST_EQUAL, block: int = GRID) -> DataFrame:
+    """Links between the labels that meet in one bucket. `members` has bucket, band, size, rep, label, sig, text. Members
+    are compared by signature first and exactly where that leaves a doubt, inside the task; what comes out is a forest,
+    at most a row a member. A bucket above `block` members meets in a grid of blocks, so a task never holds more than
+    two blocks of it."""
+    spread = members.withColumn("grid", F.greatest(F.lit(1), F.ceil(F.col("size") / F.lit(block))).cast("int"))
+    mine = F.pmod(F.xxhash64("rep"), F.col("grid")).cast("int")
+    spread = spread.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("grid") - 1)))
+    spread = spread.select("bucket", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "band", "rep", "label", "sig", "text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        group: list[tuple] = []
+        now = None
+
+        def close() -> Iterator[pa.RecordBatch]:
+            if len({r[2] for r in group}) > 1:
+                band, rep, label = (np.array([r[k] for r in group]) for k in range(3))
+                sig = np.frombuffer(b"".join(r[3] for r in group), np.uint16).reshape(len(group), -1)
+                found = _joined(rep, label, band, sig, [r[4] or "" for r in group], similarity, weights, least)
+                if found:
+                    yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found]), pa.array([f[1] for f in found])], names=["a", "b"])
+            group.clear()
+
+        for batch in batches:
+            for bucket, x, y, *rest in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if (bucket, x, y) != now:
+                    yield from close()
+                    now = (bucket, x, y)
+                group.append(tuple(rest))
+        yield from close()
+
+    ordered = spread.repartition("bucket", "x", "y").sortWithinPartitions("bucket", "x", "y")
+    return ordered.mapInArrow(run, "a long, b long")
+
+
 def classes(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set") -> DataFrame:
     """doc_id, class_id (least doc_id of the class) for every row of `docs`."""
     sketched = stored(sketch(docs, weights), "sketch")
-    reps = stored(sketched.groupBy("set_hi", "set_lo").agg(F.min_by("bands", "doc_id").alias("bands"), F.min("doc_id").alias("rep")), "sets")
-    buckets = reps.select("rep", F.explode("bands").alias("bucket"))
+    reps = stored(sketched.groupBy("set_hi", "set_lo").agg(F.min_by(F.struct("bands", "sig"), "doc_id").alias("s"), F.min("doc_id").alias("rep")).select("set_hi", "set_lo", "rep", "s.bands", "s.sig"), "sets")
+    buckets = reps.select("rep", F.posexplode("bands").alias("band", "bucket"))
     sizes = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     members = stored(buckets.join(sizes, "bucket"), "buckets")
     fame = members.groupBy("rep").agg(F.sum("size").alias("fame"))
-    members = stored(members.join(fame, "rep"), "buckets")
-    candidates = members.select(F.col("rep").alias("doc_id")).distinct()
-    texts = stored(only(docs, "doc_id", "text").join(candidates, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
-
-    alive, tried, links, turn = members.withColumn("label", F.col("rep")), None, None, 0
-    while True:
-        order = F.struct("fame", -F.col("rep"))
-        best = stored(alive.groupBy("bucket").agg(F.max_by("rep", order).alias("leader"), F.max_by("label", order).alias("leader_label"), F.count(F.lit(1)).alias("left")), "leaders")
-        led = alive.join(best, "bucket").where("rep <> leader")
-        pairs = led.where("label <> leader_label").select(F.col("leader").alias("a"), F.col("rep").alias("b"))
-        if turn:
-            few = alive.join(best.where(F.col("left") <= SMALL_BUCKET).select("bucket"), "bucket", "left_semi")
-            other = few.select("bucket", F.col("rep").alias("b"), F.col("label").alias("other_label"))
-            pairs = pairs.unionByName(few.join(other, "bucket").where("rep < b and label <> other_label").select(F.col("rep").alias("a"), "b"))
-            led = led.where(F.col("left") > SMALL_BUCKET)
-        pairs = pairs.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"), "a", "b").dropDuplicates(["x", "y"])
-        if tried is not None:
-            pairs = pairs.join(tried, ["x", "y"], "left_anti")
-        pairs = stored(pairs, "pairs")
-        tried = pairs.select("x", "y") if tried is None else tried.unionByName(pairs.select("x", "y"))
-        accepted = stored(verify(pairs.select("a", "b"), texts, similarity, weights), "links")
-        links = accepted if links is None else links.unionByName(accepted)
-        labels = connected(links)
-        rest = led.select("rep", "bucket", "fame").join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").withColumn("label", F.coalesce("label", "rep"))
-        several = rest.groupBy("bucket").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("bucket")
-        alive = stored(rest.join(several, "bucket", "left_semi"), "alive")
-        turn += 1
-        if alive.limit(1).count() == 0:
-            break
-    for table in (members, texts):
+    members = members.join(fame, "rep")
+    texts = stored(only(docs, "doc_id", "text").join(members.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
+
+    # first every member against its bucket's leader
+    leader = members.groupBy("bucket").agg(F.max_by("rep", F.struct("fame", -F.col("rep"))).alias("a"))
+    pairs = stored(members.select("bucket", F.col("rep").alias("b")).join(leader, "bucket").where("a <> b").select("a", "b").distinct(), "pairs")
+    links = stored(verify(pairs, texts, similarity, weights), "links")
+    labels = connected(links)
+
+    # then the buckets that still hold several components, by signatures
+    label = members.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").withColumn("label", F.coalesce("label", "rep")).select("bucket", "band", "size", "rep", "label")
+    label = stored(label, "labelled")
+    several = label.groupBy("bucket").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("bucket")
+    mixed = label.join(several, "bucket", "left_semi").join(reps.select("rep", "sig"), "rep").join(texts.withColumnRenamed("doc_id", "rep"), "rep")
+    extra = stored(mixed_links(mixed, similarity, weights), "links")
+    if extra.limit(1).count():
+        labels = connected(links.unionByName(extra))
+    for table in (texts, label):
         discard(table)
     named = reps.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("set_hi", "set_lo", F.coalesce("label", "rep").alias("class_id"))
     return sketched.select("doc_id", "set_hi", "set_lo").join(stored(named, "classes"), ["set_hi", "set_lo"]).select("doc_id", "class_id")
