@@ -31,3 +31,16 @@ def connected(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 20
             discard(both)
             return labels
     raise RuntimeError(f"labels still change after {max_rounds} rounds")
+
+
+def first_seen(pairs: list[tuple[int, int]]) -> dict[int, int]:
+    """The ordered variant for small lists: the first pair of two unplaced documents opens a cluster, a pair with one
+    placed document adds the other one to its cluster, a pair of two placed documents changes nothing."""
+    place: dict[int, int] = {}
+    for a, b in pairs:
+        if a not in place and b not in place:
+            place[a] = place[b] = min(a, b)
+        elif a not in place or b not in place:
+            place.setdefault(a, place.get(b, a))
+            place.setdefault(b, place[a])
+    return place

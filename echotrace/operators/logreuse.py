@@ -82,7 +82,16 @@ def canonical_old(triples: DataFrame, clusters: DataFrame, *keys: str, unit: str
     return triples.join(bad, [*keys, "new_id", unit, "old_a", "old_b"], "left_anti")
 
 
-def filter_log_reuse(candidates: DataFrame, new: DataFrame, old_urls: DataFrame, new_clusters: DataFrame, old_clusters: DataFrame, *keys: str, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), unit: str = "query_id", minima: tuple[int, ...] = MINIMA) -> DataFrame:
+def first_cluster_pair(triples: DataFrame, clusters: DataFrame, *keys: str) -> DataFrame:
+    """Condition 6 by pairs: of every unordered pair of old clusters only the least new document stays."""
+    named = triples
+    for side in ("a", "b"):
+        named = named.join(clusters.select(F.col("doc_id").alias(f"old_{side}"), F.col("cluster_id").alias(f"c_{side}")), f"old_{side}")
+    pair = Window.partitionBy(*keys, F.least("c_a", "c_b"), F.greatest("c_a", "c_b"))
+    return named.withColumn("least_id", F.min("new_id").over(pair)).where("new_id = least_id").drop("least_id", "c_a", "c_b")
+
+
+def filter_log_reuse(candidates: DataFrame, new: DataFrame, old_urls: DataFrame, new_clusters: DataFrame, old_clusters: DataFrame, *keys: str, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), unit: str = "query_id", minima: tuple[int, ...] = MINIMA, scope: str = "per_old", old_rule: str = "canonical_member") -> DataFrame:
     """Triples (keys, m, unit, new_id, old_a, old_b) after the given conditions. 1 to 4 are filters and commute; 5 and 6
     choose, so they come last and are taken per minimum. Without condition 1 the minimum is 1."""
     triples = coreturned(candidates, *keys, unit=unit)
@@ -90,11 +99,13 @@ def filter_log_reuse(candidates: DataFrame, new: DataFrame, old_urls: DataFrame,
         triples = distinct_pieces(triples)
     if 4 in conditions:
         triples = new_url(triples, new, old_urls)
-    triples = minimum_met(triples, minima=minima if 1 in conditions else (1,))
+    triples = minimum_met(triples, scope, minima if 1 in conditions else (1,))
     triples = triples.select(*keys, "m", unit, "new_id", "old_a", "old_b")
     if 5 in conditions:
         triples = one_per_new_cluster(triples, new_clusters, *keys, "m")
-    if 6 in conditions:
+    if 6 in conditions and old_rule == "cluster_pair":
+        triples = first_cluster_pair(triples, old_clusters, *keys, "m")
+    elif 6 in conditions:
         triples = canonical_old(triples, old_clusters, *keys, "m", unit=unit)
     return triples.select(*keys, "m", unit, "new_id", "old_a", "old_b")
 
@@ -139,5 +150,5 @@ class Study:
         self.new_clusters = exact_clusters(shingle_lists(self.new))
         self.old_clusters = exact_clusters(shingle_lists(self.old))
 
-    def triples(self, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: tuple[int, ...] = MINIMA) -> DataFrame:
-        return filter_log_reuse(self.candidates, self.new, self.old_urls, self.new_clusters, self.old_clusters, *self.keys, conditions=conditions, minima=minima)
+    def triples(self, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: tuple[int, ...] = MINIMA, **variant: str) -> DataFrame:
+        return filter_log_reuse(self.candidates, self.new, self.old_urls, self.new_clusters, self.old_clusters, *self.keys, conditions=conditions, minima=minima, **variant)

@@ -98,7 +98,7 @@ cand AS (SELECT {keys}, k.query_id, new_id, old_id, shared, pieces FROM pr JOIN
 ncl AS (SELECT doc_id, min(doc_id) OVER (PARTITION BY {SIG['bag'].format('dj')}) AS cluster_id FROM nd), ocl AS (SELECT doc_id, min(doc_id) OVER (PARTITION BY {SIG['bag'].format('dj')}) AS cluster_id FROM olds)"""
 
 
-def filters_sql(old: int, keys: str = "log_id", conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: str = MINIMA) -> str:
+def filters_sql(old: int, keys: str = "log_id", conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: str = MINIMA, scope: str = "per_old", old_rule: str = "canonical_member") -> str:
     """out: triples after the conditions, per minimum."""
     except_ = lambda x, y: f"len(list_filter({x}.pieces, lambda p: NOT list_contains({y}.pieces, p)))"
     c3 = f"AND {except_('a', 'b')} >= 2 AND {except_('b', 'a')} >= 2" if 3 in conditions else ""
@@ -115,8 +115,11 @@ def filters_sql(old: int, keys: str = "log_id", conditions: tuple[int, ...] = (1
 canon AS (SELECT {keys}, m, cluster_id, arg_min(old_id, {order}) AS canonical FROM um GROUP BY ALL),
 bad AS (SELECT DISTINCT {us.replace('used', 'um')}, um.m, um.query_id, um.new_id, um.old_a, um.old_b FROM um JOIN canon ON {same.replace('used', 'um')} AND um.m = canon.m AND um.cluster_id = canon.cluster_id WHERE old_id <> canonical),
 out AS (SELECT * FROM t2 WHERE NOT EXISTS (SELECT 1 FROM bad WHERE {back} AND bad.m = t2.m AND bad.query_id = t2.query_id AND bad.new_id = t2.new_id AND bad.old_a = t2.old_a AND bad.old_b = t2.old_b))""" if 6 in conditions else ", out AS (SELECT * FROM t2)"
+    if old_rule == "cluster_pair":
+        c6 = f", out AS (SELECT {keys}, m, query_id, new_id, old_a, old_b FROM (SELECT t2.*, min(new_id) OVER (PARTITION BY {keys}, m, least(x.cluster_id, y.cluster_id), greatest(x.cluster_id, y.cluster_id)) AS lid FROM t2 JOIN ocl x ON x.doc_id = old_a JOIN ocl y ON y.doc_id = old_b) WHERE new_id = lid)"
+    count = "least(a.shared, b.shared)" if scope == "per_old" else "len(list_distinct(list_concat(a.pieces, b.pieces)))"
     return f"""t1 AS (SELECT {pick}, mm.m::INTEGER AS m, a.query_id, a.new_id, a.old_id AS old_a, b.old_id AS old_b FROM cand a JOIN cand b ON {on} AND a.query_id = b.query_id AND a.new_id = b.new_id AND a.old_id < b.old_id, (VALUES {minima}) mm(m)
-  WHERE least(a.shared, b.shared) >= mm.m {c3} {c4}), t2 AS ({c5}){c6}"""
+  WHERE {count} >= mm.m {c3} {c4}), t2 AS ({c5}){c6}"""
 
 
 @query("mosaics", f"WITH {study_sql()} SELECT doc_id, url, md5(text) AS text_md5 FROM mz")
@@ -151,6 +154,13 @@ for _drop in (3, 4, 5, 6):
         return logreuse.Study(spark, d).triples(rest, minima=(5,)).groupBy("log_id").agg(F.countDistinct("new_id").alias("returned"), F.count(F.lit(1)).alias("triples"))
 
 
+for _name, _variant in (("reuse_union_scope", {"scope": "union"}), ("reuse_cluster_pair", {"old_rule": "cluster_pair"})):
+
+    @query(_name, f"WITH {study_sql()}, {filters_sql(1, minima='(5)', **_variant)} SELECT * FROM out")
+    def _(spark, d, variant=_variant):
+        return logreuse.Study(spark, d).triples(minima=(5,), **variant)
+
+
 def _curve(keys: str) -> str:
     return f"SELECT {keys}, m, count(DISTINCT new_id) AS returned, count(*) AS triples FROM out GROUP BY ALL"
 

@@ -230,7 +230,7 @@ def _(spark, d):
 
 @query("near_brute_force_50", f"WITH {NEAR}, {REPS} SELECT a, b, common, n_a, n_b FROM pr WHERE 200 * common >= 50 * {DEN['max']} AND a IN (FROM reps) AND b IN (FROM reps)")
 def _(spark, d):
-    """The baseline that compares every pair; on tables beyond its limit the first rows by id stand in."""
+    """The baseline that compares every pair; it refuses tables beyond its limit."""
     reps = neardup.collapse_exact(lists(spark, d))
     return baselines.brute_force_pairs(reps, 50, most=10_000)
 

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from echotrace import queries as registered
 from echotrace.functions.text import sentences, shingle_array, signature
 from echotrace.operators import baselines, duplicates, evolution, graph, logreuse, measures, neardup
-from echotrace.operators.components import connected
+from echotrace.operators.components import connected, first_seen
 from echotrace.operators.shingles import eligible, shingle_lists
 from echotrace.sources.tables import read_table
 from tests.conftest import SF
@@ -77,6 +77,12 @@ def test_components(spark):
     assert {got[i] for i in range(1, 41)} == {1} and got[101] == 100
 
 
+def test_clusters_met_by_a_pair(spark):
+    pairs = [(1, 2), (3, 4), (2, 3)]
+    assert set(first_seen(pairs).values()) == {1, 3}
+    assert {r["label"] for r in connected(spark.createDataFrame(pairs, "a long, b long")).collect()} == {1}
+
+
 @pytest.mark.parametrize("measure", neardup.MEASURES)
 @pytest.mark.parametrize("percent", [50, 70, 90])
 def test_pruning_is_lossless(spark, measure, percent):
