@@ -15,7 +15,7 @@ from ..plans.tables import discard, shared_dir, small, stored
 __all__ = ["discard", "shared_dir", "small", "stored"]
 
 #: Bytes of text that one numpy pass works on; a longer single text is a pass of its own.
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
 
 
 def only(docs: DataFrame, *names: str) -> DataFrame:
@@ -88,6 +88,9 @@ def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.nd
     return s, e, np.searchsorted(offsets, s, side="right") - 1
 
 
+#: Base of the polynomial hashes and its inverse modulo 2^64; seeds change the byte values, so all share the powers.
+BASE = 0x5851F42D4C957F2D
+INVERSE = pow(BASE, -1, 1 << 64)
 _POWERS: dict[int, np.ndarray] = {}
 
 
@@ -97,16 +100,14 @@ def _powers(n: int, base: int) -> np.ndarray:
         m = max(n, CHUNK_BYTES + 1)
         with np.errstate(over="ignore"):
             have = np.cumprod(np.concatenate([np.ones(1, np.uint64), np.full(m, base, np.uint64)]))
-        if m <= 8 * CHUNK_BYTES:
+        if m <= 2 * CHUNK_BYTES:
             _POWERS[base] = have
     return have
 
 
 def span_hashes(data: np.ndarray, s: np.ndarray, e: np.ndarray, seed: int = 0) -> np.ndarray:
     """64-bit hash of each byte span, from prefix sums of a polynomial modulo 2^64 over mixed byte values."""
-    base = (0x5851F42D4C957F2D + 2 * seed) | 1
-    inverse = pow(base, -1, 1 << 64)
     with np.errstate(over="ignore"):
         table = mix64(np.arange(256), 17 + seed)
-        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(table[data] * _powers(len(data), base)[: len(data)])])
-        return mix64((sums[e] - sums[s]) * _powers(len(data) + 1, inverse)[s] + (e - s).astype(np.uint64), seed)
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(table[data] * _powers(len(data), BASE)[: len(data)])])
+        return mix64((sums[e] - sums[s]) * _powers(len(data) + 1, INVERSE)[s] + (e - s).astype(np.uint64), seed)

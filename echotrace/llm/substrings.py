@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import _powers, chunks, discard, mix64, only, span_hashes, stored, string_buffers, text_chunks
+from .common import BASE, INVERSE, _powers, chunks, discard, mix64, only, span_hashes, stored, string_buffers, text_chunks
 
 LENGTH = 200
 GRAM = 64
@@ -46,10 +46,9 @@ def window_hashes(data: np.ndarray, width: int, seed: int = 0) -> np.ndarray:
     n = len(data) - width + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    base = (0x5851F42D4C957F2D + 2 * seed) | 1
     with np.errstate(over="ignore"):
-        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(np.arange(256), 17 + seed)[data] * _powers(len(data), base)[: len(data)])])
-        return mix64((sums[width:] - sums[:-width]) * _powers(len(data) + 1, pow(base, -1, 1 << 64))[:n], seed)
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix64(np.arange(256), 17 + seed)[data] * _powers(len(data), BASE)[: len(data)])])
+        return mix64((sums[width:] - sums[:-width]) * _powers(len(data) + 1, INVERSE)[:n], seed)
 
 
 def anchors(data: np.ndarray, offsets: np.ndarray, length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
