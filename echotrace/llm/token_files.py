@@ -6,9 +6,10 @@ is an index (doc_ids, counts) and blocks of BLOCK ids. Every block starts from a
 ids, so blocks decode alone and damage stays local.
 
 Model of a block. Order 2 and order 1 each predict one id: the one seen last after the same two, or the same one, ids.
-The next symbol says "order 2 was right", "order 1 was right", or the bit length of the id, whose lower bits follow
-plainly (ids of a merge vocabulary fall in frequency with their rank). Its distribution mixes three adaptive tables, of
-order 0, of the last id's length, and of the confidence of the predictions, by weights that follow their recent success.
+An event says "order 2 was right", "order 1 was right" or "neither", by a table per confidence of the predictions. After
+"neither" comes the bit length of the id, whose lower bits follow plainly (ids of a merge vocabulary fall in frequency
+with their rank); its distribution mixes an order-0 table with one of the last id's length, by weights that follow their
+recent success. Counts grow with every id, distributions are mixed anew after 8, 16, 32, 64, 128 and then every 128 ids.
 All blocks of a segment are coded in step, one lane each, in numpy; arithmetic is in whole numbers only.
 
 Defined cases: null and empty texts are the end id alone; repeated rows are written each; rows are ordered by doc_id,
@@ -35,70 +36,101 @@ END = 1
 BLOCK = 2048
 LANES = 2048
 MAGIC = b"ETK1"
-CACHE = 500_000
+CACHE = 1_300_000  # words that a worker keeps
+_TABLE = 1 << 21  # slots for them
 _HEAD = struct.Struct("<4sIIQI")  # magic, documents, blocks, ids, ids of a block
 
 _SLOTS = 1024
 _CLASSES = 17
-_SYMBOLS = 2 + _CLASSES
-_STEP = (32, 24, 32)
+_CONTEXTS = 10
+_WIDE = 32  # columns of a row of running sums: 18 and padding, so that five halvings find a class
+_BITS = 12
+_ONE = 1 << _BITS
+_STEP = 24
+_MOST = 1 << 16  # counts beyond are halved, which also keeps products with _ONE in 32 bits
 _LENGTH = np.array([int(i).bit_length() for i in range(1 << 16)], np.int64)
-_UPPER = np.triu(np.ones((_SYMBOLS, _SYMBOLS), np.float32))
+_U = np.uint64
+_WORD, _FULL = _U(48), _U(1 << 48)
 
 
 class _Model:
-    """The lanes' adaptive state; encoder and decoder drive it alike."""
+    """The lanes' adaptive state; encoder and decoder drive it alike. All arithmetic is in whole numbers."""
 
     def __init__(self, lanes: int):
         self.lane = np.arange(lanes)
         self.near = np.zeros(lanes * _SLOTS, np.uint16)
         self.far = np.zeros(lanes * _SLOTS, np.uint16)
         self.trust = np.zeros(lanes * _SLOTS, np.uint8)
-        self.tables = [np.ones((lanes * n, _SYMBOLS), np.float32) for n in (1, _CLASSES, 8)]
-        self.merit = np.full((lanes, 3), 1 << 12, np.int64)
+        self.events = np.ones((lanes * 8, 3), np.int32)
+        self.order0 = np.ones((lanes, _CLASSES), np.int32)
+        self.order1 = np.ones((lanes, _CONTEXTS, _CLASSES), np.int32)
+        self.seen = self.order1.copy()
+        self.share0 = np.full((lanes, _CLASSES), _ONE // _CLASSES, np.int32)
+        self.share1 = np.full((lanes, _CONTEXTS, _CLASSES), _ONE // _CLASSES, np.int32)
+        self.merit = np.zeros((2, lanes), np.int64)
+        self.event_sums = np.zeros((lanes * 8, 4), np.uint16)
+        self.class_sums = np.full((lanes * _CONTEXTS, _WIDE), _ONE + 1, np.uint16)
         self.last = np.zeros(lanes, np.int64)
         self.before = np.zeros(lanes, np.int64)
+        self.fix_events()
+        self.fix_classes()
+
+    def fix_events(self) -> None:
+        f = self.events * (_ONE - 3) // self.events.sum(1, keepdims=True) + 1
+        self.event_sums[:, 1:3] = np.cumsum(f[:, :2], 1)
+        self.event_sums[:, 3] = _ONE
+        if self.events.max() > _MOST:
+            self.events = self.events + 1 >> 1
+
+    def fix_classes(self) -> None:
+        """Mix order 0 and order 1 by the shares they gave to the classes that came since the last time."""
+        came = self.order1 - self.seen
+        self.merit >>= 1
+        self.merit[0] += (came.sum(1) * self.share0).sum(1)
+        self.merit[1] += (came * self.share1).sum((1, 2))
+        weight = (1 + 16 * self.merit // (1 + self.merit.sum(0))).astype(np.int32)
+        if self.order0.max() > _MOST:
+            self.order0, self.order1 = self.order0 + 1 >> 1, self.order1 + 1 >> 1
+        self.seen = self.order1.copy()
+        self.share0 = self.order0 * _ONE // self.order0.sum(1, keepdims=True, dtype=np.int32)
+        self.share1 = self.order1 * _ONE // self.order1.sum(2, keepdims=True, dtype=np.int32)
+        f = self.share1 * weight[1][:, None, None]
+        f += (self.share0 * weight[0][:, None])[:, None]
+        total = f.sum(2, keepdims=True, dtype=np.int32)
+        f *= (_ONE - _CLASSES) // 2
+        f //= total
+        f *= 2
+        f += 1
+        sums = np.cumsum(f.reshape(-1, _CLASSES), 1)
+        self.class_sums[:, 0] = 0
+        self.class_sums[:, 1:_CLASSES] = sums[:, :-1]
+        self.class_sums[:, _CLASSES] = _ONE
 
-    def predict(self, m: int) -> tuple[np.ndarray, np.ndarray]:
-        """(frequencies, running sums) of the symbols of the first m lanes."""
+    def predict(self, m: int) -> None:
+        """Predicted ids and contexts of the first m lanes."""
         lane, last = self.lane[:m], self.last[:m]
-        self.at1 = lane * _SLOTS + (last * 40503 >> 6 & _SLOTS - 1)
-        self.at2 = lane * _SLOTS + (last * 40503 + self.before[:m] * 30011 >> 5 & _SLOTS - 1)
-        self.p1, self.p2 = self.near[self.at1], self.far[self.at2]
-        trust = self.trust[self.at2]
-        self.rows = (lane, lane * _CLASSES + _LENGTH[last], lane * 8 + 2 * trust + (self.p1 == self.p2))
-        self.parts = [t[r] for t, r in zip(self.tables, self.rows, strict=True)]
-        weight = (1 + (self.merit[:m] >> 9)).astype(np.float32)
-        f = self.parts[0] * weight[:, :1]
-        f += self.parts[1] * weight[:, 1:2]
-        f += self.parts[2] * weight[:, 2:]
-        # whole numbers below 2^24 throughout, so float32 is exact
-        total = f.sum(1)
-        np.multiply(f, (4096.0 / np.exp2(np.ceil(np.log2(total))))[:, None], out=f)
-        np.floor(f, out=f)
-        f += 1
-        return f, f @ _UPPER
-
-    def update(self, m: int, symbol: np.ndarray, id_: np.ndarray) -> None:
-        merit = self.merit[:m]
-        merit -= merit >> 4
-        for k in range(3):
-            table, row = self.tables[k], self.rows[k]
-            hit = self.parts[k][self.lane[:m], symbol].astype(np.int64)
-            merit[:, k] += np.minimum(hit << 2, 1 << 10)
-            table[row, symbol] += _STEP[k]
-        right = id_ == self.p2
-        self.trust[self.at2] = np.where(right, np.minimum(self.trust[self.at2] + 1, 3), 0)
+        mixed = last * 40503
+        base = lane * _SLOTS
+        self.at1 = base + (mixed >> 6 & _SLOTS - 1)
+        self.at2 = base + (mixed + self.before[:m] * 30011 >> 5 & _SLOTS - 1)
+        self.p1, self.p2, self.sure = self.near[self.at1], self.far[self.at2], self.trust[self.at2]
+        self.event_row = lane * 8 + 2 * self.sure + (self.p1 == self.p2)
+        self.class_row = lane * _CONTEXTS + np.maximum(_LENGTH[last] - 7, 0)
+
+    def update(self, m: int, event: np.ndarray, length: np.ndarray, id_: np.ndarray, t: int) -> None:
+        self.events.ravel()[self.event_row * 3 + event] += _STEP
+        new = (event == 2) * np.int32(_STEP)
+        self.order1.ravel()[self.class_row * _CLASSES + length] += new
+        self.order0.ravel()[self.lane[:m] * _CLASSES + length] += new
+        self.trust[self.at2] = np.where(id_ == self.p2, np.minimum(self.sure + 1, 3), 0)
         self.near[self.at1] = id_
         self.far[self.at2] = id_
         self.before[:m] = self.last[:m]
         self.last[:m] = id_
-
-    def age(self) -> None:
-        """Halve the tables whose counts have grown, so that old symbols fade."""
-        for table in self.tables:
-            full = np.flatnonzero(table.sum(1) > 1000)
-            table[full] = np.floor(table[full] / 2) + 1
+        if t % 16 == 15:
+            self.fix_events()
+        if t % 128 == 127 or (t < 127 and t in (7, 15, 31, 63)):
+            self.fix_classes()
 
 
 def _lanes(n: int, block: int) -> np.ndarray:
@@ -113,55 +145,52 @@ def encode_blocks(ids: np.ndarray, block: int = BLOCK) -> list[bytes]:
     """The coded blocks of a run of ids."""
     length = _lanes(len(ids), block)
     lanes = len(length)
-    grid = np.zeros((block, lanes), np.int64)
+    grid = np.zeros((block, lanes), np.uint16)
     for i in range(lanes):
         grid[: length[i], i] = ids[i * block : i * block + length[i]]
     model = _Model(lanes)
-    low, range_ = np.zeros(lanes, np.int64), np.full(lanes, 0xFFFFFFFF, np.int64)
-    out = np.zeros((lanes, 2 * block + 8), np.int64)
-    size = np.ones(lanes, np.int64)  # word 0 takes a carry out of the first
-
-    def push(w: np.ndarray, at: np.ndarray | slice) -> None:
-        carry = low[at] >> 32
-        out[w, size[at] - 1] += carry
-        low[at] &= 0xFFFFFFFF
-        small = range_[at] < 1 << 16
-        if small.any():
-            e = w[small]
-            out[e, size[e]] = low[e] >> 16
-            size[e] += 1
-            low[e] = (low[e] & 0xFFFF) << 16
-            range_[e] <<= 16
-
+    low, range_ = np.zeros(lanes, _U), np.full(lanes, 0xFFFFFFFFFFFFFFFF, _U)
+    width = 3 * block + 8
+    out = np.zeros((lanes, width), np.int32)
+    flat = out.ravel()
+    at = model.lane * width + 1  # word 0 takes a carry out of the first
     for t in range(block):
         m = lanes if t < length[-1] else lanes - 1
         if not m:
             break
-        id_ = grid[t, :m]
-        f, upto = model.predict(m)
-        symbol = np.where(id_ == model.p2, 0, np.where(id_ == model.p1, 1, 2 + _LENGTH[id_]))
-        all_ = model.lane[:m]
-        end, freq, total = (x.astype(np.int64) for x in (upto[all_, symbol], f[all_, symbol], upto[:, -1]))
-        unit = range_[:m] // total
-        low[:m] += unit * (end - freq)
-        range_[:m] = unit * freq
-        push(all_, slice(0, m))
-        plain = np.flatnonzero(symbol > 3)  # bit length 2 or more: its lower bits
-        if len(plain):
-            bits = symbol[plain] - 3
-            unit = range_[plain] >> bits
-            low[plain] += unit * (id_[plain] & (1 << bits) - 1)
-            range_[plain] = unit
-            push(plain, plain)
-        model.update(m, symbol, id_)
-        if t % 16 == 15:
-            model.age()
-    for _ in range(2):
-        out[model.lane, size - 1] += low >> 32
-        low &= 0xFFFFFFFF
-        out[model.lane, size] = low >> 16
-        size += 1
-        low = (low & 0xFFFF) << 16
+        id_ = grid[t, :m].astype(np.int64)
+        model.predict(m)
+        event = np.where(id_ == model.p2, 0, np.where(id_ == model.p1, 1, 2))
+        free = event == 2
+        size = _LENGTH[id_]
+        sums, cell = model.event_sums.ravel(), model.event_row * 4 + event
+        begin = sums[cell].astype(_U)
+        unit = range_[:m] >> _U(_BITS)
+        add = unit * begin
+        width_ = unit * (sums[cell + 1] - begin)
+        sums, cell = model.class_sums.ravel(), model.class_row * _WIDE + size
+        begin = sums[cell].astype(_U)
+        unit = width_ >> (free * _U(_BITS))
+        add += unit * np.where(free, begin, _U(0))
+        width_ = unit * np.where(free, sums[cell + 1] - begin, _U(1))
+        bits = (np.maximum(size - 1, 0) * free).astype(_U)
+        unit = width_ >> bits
+        add += unit * (id_.astype(_U) & ((_U(1) << bits) - _U(1)))
+        low[:m] += add
+        range_[:m] = unit
+        flat[at[:m] - 1] += low[:m] < add
+        short = np.flatnonzero(range_ < _FULL)
+        while len(short):
+            flat[at[short]] = low[short] >> _WORD
+            at[short] += 1
+            low[short] <<= _U(16)
+            range_[short] <<= _U(16)
+            short = short[range_[short] < _FULL]
+        model.update(m, event, size, id_, t)
+    end = low + (_FULL - _U(1))  # one more word names a number in the range; what follows reads as zeros
+    flat[at - 1] += end < low
+    flat[at] = end >> _WORD
+    size = at + 1 - model.lane * width
     for j in range(int(size.max()) - 1, 0, -1):
         out[:, j - 1] += out[:, j] >> 16
         out[:, j] &= 0xFFFF
@@ -174,48 +203,53 @@ def decode_blocks(coded: list[bytes], n: int, block: int = BLOCK) -> np.ndarray:
     length = _lanes(n, block)
     lanes = len(length)
     width = max(len(c) for c in coded) // 2 + 4
-    words = np.zeros((lanes, width), np.int64)
+    words = np.zeros((lanes, width), np.uint16)
     for i, c in enumerate(coded):
         words[i, : len(c) // 2] = np.frombuffer(c, "<u2")
     model = _Model(lanes)
-    code, range_ = words[:, 0] << 16 | words[:, 1], np.full(lanes, 0xFFFFFFFF, np.int64)
-    at = np.full(lanes, 2, np.int64)
-    grid = np.zeros((block, lanes), np.int64)
-
-    def pull(e: np.ndarray) -> None:
-        if len(e):
-            range_[e] <<= 16
-            code[e] = code[e] << 16 | words[e, np.minimum(at[e], width - 1)]
-            at[e] += 1
-
+    code, range_ = np.zeros(lanes, _U), np.full(lanes, 0xFFFFFFFFFFFFFFFF, _U)
+    for k in range(4):
+        code = code << _U(16) | words[:, k]
+    flat = words.ravel()
+    at, end = model.lane * width + 4, model.lane * width + width - 1
+    grid = np.zeros((block, lanes), np.uint16)
     for t in range(block):
         m = lanes if t < length[-1] else lanes - 1
         if not m:
             break
-        f, upto = model.predict(m)
-        all_ = model.lane[:m]
-        total = upto[:, -1].astype(np.int64)
-        unit = range_[:m] // total
-        value = np.minimum(code[:m] // unit, total - 1)
-        symbol = (upto <= value[:, None].astype(np.float32)).sum(1)
-        end, freq = upto[all_, symbol].astype(np.int64), f[all_, symbol].astype(np.int64)
-        code[:m] -= unit * (end - freq)
-        range_[:m] = unit * freq
-        pull(np.flatnonzero(range_[:m] < 1 << 16))
-        id_ = np.where(symbol == 0, model.p2, np.where(symbol == 1, model.p1, symbol > 2)).astype(np.int64)
-        plain = np.flatnonzero(symbol > 3)
-        if len(plain):
-            bits = symbol[plain] - 3
-            unit = range_[plain] >> bits
-            lower = np.minimum(code[plain] // unit, (1 << bits) - 1)
-            code[plain] -= unit * lower
-            range_[plain] = unit
-            pull(plain[range_[plain] < 1 << 16])
-            id_[plain] = 1 << bits | lower
+        model.predict(m)
+        rest, unit = code[:m], range_[:m] >> _U(_BITS)
+        value = np.minimum(rest // unit, _U(_ONE - 1))
+        sums, cell = model.event_sums.ravel(), model.event_row * 4
+        event = (sums[cell + 1] <= value).astype(np.int64) + (sums[cell + 2] <= value)
+        begin = sums[cell + event].astype(_U)
+        rest = rest - unit * begin
+        width_ = unit * (sums[cell + event + 1] - begin)
+        free = event == 2
+        unit = width_ >> (free * _U(_BITS))
+        value = np.minimum(rest // unit, _U(_ONE - 1))
+        sums, cell = model.class_sums.ravel(), model.class_row * _WIDE
+        size = np.zeros(m, np.int64)
+        for step in (16, 8, 4, 2, 1):
+            size += step * (sums[cell + size + step] <= value)
+        begin = np.where(free, sums[cell + size], 0).astype(_U)
+        rest -= unit * begin
+        width_ = unit * np.where(free, sums[cell + size + 1] - begin, _U(1))
+        bits = (np.maximum(size - 1, 0) * free).astype(_U)
+        unit = width_ >> bits
+        lower = np.minimum(rest // unit, (_U(1) << bits) - _U(1))
+        code[:m] = rest - unit * lower
+        range_[:m] = unit
+        short = np.flatnonzero(range_ < _FULL)
+        while len(short):
+            code[short] = code[short] << _U(16) | flat[np.minimum(at[short], end[short])]
+            at[short] += 1
+            range_[short] <<= _U(16)
+            short = short[range_[short] < _FULL]
+        plain = np.where(size > 0, _U(1) << bits | lower, _U(0)).astype(np.int64)
+        id_ = np.where(free, plain, np.where(event == 0, model.p2, model.p1))
         grid[t, :m] = id_
-        model.update(m, symbol, id_)
-        if t % 16 == 15:
-            model.age()
+        model.update(m, event, np.where(free, size, 0), id_, t)
     return grid.T.ravel()[:n] if lanes == 1 or length[-1] == block else np.concatenate([grid[:, :-1].T.ravel(), grid[: length[-1], -1]])
 
 
@@ -265,8 +299,46 @@ class WordEncoder:
         self.forget()
 
     def forget(self) -> None:
-        self.known, self.check = np.zeros(0, np.uint64), np.zeros(0, np.uint64)
-        self.at, self.size, self.pool = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint16)
+        self.key, self.check = np.zeros(_TABLE, np.uint64), np.zeros(_TABLE, np.uint64)
+        self.at, self.size = np.zeros(_TABLE, np.int32), np.zeros(_TABLE, np.int32)
+        self.again = np.zeros(_TABLE, bool)
+        self.pool, self.count = np.zeros(0, np.uint16), 0
+
+    def find(self, values: np.ndarray) -> np.ndarray:
+        """Slot of each known word, -1 of the others, by linear probing for all at once."""
+        slots, todo = np.full(len(values), -1), np.arange(len(values))
+        probe = (values >> np.uint64(43)).astype(np.int64)
+        while len(todo):
+            key = self.key[probe]
+            hit = key == values[todo]
+            slots[todo[hit]] = probe[hit]
+            on = ~hit & (key != 0)
+            todo, probe = todo[on], probe[on] + 1 & _TABLE - 1
+        return slots
+
+    def add(self, values: np.ndarray, check: np.ndarray, size: np.ndarray, ids: np.ndarray) -> None:
+        """Enter new, different words; of those that meet in a free slot one takes it and the others probe on."""
+        at = len(self.pool) + np.cumsum(size) - size
+        self.pool, self.count = np.concatenate([self.pool, ids]), self.count + len(values)
+        todo, probe = np.arange(len(values)), (values >> np.uint64(43)).astype(np.int64)
+        while len(todo):
+            free = self.key[probe] == 0
+            self.key[probe[free]] = values[todo[free]]
+            won = self.key[probe] == values[todo]
+            slot, word = probe[won], todo[won]
+            self.check[slot], self.at[slot], self.size[slot], self.again[slot] = check[word], at[word], size[word], False
+            todo, probe = todo[~won], probe[~won] + 1 & _TABLE - 1
+
+    def make_room(self, n: int) -> None:
+        """When n more words do not fit, only words that were met again stay (none, if these are over half)."""
+        if self.count + n <= CACHE:
+            return
+        kept = np.flatnonzero(self.again)
+        key, check, at, size, pool = self.key[kept], self.check[kept], self.at[kept].astype(np.int64), self.size[kept].astype(np.int64), self.pool
+        self.forget()
+        if len(kept) <= CACHE // 2:
+            upto = np.cumsum(size) - size
+            self.add(key, check, size, pool[np.repeat(at - upto, size) + np.arange(size.sum())])
 
     def encode_words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all words, number of each)."""
@@ -278,7 +350,7 @@ class WordEncoder:
                 ids.append(np.array([i for e in each for i in e], np.int64))
                 sizes[a : a + len(part)] = [len(e) for e in each]
                 continue
-            flat = np.array(self.library.encode(self.joint.join(part), add_special_tokens=False).ids, np.int64)
+            flat = np.array(self.library.encode_batch_fast([self.joint.join(part)], add_special_tokens=False)[0].ids, np.int64)
             marks = np.concatenate([[-1], np.flatnonzero(flat == self.joint_id), [len(flat)]])
             sizes[a : a + len(part)] = np.diff(marks) - 1
             ids.append(flat[flat != self.joint_id])
@@ -293,26 +365,28 @@ class WordEncoder:
         values, first, which = np.unique(code, return_index=True, return_inverse=True)
         if (check[first][which] != check).any():
             raise RuntimeError("word hashes collide within a chunk")
-        if len(self.known) + len(values) > CACHE:
-            self.forget()
-        place = np.searchsorted(self.known, values)
-        near = np.minimum(place, max(0, len(self.known) - 1))
-        hit = (self.known[near] == values) if len(self.known) else np.zeros(len(values), bool)
-        if (self.check[near[hit]] != check[first][hit]).any():
+        values = np.maximum(values, np.uint64(1))  # 0 marks a free slot
+        check = check[first]
+        slots = self.find(values)
+        hit = slots >= 0
+        if (self.check[slots[hit]] != check[hit]).any():
             self.forget()
             return self.encode(data, offsets)
         at, size = np.zeros(len(values), np.int64), np.zeros(len(values), np.int64)
-        at[hit], size[hit] = self.at[near[hit]], self.size[near[hit]]
+        at[hit], size[hit] = self.at[slots[hit]], self.size[slots[hit]]
+        self.again[slots[hit]] = True
         new = np.flatnonzero(~hit)
+        pool = self.pool
         if len(new):
             raw = data.tobytes()
             ids, size[new] = self.encode_words([raw[a:b].decode() for a, b in zip(s[first[new]].tolist(), e[first[new]].tolist(), strict=True)])
-            at[new] = len(self.pool) + np.cumsum(size[new]) - size[new]
-            self.pool = np.concatenate([self.pool, ids])
-            for name, add in (("known", values), ("check", check[first]), ("at", at), ("size", size)):
-                setattr(self, name, np.insert(getattr(self, name), place[new], add[new]))
+            at[new] = len(pool) + np.cumsum(size[new]) - size[new]
+            pool = np.concatenate([pool, ids])
+            self.make_room(len(new))
+            if self.count + len(new) <= CACHE:  # a single text may hold more words than the cache
+                self.add(values[new], check[new], size[new], ids)
         upto = np.concatenate([[0], np.cumsum(size[which])])
-        return self.pool[np.repeat(at[which] - upto[:-1], size[which]) + np.arange(upto[-1])], np.bincount(row, size[which], len(offsets) - 1).astype(np.int64)
+        return pool[np.repeat(at[which] - upto[:-1], size[which]) + np.arange(upto[-1])], np.bincount(row, size[which], len(offsets) - 1).astype(np.int64)
 
 
 @cache
