@@ -49,6 +49,8 @@ _ONE = 1 << _BITS
 _STEP = 24
 _MOST = 1 << 16  # counts beyond are halved, which also keeps products with _ONE in 32 bits
 _LENGTH = np.array([int(i).bit_length() for i in range(1 << 16)], np.int64)
+_CONTEXT = np.maximum(_LENGTH - 7, 0)
+_PLAIN = np.maximum(np.arange(_CLASSES) - 1, 0).astype(np.uint64)
 _U = np.uint64
 _WORD, _FULL = _U(48), _U(1 << 48)
 
@@ -113,9 +115,9 @@ class _Model:
         base = lane * _SLOTS
         self.at1 = base + (mixed >> 6 & _SLOTS - 1)
         self.at2 = base + (mixed + self.before[:m] * 30011 >> 5 & _SLOTS - 1)
-        self.p1, self.p2, self.sure = self.near[self.at1], self.far[self.at2], self.trust[self.at2]
+        self.p1, self.p2, self.sure = self.near.take(self.at1), self.far.take(self.at2), self.trust.take(self.at2)
         self.event_row = lane * 8 + 2 * self.sure + (self.p1 == self.p2)
-        self.class_row = lane * _CONTEXTS + np.maximum(_LENGTH[last] - 7, 0)
+        self.class_row = lane * _CONTEXTS + _CONTEXT.take(last)
 
     def update(self, m: int, event: np.ndarray, length: np.ndarray, id_: np.ndarray, t: int) -> None:
         self.events.ravel()[self.event_row * 3 + event] += _STEP
@@ -162,18 +164,18 @@ def encode_blocks(ids: np.ndarray, block: int = BLOCK) -> list[bytes]:
         model.predict(m)
         event = np.where(id_ == model.p2, 0, np.where(id_ == model.p1, 1, 2))
         free = event == 2
-        size = _LENGTH[id_]
+        size = _LENGTH.take(id_)
         sums, cell = model.event_sums.ravel(), model.event_row * 4 + event
-        begin = sums[cell].astype(_U)
+        begin = sums.take(cell).astype(_U)
         unit = range_[:m] >> _U(_BITS)
         add = unit * begin
-        width_ = unit * (sums[cell + 1] - begin)
+        width_ = unit * (sums.take(cell + 1) - begin)
         sums, cell = model.class_sums.ravel(), model.class_row * _WIDE + size
-        begin = sums[cell].astype(_U)
+        begin = sums.take(cell).astype(_U)
         unit = width_ >> (free * _U(_BITS))
         add += unit * np.where(free, begin, _U(0))
-        width_ = unit * np.where(free, sums[cell + 1] - begin, _U(1))
-        bits = (np.maximum(size - 1, 0) * free).astype(_U)
+        width_ = unit * np.where(free, sums.take(cell + 1) - begin, _U(1))
+        bits = _PLAIN.take(size * free)
         unit = width_ >> bits
         add += unit * (id_.astype(_U) & ((_U(1) << bits) - _U(1)))
         low[:m] += add
@@ -221,21 +223,21 @@ def decode_blocks(coded: list[bytes], n: int, block: int = BLOCK) -> np.ndarray:
         rest, unit = code[:m], range_[:m] >> _U(_BITS)
         value = np.minimum(rest // unit, _U(_ONE - 1))
         sums, cell = model.event_sums.ravel(), model.event_row * 4
-        event = (sums[cell + 1] <= value).astype(np.int64) + (sums[cell + 2] <= value)
-        begin = sums[cell + event].astype(_U)
+        event = (sums.take(cell + 1) <= value).astype(np.int64) + (sums.take(cell + 2) <= value)
+        begin = sums.take(cell + event).astype(_U)
         rest = rest - unit * begin
-        width_ = unit * (sums[cell + event + 1] - begin)
+        width_ = unit * (sums.take(cell + event + 1) - begin)
         free = event == 2
         unit = width_ >> (free * _U(_BITS))
         value = np.minimum(rest // unit, _U(_ONE - 1))
         sums, cell = model.class_sums.ravel(), model.class_row * _WIDE
         size = np.zeros(m, np.int64)
         for step in (16, 8, 4, 2, 1):
-            size += step * (sums[cell + size + step] <= value)
-        begin = np.where(free, sums[cell + size], 0).astype(_U)
+            size += step * (sums.take(cell + size + step) <= value)
+        begin = np.where(free, sums.take(cell + size), 0).astype(_U)
         rest -= unit * begin
-        width_ = unit * np.where(free, sums[cell + size + 1] - begin, _U(1))
-        bits = (np.maximum(size - 1, 0) * free).astype(_U)
+        width_ = unit * np.where(free, sums.take(cell + size + 1) - begin, _U(1))
+        bits = _PLAIN.take(size * free)
         unit = width_ >> bits
         lower = np.minimum(rest // unit, (_U(1) << bits) - _U(1))
         code[:m] = rest - unit * lower
