@@ -28,10 +28,16 @@ def classify(clusters: DataFrame) -> DataFrame:
     return clusters.withColumns({"is_unique": F.col("cluster_size") == 1, "is_clustered": F.col("cluster_size") > 1, "is_duplicate": (F.col("cluster_size") > 1) & (F.col("doc_id") != F.col("cluster_id"))})
 
 
-def cluster_lists(clusters: DataFrame, longest: int = 20_000) -> DataFrame:
-    """Members of every cluster of two or more, as a sorted list; clusters above `longest` are left as counts."""
-    many = clusters.where((F.col("cluster_size") > 1) & (F.col("cluster_size") <= longest))
-    return many.groupBy("cluster_id").agg(F.array_sort(F.collect_list("doc_id")).alias("members"))
+def cluster_lists(clusters: DataFrame, span: int = 10_000) -> DataFrame:
+    """cluster_id, members: the sorted members of every cluster of two or more, joined by commas, however many there are.
+
+    Members meet first by ranges of `span` ids, so only the joined pieces of a large cluster come together in one row.
+    """
+    many = clusters.where("cluster_size > 1").withColumn("part", F.floor(F.col("doc_id") / F.lit(span)))
+    named = F.array_join(F.transform(F.array_sort(F.collect_list("doc_id")), lambda x: x.cast("string")), ",")
+    pieces = many.groupBy("cluster_id", "part").agg(named.alias("piece"))
+    ordered = F.array_sort(F.collect_list(F.struct("part", "piece")))
+    return pieces.groupBy("cluster_id").agg(F.array_join(F.transform(ordered, lambda x: x["piece"]), ",").alias("members"))
 
 
 def batch_of(doc_id: Column, low: int, high: int, m: int) -> Column:

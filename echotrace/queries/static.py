@@ -115,7 +115,7 @@ def _(spark, d):
 
 @query("cluster_lists", f"WITH {CL} SELECT cluster_id, string_agg(doc_id::VARCHAR, ',' ORDER BY doc_id) AS members FROM cl WHERE cluster_size > 1 GROUP BY cluster_id")
 def _(spark, d):
-    return duplicates.cluster_lists(duplicates.exact_clusters(lists(spark, d))).select("cluster_id", F.array_join(F.transform("members", lambda x: x.cast("string")), ",").alias("members"))
+    return duplicates.cluster_lists(duplicates.exact_clusters(lists(spark, d)))
 
 
 STATS = "count(*) FILTER (WHERE cluster_size > 1) AS clusters, sum(cluster_size - 1)::BIGINT AS duplicates"
