@@ -4,6 +4,8 @@ from pyspark.sql import functions as F
 
 from echotrace import queries as registered
 from echotrace.operators import duplicates
+from echotrace.sources.tables import read_table
+from tests.conftest import SF
 
 registered.load()
 
@@ -15,3 +17,15 @@ def test_cluster_lists_are_whole(spark, same):
     got = {r["cluster_id"]: r["members"] for r in duplicates.cluster_lists(large.unionByName(small)).collect()}
     assert got == {0: ",".join(map(str, range(20_001))), 30_001: "30001,30002"}
     same(registered.QUERIES["cluster_lists"], registered.SQL["cluster_lists"])
+
+
+def test_query_to_page_is_whole(spark, same):
+    """Against plain Python: every event is a publication, and pairs weeks apart count."""
+    rows = [tuple(r) for r in read_table(spark, SF, "events").select("event_id", "ts", F.get_json_object("props", "$.k").cast("int")).collect()]
+    by_key = {}
+    for event, ts, key in rows:
+        by_key.setdefault(key, []).append((ts, event))
+    want = sorted((a, b, k) for k, es in by_key.items() if k is not None for t, a in es for u, b in es if 0 <= (u - t).total_seconds() <= 140 * 86400)
+    got = sorted(tuple(r) for r in registered.QUERIES["stream_query_to_page"](spark, SF).select("event_id", "page_id", "query_id").collect())
+    assert got == want
+    same(registered.QUERIES["stream_query_to_page"], registered.SQL["stream_query_to_page"])
