@@ -3,7 +3,8 @@
 The rule statistics of each text are counted in numpy on Arrow buffers. Instead of fixed cutoffs, every (language,
 source) pair gets fences from quantile sketches of four per-mille metrics. A sketch is a histogram over whole numbers
 0..TOP: it merges by adding counts, so partial sums leave every task, a hot source costs no more than a cold one, and
-the quantile is exact for metrics up to TOP. Pairs with under `min_rows` texts use the sketch merged over their
+the quantile is exact for metrics up to TOP. Only texts that pass the base rule are counted in it: the fences judge no
+others. Pairs with under `min_rows` such texts use the sketch merged over their
 language, and where that is small too the one merged over everything. The fences are then joined back as a filter.
 
 Defined cases: null or empty text: no words, so base_failed; null language or source: a group like any other;
@@ -26,8 +27,9 @@ SYMBOLS = "#*$%&|<>"
 WINDOW = 5
 #: Metrics above this share the last bucket of a sketch.
 TOP = 20_000
-#: Per metric: how far beyond the quartiles the fence lies, in quartile ranges, and the slack added to it.
-FENCES = {"sym": (4, 100), "dup": (4, 60), "rep": (4, 200), "wlen": (4, 20)}
+#: Per metric: how far beyond the quartiles the fence lies, in quartile ranges, and the slack added to it. The base rule
+#: lets 200 per mille of repeated words pass, so the slack of rep is well below that.
+FENCES = {"sym": (4, 100), "dup": (4, 60), "rep": (4, 60), "wlen": (4, 20)}
 MIN_ROWS = 200
 BASE_COLUMNS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
@@ -118,6 +120,10 @@ def with_metrics(stats: DataFrame) -> DataFrame:
     })
 
 
+def base_failed() -> Column:
+    return (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
+
+
 def sketch(measured: DataFrame) -> DataFrame:
     """(lang, source, metric, bucket, n): one mergeable histogram a group and metric."""
     long = measured.select("lang", "source", F.explode(F.array(*[F.struct(F.lit(m).alias("metric"), F.col(m).cast("long").alias("bucket")) for m in FENCES])).alias("m"))
@@ -144,7 +150,7 @@ def fences(sketches: DataFrame, *keys: str) -> DataFrame:
 def judge(docs: DataFrame, min_rows: int = MIN_ROWS) -> DataFrame:
     """Counts, base_failed and kept of every text of `docs`; the counts are stored once and read twice."""
     measured = with_metrics(stored(statistics(docs), "rule-stats"))
-    sketches = stored(sketch(measured), "rule-sketches")
+    sketches = stored(sketch(measured.where(~base_failed())), "rule-sketches")
     bounds = [f"{m}_{side}" for m in FENCES for side in ("lo", "hi")]
     levels = [("lang", "source"), ("lang",), ()]
     out = measured
@@ -161,7 +167,7 @@ def judge(docs: DataFrame, min_rows: int = MIN_ROWS) -> DataFrame:
         small = named.limit(10_001).count() <= 10_000
         out = out.join(F.broadcast(named) if small else named, on, "left").drop(*[f"_{k}" for k in keys])
     pick = lambda c: F.when(F.col("group_rows0") >= min_rows, F.col(f"{c}0")).when(F.col("group_rows1") >= min_rows, F.col(f"{c}1")).otherwise(F.col(f"{c}2"))
-    failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
+    failed = base_failed()
     inside = F.lit(True)
     for m in FENCES:
         inside = inside & (F.col(m) <= pick(f"{m}_hi"))
@@ -183,7 +189,8 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _sql() -> str:
     metrics = {"sym": "1000 * n_symbols", "dup": "1000 * n_dup_lines", "rep": "1000 * n_repeat_words", "wlen": "10 * word_chars"}
     wide = ", ".join(f"least({v} // greatest(n_words, 1), {TOP})::BIGINT AS {k}" for k, v in metrics.items())
-    long = " UNION ALL ".join(f"SELECT lang, source, '{k}' AS metric, {k} AS bucket FROM measured" for k in metrics)
+    failed = "(n_words < 10 OR 100 * n_repeat_words > 20 * n_words)"
+    long = " UNION ALL ".join(f"SELECT lang, source, '{k}' AS metric, {k} AS bucket FROM measured WHERE NOT {failed}" for k in metrics)
     levels = {0: "lang, source", 1: "lang", 2: "1"}
     out = []
     for i, keys in levels.items():
@@ -196,7 +203,6 @@ q{i} AS (SELECT {group}, metric, max(total) AS total, min(bucket) FILTER (WHERE
 f{i} AS (SELECT {group}, max(total) AS group_rows, {cut} FROM q{i} GROUP BY {group})""")
     pick = lambda c: f"CASE WHEN f0.group_rows >= {MIN_ROWS} THEN f0.{c} WHEN f1.group_rows >= {MIN_ROWS} THEN f1.{c} ELSE f2.{c} END"
     inside = " AND ".join([f"{m} <= {pick(f'{m}_hi')}" for m in FENCES] + [f"wlen >= {pick('wlen_lo')}"])
-    failed = "(n_words < 10 OR 100 * n_repeat_words > 20 * n_words)"
     return f"""
 WITH base AS (SELECT doc_id, lang, source, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
 lines AS (SELECT doc_id, count(*) - count(DISTINCT line) AS n_dup_lines FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line FROM base)
@@ -209,7 +215,7 @@ stats AS (SELECT doc_id, lang, source, len(w)::BIGINT AS n_words, length(array_t
   FROM base LEFT JOIN lines USING (doc_id) LEFT JOIN rep USING (doc_id)),
 measured AS (SELECT *, {wide} FROM stats), long AS ({long}), {", ".join(out)}
 SELECT m.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, {failed} AS base_failed, (NOT {failed} AND {inside}) AS kept
-FROM measured m LEFT JOIN f0 ON m.lang IS NOT DISTINCT FROM f0.lang AND m.source IS NOT DISTINCT FROM f0.source LEFT JOIN f1 ON m.lang IS NOT DISTINCT FROM f1.lang, f2
+FROM measured m LEFT JOIN f0 ON m.lang IS NOT DISTINCT FROM f0.lang AND m.source IS NOT DISTINCT FROM f0.source LEFT JOIN f1 ON m.lang IS NOT DISTINCT FROM f1.lang LEFT JOIN f2 ON true
 """
 
 

@@ -3,6 +3,7 @@
 from pyspark.sql import functions as F
 
 from echotrace import queries as registered
+from echotrace.llm import rules
 from echotrace.operators import duplicates
 from echotrace.sources.tables import read_table
 from tests.conftest import SF
@@ -29,3 +30,21 @@ def test_query_to_page_is_whole(spark, same):
     got = sorted(tuple(r) for r in registered.QUERIES["stream_query_to_page"](spark, SF).select("event_id", "page_id", "query_id").collect())
     assert got == want
     same(registered.QUERIES["stream_query_to_page"], registered.SQL["stream_query_to_page"])
+
+
+def test_every_fence_rejects(spark):
+    """A text that passes the base rule and lies outside one fence alone goes; its group stays."""
+    word = lambda i: "abcdefghijklmnopqrstuvwxy"[i % 25] + "abcdefghijklmnopqrstuvwxy"[i // 25 % 25] + "zzz"
+    plain = [(i, " ".join(word(i * 7 + j) for j in range(100))) for i in range(300)]
+    again = " ".join(word(j) for j in range(100)) + " " + " ".join(word(j) for j in range(6))  # 12 of 106 words: 113 per mille
+    odd = {
+        1001: ("rep", again),
+        1002: ("sym", plain[0][1] + " " + "#" * 40),
+        1003: ("dup", "\n".join(x for j in range(90) for x in (word(j), *(["same"] if j % 5 == 0 else [])))),
+        1004: ("wlen", " ".join(word(j) * 4 for j in range(100))),
+        1005: ("wlen", " ".join(chr(0x4E00 + j) for j in range(100))),
+    }
+    docs = spark.createDataFrame([(i, t, "en", "s") for i, t in plain + [(i, t) for i, (_, t) in odd.items()]], "doc_id long, text string, lang string, source string")
+    judged = {r["doc_id"]: r for r in rules.judge(docs).collect()}
+    assert not any(judged[i]["base_failed"] for i in odd) and all(judged[i]["kept"] for i, _ in plain)
+    assert [i for i in odd if judged[i]["kept"]] == []
