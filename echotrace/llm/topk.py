@@ -106,9 +106,11 @@ class Best:
         worst are sorted in."""
         k = self.score.shape[1]
         least = self.score[queries, -1]
+        # the own id may occur any number of times: it must not count among the k best
+        scores = np.where(ids[None, :] == own[:, None], np.iinfo(np.int64).min, scores)
         reach = np.flatnonzero(scores.max(1) >= least)
-        if scores.shape[1] > k + 1:  # the own id may be among the best, so k + 1
-            least[reach] = np.maximum(least[reach], np.partition(scores[reach], -k - 1, axis=1)[:, -k - 1])
+        if scores.shape[1] > k:
+            least[reach] = np.maximum(least[reach], np.partition(scores[reach], -k, axis=1)[:, -k])
         q, c = np.nonzero(scores[reach] >= least[reach][:, None])
         q = reach[q]
         other = ids[c] != own[q]

@@ -1,9 +1,10 @@
 """Cases that a partial job would miss."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from echotrace import queries as registered
-from echotrace.llm import rules
+from echotrace.llm import rules, topk
 from echotrace.operators import duplicates
 from echotrace.sources.tables import read_table
 from tests.conftest import SF
@@ -48,3 +49,15 @@ def test_every_fence_rejects(spark):
     judged = {r["doc_id"]: r for r in rules.judge(docs).collect()}
     assert not any(judged[i]["base_failed"] for i in odd) and all(judged[i]["kept"] for i, _ in plain)
     assert [i for i in odd if judged[i]["kept"]] == []
+
+
+def test_top_k_of_repeated_queries(spark):
+    """A query vector that occurs more than k times loses no neighbour."""
+    rng = np.random.default_rng(3)
+    far = [(i, [float(x) for x in rng.integers(-3, 4, 4)]) for i in range(1, 36)]
+    rows = [(40, [3.0, 3.0, 3.0, 3.0])] * 25 + far
+    got = [tuple(r) for r in topk.top_k(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), F.col("vec_id") == 40, k=20).orderBy("rank").collect()]
+    score = sorted(((-sum(int(64 * x) * 192 for x in v), i) for i, v in far for _ in range(25)))[:20]
+    assert [(q, r, i, -s) for q, r, i, s in got] == [(40, n + 1, i, s) for n, (s, i) in enumerate(score)]
+    best, _ = topk.dual_search(topk.CoverTree(np.full((1, 4), 192)), np.array([40]), topk.CoverTree(np.array([[int(64 * x) for x in v] for _, v in rows])), np.array([i for i, _ in rows]), 20)
+    assert list(zip((-best.score[0]).tolist(), best.id[0].tolist())) == sorted((-sum(int(64 * x) * 192 for x in v), i) for i, v in far)[:20]
