@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import bag_common, signature
+from ..plans.tables import stored
 from .components import connected
 from .shingles import bag_rows
 
@@ -31,6 +32,14 @@ def collapse_exact(lists: DataFrame) -> DataFrame:
     return groups.select("doc_id", "copies", "shingles", F.size("shingles").cast("long").alias("n"))
 
 
+def checked(pairs: DataFrame, reps: DataFrame, percent: int, measure: str) -> DataFrame:
+    """a, b, common, n_a, n_b of the given pairs that reach the threshold on their whole bags."""
+    a = reps.select(F.col("doc_id").alias("a"), F.col("n").alias("n_a"), F.col("shingles").alias("s_a"))
+    b = reps.select(F.col("doc_id").alias("b"), F.col("n").alias("n_b"), F.col("shingles").alias("s_b"))
+    full = pairs.join(a, "a").join(b, "b").withColumn("common", bag_common(F.col("s_a"), F.col("s_b")).cast("long"))
+    return full.where(reaches(percent, measure, F.col("common"), F.col("n_a"), F.col("n_b"))).select("a", "b", "common", "n_a", "n_b")
+
+
 def near_pairs_full(reps: DataFrame, percent: int, measure: str) -> DataFrame:
     """Pairs by the plain join on (shingle, ordinal): every shared shingle is a row."""
     rows = bag_rows(reps, "n")
@@ -67,10 +76,7 @@ def near_pairs(reps: DataFrame, percent: int, measure: str = "max", prune: bool
         band = F.col("n_x") * (200 - percent) >= F.col("n_y") * percent if measure == "dice" else F.col("n_x") * 100 >= F.col("n_y") * percent
         met = left.join(right, ["h", "occ"]).where((F.col("n_x") < F.col("n_y")) | ((F.col("n_x") == F.col("n_y")) & (F.col("x") < F.col("y")))).where(band)
     pairs = met.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    a = reps.select(F.col("doc_id").alias("a"), F.col("n").alias("n_a"), F.col("shingles").alias("s_a"))
-    b = reps.select(F.col("doc_id").alias("b"), F.col("n").alias("n_b"), F.col("shingles").alias("s_b"))
-    full = pairs.join(a, "a").join(b, "b").withColumn("common", bag_common(F.col("s_a"), F.col("s_b")).cast("long"))
-    return full.where(reaches(percent, measure, F.col("common"), F.col("n_a"), F.col("n_b"))).select("a", "b", "common", "n_a", "n_b")
+    return checked(pairs, reps, percent, measure)
 
 
 def near_stats(lists: DataFrame, percent: int, measure: str = "max", accounting: str = "components", prune: bool = True) -> DataFrame:
@@ -95,12 +101,32 @@ def near_stats(lists: DataFrame, percent: int, measure: str = "max", accounting:
     )
 
 
-def minhash_pairs(lists: DataFrame, k: int = 32, bands: int = 8) -> DataFrame:
-    """a < b that agree in a band of k least salted hashes: the sampled approximation. Equal buckets are paired through
-    their least member, so a bucket of n gives n - 1 pairs."""
+def band_keys(k: int = 32, bands: int = 8) -> Column:
+    """array<long>: one key a band of k least salted hashes of the shingles."""
     rows = k // bands
     hashes = F.array(*[F.array_min(F.transform("shingles", lambda s, i=i: F.xxhash64(s, F.lit(i)))) for i in range(k)])
-    keys = F.transform(F.sequence(F.lit(0), F.lit(bands - 1)), lambda j: F.xxhash64(F.slice(hashes, j * rows + 1, rows), j))
-    buckets = lists.where(F.size("shingles") > 0).select("doc_id", F.explode(keys).alias("key"))
-    first = buckets.groupBy("key").agg(F.min("doc_id").alias("a"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    return buckets.join(first, "key").where("doc_id <> a").select("a", F.col("doc_id").alias("b")).distinct()
+    return F.transform(F.sequence(F.lit(0), F.lit(bands - 1)), lambda j: F.xxhash64(F.slice(hashes, j * rows + 1, rows), j))
+
+
+def minhash_pairs(lists: DataFrame, percent: int = 70, k: int = 32, bands: int = 8, block: int = 2_000) -> DataFrame:
+    """a < b: distinct bags that agree in a band of k least salted hashes and whose Jaccard similarity is at least
+    `percent`, checked on the shingles; a copy is paired with the least member of its bag.
+
+    All members of a bucket meet each other; a bucket above `block` members does so in a grid of blocks.
+    """
+    full = lists.where(F.size("shingles") > 0).select("doc_id", "shingles")
+    reps = stored(collapse_exact(full), "minhash-reps")
+    keyed = stored(reps.select("doc_id", "n", band_keys(k, bands).alias("keys")), "minhash-keys")
+    buckets = keyed.select("doc_id", "n", "keys", F.posexplode("keys").alias("band", "key"))
+    grids = buckets.groupBy("band", "key").agg(F.count(F.lit(1)).alias("size")).where("size > 1").select("band", "key", F.ceil(F.col("size") / F.lit(block)).cast("int").alias("grid"))
+    members = buckets.join(grids, ["band", "key"]).withColumn("mine", F.pmod(F.xxhash64("doc_id"), F.col("grid")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("grid") - 1)))
+    members = members.withColumns({"x": F.least("mine", "other"), "y": F.greatest("mine", "other")})
+    side = lambda c: members.select("band", "key", "x", "y", F.col("doc_id").alias(c), *[F.col(v).alias(f"{v}_{c}") for v in ("n", "keys", "mine")])
+    met = side("a").join(side("b"), ["band", "key", "x", "y"]).where("a < b and (x = y or mine_a <> mine_b)")
+    # a pair that meets in several bands is taken from the first of them alone
+    first = F.array_position(F.zip_with("keys_a", "keys_b", lambda u, v: u == v), True) == F.col("band") + 1
+    met = met.where(first & (100 * F.least("n_a", "n_b") >= percent * F.greatest("n_a", "n_b"))).select("a", "b")
+    near = checked(met, reps, percent, "jaccard").select("a", "b")
+    signed = full.select(F.col("doc_id").alias("b"), signature("shingles").alias("sig"))
+    copies = signed.join(signed.groupBy("sig").agg(F.min("b").alias("a")), "sig").where("a <> b").select("a", "b")
+    return near.unionByName(copies)

@@ -247,13 +247,11 @@ def _(spark, d):
 
 @query("minhash_recall")
 def _(spark, d):
-    """Recall of the sampled approximation against exact pairs of 70 % (distinct bags), by component."""
+    """Recall of the sampled approximation against exact pairs of 70 % (distinct bags), pair by pair."""
     reps = neardup.collapse_exact(lists(spark, d))
     truth = neardup.near_pairs(reps, 70, "jaccard").select("a", "b")
-    labels = connected(neardup.minhash_pairs(reps))
-    la, lb = labels.select(F.col("node").alias("a"), F.col("label").alias("x")), labels.select(F.col("node").alias("b"), F.col("label").alias("y"))
-    hit = truth.join(la, "a", "left").join(lb, "b", "left")
-    return hit.agg(F.count(F.lit(1)).alias("pairs"), F.count_if(F.col("x") == F.col("y")).alias("found"))
+    found = neardup.minhash_pairs(reps, 70).withColumn("hit", F.lit(True))
+    return truth.join(found, ["a", "b"], "left").agg(F.count(F.lit(1)).alias("pairs"), F.count("hit").alias("found"))
 
 
 @query("cluster_size_hist", f"WITH {CL} SELECT cluster_size, count(*) AS clusters FROM sz GROUP BY cluster_size")

@@ -1,11 +1,13 @@
 """Cases that a partial job would miss."""
 
+from collections import Counter
+
 import numpy as np
 from pyspark.sql import functions as F
 
 from echotrace import queries as registered
 from echotrace.llm import rules, topk
-from echotrace.operators import duplicates
+from echotrace.operators import duplicates, neardup
 from echotrace.sources.tables import read_table
 from tests.conftest import SF
 
@@ -61,3 +63,26 @@ def test_top_k_of_repeated_queries(spark):
     assert [(q, r, i, -s) for q, r, i, s in got] == [(40, n + 1, i, s) for n, (s, i) in enumerate(score)]
     best, _ = topk.dual_search(topk.CoverTree(np.full((1, 4), 192)), np.array([40]), topk.CoverTree(np.array([[int(64 * x) for x in v] for _, v in rows])), np.array([i for i, _ in rows]), 20)
     assert list(zip((-best.score[0]).tolist(), best.id[0].tolist())) == sorted((-sum(int(64 * x) * 192 for x in v), i) for i, v in far)[:20]
+
+
+def test_minhash_pairs_are_checked_and_whole(spark):
+    """Against all pairs by plain Python: every near pair of a bucket, no other; blocks of two make every bucket a grid."""
+    rng = np.random.default_rng(5)
+    rows = []
+    for i in range(60):
+        own = [f"s{j}" for j in range(20)]
+        for j in rng.choice(20, int(rng.integers(0, 9)), replace=False):
+            own[j] = f"s{j}-{rng.integers(0, 3)}"
+        rows.append((i, own))
+    rows += [(100 + i, rows[i][1][::-1]) for i in (0, 0, 7)]
+    lists = spark.createDataFrame(rows, "doc_id long, shingles array<string>")
+    keys = {r[0]: r[1] for r in lists.select("doc_id", neardup.band_keys()).collect()}
+    bag = {i: Counter(x) for i, x in rows}
+    least = {i: min(j for j in bag if bag[j] == bag[i]) for i in bag}
+    reps = sorted(set(least.values()))
+    meet = {(a, b) for a in reps for b in reps if a < b and any(x == y for x, y in zip(keys[a], keys[b], strict=True))}
+    near = {(a, b) for a, b in meet if 10 * sum((bag[a] & bag[b]).values()) >= 7 * sum((bag[a] | bag[b]).values())}
+    want = Counter([*near, *((least[i], i) for i, _ in rows if i != least[i])])
+    assert 0 < len(near) < len(meet)
+    for block in (2, 2_000):
+        assert Counter((r["a"], r["b"]) for r in neardup.minhash_pairs(lists, block=block).collect()) == want
