@@ -196,12 +196,14 @@ class _RecentSlices(logreuse.Study):
         self.replant(spark, d, old, new, self.kept.where("slice_id >= 3"))
 
 
-@query("reuse_cross", f"WITH {study_sql(0, 1, 'version, slice_id', 'version = 0 AND slice_id >= 3', 20)}, {filters_sql(0, 'version, slice_id')} SELECT * FROM ({_curve('version, slice_id')}) WHERE slice_id >= 3")
-def _(spark, d):
-    """Recent slices of two versions of the log; the mosaics are planted by version 0."""
-    s = logreuse.Study(spark, d, 0, 1, "slice_id", 4, querylog.TAKE_SHORT, version=0)
-    s.replant(spark, d, 0, 1, s.kept.where("version = 0 and slice_id >= 3"))
-    return logreuse.returned_curve(s.triples(), "version", "slice_id").where("slice_id >= 3")
+for _name, _old_, _new_, _version in (("reuse_cross", 0, 1, 0), ("reuse_cross_23", 2, 3, 1)):
+
+    @query(_name, f"WITH {study_sql(_old_, _new_, 'version, slice_id', f'version = {_version} AND slice_id >= 3', 20)}, {filters_sql(_old_, 'version, slice_id')} SELECT * FROM ({_curve('version, slice_id')}) WHERE slice_id >= 3")
+    def _(spark, d, old=_old_, new=_new_, version=_version):
+        """Recent slices of both versions of the log on one pair; the mosaics are planted by the pair's own version."""
+        s = logreuse.Study(spark, d, old, new, "slice_id", 4, querylog.TAKE_SHORT, version=version)
+        s.replant(spark, d, old, new, s.kept.where(f"version = {version} and slice_id >= 3"))
+        return logreuse.returned_curve(s.triples(), "version", "slice_id").where("slice_id >= 3")
 
 
 @query("reuse_session")
@@ -217,10 +219,11 @@ def _(spark, d):
     return logreuse.Study(spark, d).candidates.where("shared >= 5").groupBy("log_id").agg(F.countDistinct("new_id").alias("new_docs"), F.count(F.lit(1)).alias("pairs"))
 
 
-@query("reuse_random_old", f"WITH {ES}, o AS (SELECT doc_id, ov FROM es WHERE snapshot = 1 ORDER BY ('0x' || substr(md5('7:' || doc_id), 1, 8))::BIGINT, doc_id LIMIT 100), os AS (SELECT DISTINCT doc_id, unnest(ov) AS sh FROM o), ns AS (SELECT doc_id, unnest(ov) AS sh FROM es WHERE snapshot = 2) SELECT n.doc_id AS new_id, o.doc_id AS old_id, count(*) AS shared, count(DISTINCT sh) AS shared_distinct FROM ns n JOIN os o USING (sh) WHERE n.doc_id <> o.doc_id GROUP BY ALL")
+@query("reuse_random_old", f"WITH {olds(1)}, {answers('olds')}, o AS (SELECT doc_id, ov FROM es WHERE snapshot = 1 ORDER BY ('0x' || substr(md5('7:' || doc_id), 1, 8))::BIGINT, doc_id LIMIT (SELECT count(DISTINCT doc_id) FROM ans)), os AS (SELECT DISTINCT doc_id, unnest(ov) AS sh FROM o), ns AS (SELECT doc_id, unnest(ov) AS sh FROM es WHERE snapshot = 2) SELECT n.doc_id AS new_id, o.doc_id AS old_id, count(*) AS shared, count(DISTINCT sh) AS shared_distinct FROM ns n JOIN os o USING (sh) WHERE n.doc_id <> o.doc_id GROUP BY ALL")
 def _(spark, d):
-    """Control: random old documents in place of answers."""
-    picked = baselines.random_old(_old(spark, d), 100)
+    """Control: random old documents in place of answers, as many as the total answer set has."""
+    old = _old(spark, d)
+    picked = baselines.random_old(old, ranking.total_answer_set(ranking.rank_answers(queries(spark, d), old)).count())
     return similar_docs(shingles(picked), shingles(_old(spark, d, 2))).where("new_id <> old_id")
 
 

@@ -11,7 +11,7 @@ from ..operators.components import connected
 from ..operators.evolution import similar_docs
 from ..operators.shingles import bag_rows, counts, document_frequency, eligible, least_hashes, sampled, shingle_lists, shingles, with_sentences
 
-from ..sources.standins import crawls, snapshots
+from ..sources.standins import CRAWLS, crawls, snapshots
 from ..sources.tables import read_table
 from . import query
 from .fragments import DATES, DJ, DJ_KEEP, DOC, EL, ES, OV, SIG, SNAP, html_text as html_sql, sents
@@ -210,6 +210,35 @@ for _p in (50, 70, 90):
         return neardup.near_stats(lists(spark, d), p, "max", "later_doc")
 
 
+def _near_snapshot_sql(percent: int, measure: str, accounting: str = "components") -> str:
+    """The same within every snapshot."""
+    near = "SELECT snapshot, count(*) - count(DISTINCT label) AS near FROM cc GROUP BY snapshot" if accounting == "components" else "SELECT snapshot, count(DISTINCT b) AS near FROM np GROUP BY snapshot"
+    return f"""WITH RECURSIVE {ES}, r AS (SELECT snapshot, doc_id, len(dj) AS n, dj, unnest(range(1, len(dj) + 1)) AS i FROM es), o AS (SELECT snapshot, doc_id, n, dj[i] AS sh, len(list_filter(dj[1:i], lambda x: x = dj[i])) AS occ FROM r),
+pr AS (SELECT a.snapshot, a.doc_id AS a, b.doc_id AS b, a.n AS n_a, b.n AS n_b, count(*) AS common FROM o a JOIN o b ON a.snapshot = b.snapshot AND a.sh = b.sh AND a.occ = b.occ AND a.doc_id < b.doc_id GROUP BY ALL),
+np AS (SELECT * FROM pr WHERE 200 * common >= {percent} * {DEN[measure]}), ed AS (SELECT snapshot, a, b FROM np UNION SELECT snapshot, b, a FROM np),
+lb(snapshot, node, label) AS (SELECT snapshot, a, a FROM ed UNION SELECT ed.snapshot, ed.b, lb.label FROM lb JOIN ed ON ed.snapshot = lb.snapshot AND ed.a = lb.node), cc AS (SELECT snapshot, node, min(label) AS label FROM lb GROUP BY snapshot, node),
+dz AS (SELECT snapshot, count(*) AS c FROM es GROUP BY snapshot, {SIG['bag'].format('dj')}), nr AS ({near}), ps AS (SELECT snapshot, count(*) AS pairs FROM np GROUP BY snapshot),
+t AS (SELECT snapshot, sum(c - 1)::BIGINT AS duplicates, sum(c)::BIGINT AS docs FROM dz GROUP BY snapshot)
+SELECT snapshot, {percent} AS percent, coalesce(pairs, 0) AS pairs, coalesce(near, 0)::BIGINT AS near_docs, duplicates, coalesce(near, 0)::BIGINT - duplicates AS near_only, docs FROM t LEFT JOIN nr USING (snapshot) LEFT JOIN ps USING (snapshot)"""
+
+
+def _near_by_snapshot(spark: SparkSession, d: str, *args) -> DataFrame:
+    out = None
+    for t, _ in CRAWLS:
+        rows = shingle_lists(eligible(snapshots(docs(spark, d), t)), "disjoint").select("doc_id", "shingles")
+        one = neardup.near_stats(rows, *args).where("docs is not null").select(F.lit(t).alias("snapshot"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+for _p in (50, 70, 90):
+    for _name, _args in (*((_me, (_p, _me)) for _me in neardup.MEASURES), ("later_doc", (_p, "max", "later_doc"))):
+
+        @query(f"near_{_p}_{_name}_by_snapshot", _near_snapshot_sql(*_args))
+        def _(spark, d, args=_args):
+            return _near_by_snapshot(spark, d, *args)
+
+
 @query("near_unpruned_50", _near_sql(50, "max"))
 def _(spark, d):
     return neardup.near_stats(lists(spark, d), 50, "max", prune=False)

@@ -3,6 +3,7 @@
 from collections import Counter
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from echotrace import queries as registered
@@ -86,3 +87,14 @@ def test_minhash_pairs_are_checked_and_whole(spark):
     assert 0 < len(near) < len(meet)
     for block in (2, 2_000):
         assert Counter((r["a"], r["b"]) for r in neardup.minhash_pairs(lists, block=block).collect()) == want
+
+
+@pytest.mark.parametrize("name", ["reuse_cross_23", "reuse_random_old", "near_70_jaccard_by_snapshot", "near_50_later_doc_by_snapshot"])
+def test_whole_workloads(name, same):
+    same(registered.QUERIES[name], registered.SQL[name])
+
+
+def test_workloads_are_registered():
+    """Both pairs are crossed with both log versions, near-duplicates come by snapshot under every measure."""
+    wanted = {"reuse_cross", "reuse_cross_23"} | {f"near_{p}_{m}_by_snapshot" for p in (50, 70, 90) for m in (*neardup.MEASURES, "later_doc")}
+    assert wanted <= set(registered.QUERIES)
