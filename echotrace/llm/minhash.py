@@ -330,9 +330,13 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set
 
 
 def keep_one(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set") -> DataFrame:
-    """The rows of `docs`, all columns, that are the least doc_id of their class."""
-    kept = classes(docs, similarity, weights).where("doc_id = class_id").select(F.col("doc_id").alias("_kept"))
-    return docs.join(kept, docs["doc_id"] == kept["_kept"], "left_semi").dropDuplicates(["doc_id"])
+    """One row of `docs`, all columns, of each class: that of the least doc_id. A row is told by its doc_id and text, so
+    a null doc_id (which comes last) or one that several texts share is a row like others."""
+    keyed = docs.withColumn("_row", F.xxhash64(docs["doc_id"].isNull(), docs["doc_id"], docs["text"].isNull(), docs["text"]))
+    named = classes(keyed.select(F.col("_row").alias("doc_id"), "text"), similarity, weights).select(F.col("doc_id").alias("_row"), "class_id").distinct()
+    order = F.struct(F.col("doc_id").isNull(), F.col("doc_id"), F.col("_row"))
+    kept = keyed.select("_row", "doc_id").distinct().join(named, "_row").groupBy("class_id").agg(F.min_by("_row", order).alias("_row")).select("_row")
+    return keyed.join(kept, "_row", "left_semi").dropDuplicates(["_row"]).select(*docs.columns)
 
 
 def op7_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:

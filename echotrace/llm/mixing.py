@@ -8,7 +8,7 @@ the only wide step is the range exchange on the random key, which no hot source
 
 Defined cases: a null source is a source of its own; sources without a target weight share `rest` equally by
 size, that is they keep the rate 1 x scale; null or empty texts are documents like others; repeated rows are
-drawn alike (same id, same count) and every one is replicated; a rate of 0 drops a source; extra columns stay.
+drawn alike (same id, same count) and every one is replicated; a null doc_id is drawn by a digest of its text; a rate of 0 drops a source; extra columns stay.
 """
 
 from __future__ import annotations
@@ -27,10 +27,16 @@ SEED = 20260
 
 def uniform(key: Column, seed: int) -> Column:
     """Uniform number in (0, 1) from the first 52 bits of an md5, the same in any engine."""
-    digest = F.md5(F.concat(F.lit(f"{seed}:"), key.cast("string")).cast("binary"))
+    digest = F.md5(F.concat(F.lit(f"{seed}:"), key).cast("binary"))
     return (F.conv(F.substring(digest, 1, 13), 16, 10).cast("double") + F.lit(0.5)) / F.lit(float(1 << 52))
 
 
+def draw_key(docs: DataFrame) -> Column:
+    """doc_id as text; where it is null, a digest of the text (if there is one) in its place."""
+    text = docs["text"] if "text" in docs.columns else F.lit(None).cast("string")
+    return F.coalesce(docs["doc_id"].cast("string"), F.concat(F.lit("null:"), F.md5(F.coalesce(text, F.lit("")).cast("binary"))))
+
+
 def poisson_inverse(u: Column, rate: Column, most: int = MAX_COPIES) -> Column:
     """Smallest k with P(X <= k) >= u for X ~ Poisson(rate): a fold that adds up the distribution term by term."""
     start = F.struct(F.exp(-rate).alias("term"), F.exp(-rate).alias("cdf"), F.lit(0).alias("k"))
@@ -68,12 +74,13 @@ def replicate(docs: DataFrame, targets: dict[str, float], seed: int = SEED, scal
     named = table.select(F.col("source").alias("_src"), F.col("rate").alias("_rate"))
     # one row a source; broadcast only where the sources are counted to be few
     few = named.limit(10_001).count() <= 10_000
-    out = docs.join(F.broadcast(named) if few else named, docs["source"].eqNullSafe(named["_src"]), "inner")
+    out = docs.withColumn("_draw", draw_key(docs))
+    out = out.join(F.broadcast(named) if few else named, out["source"].eqNullSafe(named["_src"]), "inner")
     sure = F.greatest(F.lit(0), F.ceil(F.col("_rate") - F.lit(limit))).cast("int")
-    out = out.withColumn("n_copies", sure + poisson_inverse(uniform(F.col("doc_id"), seed), F.col("_rate") - sure, most))
+    out = out.withColumn("n_copies", sure + poisson_inverse(uniform(F.col("_draw"), seed), F.col("_rate") - sure, most))
     out = out.where("n_copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n_copies"))))
-    key = F.md5(F.concat(F.lit(f"{seed}/"), F.col("doc_id").cast("string"), F.lit("/"), F.col("copy").cast("string")).cast("binary"))
-    out = out.withColumn("shuffle_key", key).drop("_src", "_rate")
+    key = F.md5(F.concat(F.lit(f"{seed}/"), F.col("_draw"), F.lit("/"), F.col("copy").cast("string")).cast("binary"))
+    out = out.withColumn("shuffle_key", key).drop("_src", "_rate", "_draw")
     return out.orderBy("shuffle_key", "doc_id", "copy") if order else out
 
 

@@ -27,7 +27,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import BASE, INVERSE, _powers, chunks, discard, mix64, only, span_hashes, stored, string_buffers, text_chunks
@@ -79,9 +79,14 @@ def anchors(data: np.ndarray, offsets: np.ndarray, length: int = LENGTH, gram: i
     return row, grams[at].view(np.int64), at - begin, valid[first] - begin, valid[last] - begin
 
 
+def _row_id(docs: DataFrame) -> Column:
+    """doc_id, or where that is null a hash of the text in its place."""
+    return F.coalesce(docs["doc_id"], F.xxhash64(F.lit("no id"), docs["text"]))
+
+
 def _keyed(docs: DataFrame) -> DataFrame:
     """doc_id, the hash that tells rows of one doc_id apart, and the text."""
-    return only(docs, "doc_id", "text").select("doc_id", F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text"))
+    return only(docs, "doc_id", "text").select(_row_id(docs).alias("doc_id"), F.xxhash64("text").alias("th"), F.coalesce("text", F.lit("")).alias("text"))
 
 
 def find_anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
@@ -300,9 +305,9 @@ def _kept(text: str | None, spans: np.ndarray) -> bytes:
 
 
 def _with_runs(docs: DataFrame, runs: DataFrame) -> DataFrame:
-    keyed = docs.withColumn("_th", F.xxhash64(docs["text"]))
+    keyed = docs.withColumns({"_th": F.xxhash64(docs["text"]), "_row": _row_id(docs)})
     named = runs.select(F.col("doc_id").alias("_id"), F.col("th").alias("_key"), F.col("runs").alias("_runs"))
-    return keyed.join(named, (keyed["doc_id"] == named["_id"]) & (keyed["_th"] == named["_key"]), "left").drop("_id", "_key", "_th")
+    return keyed.join(named, (keyed["_row"] == named["_id"]) & (keyed["_th"] == named["_key"]), "left").drop("_id", "_key", "_th", "_row")
 
 
 def measure(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:

@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from echotrace import queries as registered
-from echotrace.llm import rules, topk
+from echotrace.llm import minhash, mixing, rules, substrings, topk
 from echotrace.operators import duplicates, neardup
 from echotrace.sources.tables import read_table
 from tests.conftest import SF
@@ -98,3 +98,18 @@ def test_workloads_are_registered():
     """Both pairs are crossed with both log versions, near-duplicates come by snapshot under every measure."""
     wanted = {"reuse_cross", "reuse_cross_23"} | {f"near_{p}_{m}_by_snapshot" for p in (50, 70, 90) for m in (*neardup.MEASURES, "later_doc")}
     assert wanted <= set(registered.QUERIES)
+
+
+def test_rows_without_id_stay(spark):
+    """Null ids are rows like others in near-dedup, substring dedup and mixing; so are texts that share an id."""
+    word = lambda n: " ".join(f"w{n}x{j}" for j in range(60))
+    rows = [(None, word(1)), (None, word(2)), (None, word(2)), (5, word(3)), (None, word(3)), (7, word(4)), (7, word(5)), (3, word(5)), (None, word(6) + word(1)[:250]), (None, None)]
+    docs = spark.createDataFrame([(*r, "s") for r in rows], "doc_id long, text string, source string")
+    kept = sorted(((r["doc_id"], r["text"]) for r in minhash.keep_one(docs).collect()), key=str)
+    assert kept == sorted([(None, word(1)), (None, word(2)), (5, word(3)), (7, word(4)), (3, word(5)), (None, word(6) + word(1)[:250]), (None, None)], key=str)
+    two = docs.where(F.col("text").isin(word(1), word(6) + word(1)[:250])).unionByName(spark.createDataFrame([(9, word(1)[:250], "s")], docs.schema))
+    assert sorted(r["n_removed"] for r in substrings.measure(two).collect()) == [250, 250, 250]
+    many = spark.range(400).select(F.lit(None).cast("long").alias("doc_id"), F.concat(F.lit("text "), "id").alias("text"), F.lit("s").alias("source"))
+    mixed = mixing.replicate(many, {}, scale=2.0)
+    assert 700 < mixed.count() < 900 and mixed.where("shuffle_key is null").count() == 0 and mixed.columns[:3] == many.columns
+    assert mixed.select("text", "n_copies", "copy").distinct().count() == mixed.count()
