@@ -1,9 +1,9 @@
-"""Exact top-k inner-product search by dual-tree traversal over cover trees (operator 9).
+"""Exact top-k inner-product search over cover trees, by leaf groups of queries (operator 9).
 
 Vectors become whole numbers, so scores are exact. Queries and candidates are cut into blocks of rows; a block is one
 row of packed bytes, and every query block meets every candidate block once. Within a meeting both blocks are indexed by
-a cover tree (a net at each radius, radii halving downwards, every node holding its covering radius), and pairs of nodes
-are visited best bound first: the inner product of any query under Q with any vector under P is at most
+a cover tree (a net of at most 16 leaders at half the radius, every node holding its covering radius). The query tree
+only gives its leaves; each leaf Q searches the candidate tree best bound first: the inner product of any query under Q with any vector under P is at most
     <q, p> + R(Q) |p| + R(P) |q| + R(Q) R(P),
 so a pair is dropped when that is below the worst k-th score among the queries of Q. Equal scores are kept, because ties
 go to the smaller vec_id. The k best of each meeting are merged per query.
