@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import contextlib
 import tempfile
 import uuid
+from collections.abc import Iterator
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -21,14 +23,29 @@ def shared_dir(spark: SparkSession) -> str:
     return path.rstrip("/")
 
 
-def stored(df: DataFrame, name: str = "table") -> DataFrame:
-    """Write a table into the shared folder and read it back: cuts lineage and survives lost executors."""
+def stored(df: DataFrame, name: str = "table", arrow_rows: int | None = None) -> DataFrame:
+    """Write a table into the shared folder and read it back: cuts lineage and survives lost executors. `arrow_rows`
+    bounds the rows of an Arrow batch while it is written, for rows with whole texts."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
+    with arrow_batches(spark, arrow_rows):
+        df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+@contextlib.contextmanager
+def arrow_batches(spark: SparkSession, rows: int | None) -> Iterator[None]:
+    """At most so many rows in an Arrow batch of the plans that run inside; the session's setting comes back after."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    if rows is not None:
+        spark.conf.set(name, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def discard(df: DataFrame) -> None:
     """Delete the files of a table made by stored() once nothing reads it any more."""
     files = df.inputFiles()
