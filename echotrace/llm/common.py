@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import ctypes
+import hashlib
+import struct
 import zlib
 from collections.abc import Iterator
 
@@ -16,6 +19,21 @@ __all__ = ["discard", "shared_dir", "small", "stored"]
 
 #: Bytes of text that one numpy pass works on; a longer single text is a pass of its own.
 CHUNK_BYTES = 1 << 20
+#: Rows of an Arrow batch where a stored step sends whole texts to Python.
+TEXT_ROWS = 1_000
+
+
+def lean_worker() -> None:
+    """Arrow buffers of this worker from the system's allocator, which gives freed memory back."""
+    pa.set_memory_pool(pa.system_memory_pool())
+
+
+def give_back() -> None:
+    """Memory that the C library holds back goes to the system at the end of a task: workers stay, and there may be more of
+    them than tasks."""
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
 
 
 def only(docs: DataFrame, *names: str) -> DataFrame:
@@ -58,10 +76,12 @@ def chunks(offsets: np.ndarray, limit: int = CHUNK_BYTES) -> Iterator[tuple[int,
 
 def text_chunks(batches: Iterator[pa.RecordBatch], text: str = "text", limit: int = CHUNK_BYTES) -> Iterator[tuple[pa.RecordBatch, np.ndarray, np.ndarray]]:
     """(rows, offsets from 0, bytes) for each chunk of each Arrow batch."""
+    lean_worker()
     for batch in batches:
         offsets, data = string_buffers(batch.column(batch.schema.get_field_index(text)))
         for a, b in chunks(offsets, limit):
             yield batch.slice(a, b - a), offsets[a : b + 1] - offsets[a], data[offsets[a] : offsets[b]]
+    give_back()
 
 
 def mix64(x: np.ndarray, seed: int = 0) -> np.ndarray:
@@ -111,3 +131,20 @@ def span_hashes(data: np.ndarray, s: np.ndarray, e: np.ndarray, seed: int = 0) -
         table = mix64(np.arange(256), 17 + seed)
         sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(table[data] * _powers(len(data), BASE)[: len(data)])])
         return mix64((sums[e] - sums[s]) * _powers(len(data) + 1, INVERSE)[s] + (e - s).astype(np.uint64), seed)
+
+
+_MASK = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
+
+
+def span_names(text: np.ndarray, s: np.ndarray, e: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two 64-bit names of each piece: together they hold all bytes of a piece up to 16, else a digest of it."""
+    padded = np.concatenate([text, np.zeros(16, np.uint8)]).tobytes()
+    words = np.ndarray((len(text) + 9,), np.uint64, padded, 0, (1,))
+    size = e - s
+    low = words[s] & _MASK[np.minimum(size, 8)]
+    high = words[s + 8] & _MASK[np.clip(size - 8, 0, 8)]
+    for i in np.flatnonzero(size > 16).tolist():
+        low[i], high[i] = struct.unpack("<QQ", hashlib.blake2b(padded[s[i] : e[i]], digest_size=16).digest())
+    with np.errstate(over="ignore"):
+        high = mix64(high + size.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+        return np.maximum(mix64(low ^ high), np.uint64(1)), low + high * np.uint64(0xD6E8FEB86659FD93)  # a name 0 marks a free slot

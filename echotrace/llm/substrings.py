@@ -6,23 +6,28 @@ suffix array would ship every position of the corpus; here positions reach refin
 1. Anchors. Every window of `length` bytes picks the position of its least-hashed q-gram, so equal windows pick equal
    anchors, about one per 69 bytes. The q-gram buckets of anchors are the initial buckets of the suffix array, keyed by
    hash and counted with partial sums; singletons leave at once.
-2. Hulls. The window starts that picked one anchor are a run; the bytes they cover are the run's hull. Equal hulls prove
-   all their starts repeated, whatever their number: they are counted by a 128-bit hash.
-3. Refinement. The distinct hulls of a bucket meet in one task, which refines by bucket pointers: buckets of depth d are
-   sorted on the bucket identifier d bytes further on, and the new identifiers serve the next depth (50, 100, 200).
-   A q-gram with more than `crowd` distinct hulls is refined by the depth-`length` bucket of every start instead, spread
-   over all tasks.
+2. Hulls. The window starts that picked one anchor are a run; the bytes they cover are the run's hull. Equal hulls are one
+   bucket whatever their depth, so all their starts repeat: they are counted by a cryptographic digest of 128 bits, and
+   rows of offsets and digests travel, not bytes.
+3. Refinement. The distinct hulls of a q-gram split on the identifier of the bytes that follow it, and on that of the
+   bytes before it: a string of `length` bytes around the q-gram holds half of the rest on one side at least. Only hulls
+   of a bucket that still holds two are cut from the texts. They meet in one task, which refines by bucket pointers:
+   buckets of depth d are sorted on the bucket identifier d bytes further on, and the new identifiers serve the next
+   depth (50, 100, 200). A bucket with more than `crowd` hulls is refined alike, but each depth is a distributed round
+   over the rows of its starts. Strings are compared byte by byte before they count as equal in a task.
 
 Matches never cross documents, and strings are judged on the input. Hot passages cost rows in proportion to their
-copies: a q-gram is a key of partial sums, of a join that can be split, or is spread as above.
+copies: a q-gram is a key of partial sums or of a join that can be split, and a crowded bucket is spread by its starts.
 
 Defined cases: null and empty texts have no bytes and lose none; texts under `length` bytes lose none; repeated rows are
-copies of each other; very long texts are passes of their own; extra columns stay in `remove_repeats`.
+copies of each other; a null doc_id is told apart by its text; very long texts are read in overlapping pieces; an empty
+table gives an empty result; extra columns stay in `remove_repeats`.
 """
 
 from __future__ import annotations
 
 import hashlib
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,15 +35,17 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import BASE, INVERSE, _powers, chunks, discard, mix64, only, span_hashes, stored, string_buffers, text_chunks
+from .common import BASE, INVERSE, TEXT_ROWS, _powers, chunks, discard, lean_worker, mix64, only, stored, string_buffers, text_chunks
 
 LENGTH = 200
 GRAM = 64
 #: Depths of the bucket refinement; each is twice the one before, the last is LENGTH.
 DEPTHS = (50, 100, 200)
-#: Distinct hulls of one q-gram that a task takes at most (a hull has at most 2 LENGTH - GRAM bytes).
-CROWD = 20_000
-BATCH = 6 << 20
+#: Distinct hulls of one bucket that a task takes at most (a hull has at most 2 LENGTH - GRAM bytes).
+CROWD = 1_000
+#: Bytes of hulls that a task refines together; bytes of text that a numpy pass works on.
+BATCH = 2 << 20
+PIECE = 1 << 19
 
 
 def window_hashes(data: np.ndarray, width: int, seed: int = 0) -> np.ndarray:
@@ -79,6 +86,18 @@ def anchors(data: np.ndarray, offsets: np.ndarray, length: int = LENGTH, gram: i
     return row, grams[at].view(np.int64), at - begin, valid[first] - begin, valid[last] - begin
 
 
+def anchors_in_pieces(data: np.ndarray, offsets: np.ndarray, length: int, gram: int, piece: int = PIECE) -> tuple[np.ndarray, ...]:
+    """The same; a single long text is read in overlapping pieces, each with its own window starts."""
+    if len(offsets) != 2 or len(data) <= piece + length:
+        return anchors(data, offsets, length, gram)
+    found = []
+    for a in range(0, len(data) - length + 1, piece):
+        part = data[a : a + piece + length - 1]
+        row, code, *places = anchors(part, np.array([0, len(part)]), length, gram)
+        found.append((row, code, *(x + a for x in places)))
+    return tuple(np.concatenate(x) for x in zip(*found, strict=True))
+
+
 def _row_id(docs: DataFrame) -> Column:
     """doc_id, or where that is null a hash of the text in its place."""
     return F.coalesce(docs["doc_id"], F.xxhash64(F.lit("no id"), docs["text"]))
@@ -93,8 +112,8 @@ def find_anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
     """doc_id, th, grams array<long>, places array<long> (position, distance to the first and last start in one long)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, offsets, data in text_chunks(batches):
-            row, code, at, lo, hi = anchors(data, offsets, length, gram)
+        for rows, offsets, data in text_chunks(batches, limit=PIECE):
+            row, code, at, lo, hi = anchors_in_pieces(data, offsets, length, gram)
             place = at << 20 | (at - lo) << 10 | (at - hi)
             ends = pa.array(np.searchsorted(row, np.arange(len(offsets))).astype(np.int32))
             yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.ListArray.from_arrays(ends, pa.array(code)), pa.ListArray.from_arrays(ends, pa.array(place))], names=["doc_id", "th", "grams", "places"])
@@ -102,29 +121,52 @@ def find_anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
     return _keyed(docs).mapInArrow(run, "doc_id long, th long, grams array<long>, places array<long>")
 
 
-def cut_hulls(flagged: DataFrame, length: int) -> DataFrame:
-    """gram, h1, h2, doc_id, th, lo, hi, at, hull of the flagged anchors; `flagged` has marks array<struct<gram,place>>."""
+def digest_hulls(flagged: DataFrame, length: int, gram: int) -> DataFrame:
+    """gram, h1, h2 (digest of the hull), sides (identifiers of the bytes after and before the q-gram), doc_id, th, lo, hi
+    of the flagged anchors; `flagged` has marks array<struct<gram,place>>."""
+    half = (length - gram) // 2
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, offsets, data in text_chunks(batches):
+        for rows, offsets, data in text_chunks(batches, limit=PIECE):
             marks = rows.column(3)
             flat = marks.flatten()
-            row = np.repeat(np.arange(len(marks)), np.diff(np.asarray(marks.offsets)))
-            code, place = (np.asarray(flat.field(i)) for i in (0, 1))
-            at, before, after = place >> 20, place >> 10 & 1023, place & 1023
-            lo, hi = at - before, at - after
-            s, e = offsets[row] + lo, offsets[row] + hi + length
+            owner = np.repeat(np.arange(len(marks)), np.diff(np.asarray(marks.offsets)))
+            every, places = (np.asarray(flat.field(i)) for i in (0, 1))
             raw = data.tobytes()
-            for a in range(0, max(1, len(row)), 20_000):
-                b = slice(a, a + 20_000)
-                hulls = pa.array([raw[x:y] for x, y in zip(s[b].tolist(), e[b].tolist(), strict=True)], pa.binary())
-                with np.errstate(over="ignore"):
-                    # the anchor's place in the hull is part of the identity: starts are counted from it
-                    h = [mix64(span_hashes(data, s[b], e[b], k) + before[b].astype(np.uint64), k).view(np.int64) for k in (21, 22)]
-                take = pa.array(row[b])
-                yield pa.RecordBatch.from_arrays([pa.array(code[b]), pa.array(h[0]), pa.array(h[1]), rows.column(0).take(take), rows.column(1).take(take), pa.array(lo[b]), pa.array(hi[b]), hulls], names=["gram", "h1", "h2", "doc_id", "th", "lo", "hi", "hull"])
+            for a in range(0, len(owner), 20_000):
+                row, code, place = owner[a : a + 20_000], every[a : a + 20_000], places[a : a + 20_000]
+                at, before, after = place >> 20, place >> 10 & 1023, place & 1023
+                lo, hi = at - before, at - after
+                base = offsets[row]
+                whole = b"".join(hashlib.blake2b(raw[x:y], digest_size=16).digest() for x, y in zip((base + lo).tolist(), (base + hi + length).tolist(), strict=True))
+                digest = np.frombuffer(whole, np.int64).reshape(-1, 2)
+                sides = []
+                for x, y, z, w in zip((base + at).tolist(), (before >= half).tolist(), (after <= length - gram - half).tolist(), code.tolist(), strict=True):
+                    sides.append(([zlib.crc32(raw[x + gram : x + gram + half], w & 0xFFFFFFFF) << 1] if z else []) + ([zlib.crc32(raw[x - half : x], w & 0xFFFFFFFF) << 1 | 1] if y else []))
+                take = pa.array(row)
+                yield pa.RecordBatch.from_arrays([pa.array(code), pa.array(digest[:, 0]), pa.array(digest[:, 1]), pa.array(sides, pa.list_(pa.int64())), rows.column(0).take(take), rows.column(1).take(take), pa.array(lo), pa.array(hi)], names=["gram", "h1", "h2", "sides", "doc_id", "th", "lo", "hi"])
+
+    return flagged.select("doc_id", "th", "text", "marks").mapInArrow(run, "gram long, h1 long, h2 long, sides array<long>, doc_id long, th long, lo long, hi long")
 
-    return flagged.select("doc_id", "th", "text", "marks").mapInArrow(run, "gram long, h1 long, h2 long, doc_id long, th long, lo long, hi long, hull binary")
+
+def cut_hulls(open_: DataFrame, length: int) -> DataFrame:
+    """bucket, m, n, doc_id, th, lo, hull; `open_` has doc_id, th, text and cuts array<struct<bucket,m,n,lo,hi>>."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, offsets, data in text_chunks(batches, limit=PIECE):
+            cuts = rows.column(3)
+            flat = cuts.flatten()
+            owner = np.repeat(np.arange(len(cuts)), np.diff(np.asarray(cuts.offsets)))
+            raw = data.tobytes()
+            for a in range(0, len(owner), 10_000):
+                row, part = owner[a : a + 10_000], flat.slice(a, 10_000)
+                bucket, m, n, lo, hi = (part.field(i) for i in range(5))
+                s, e = offsets[row] + np.asarray(lo), offsets[row] + np.asarray(hi) + length
+                hulls = pa.array([raw[x:y] for x, y in zip(s.tolist(), e.tolist(), strict=True)], pa.binary())
+                take = pa.array(row)
+                yield pa.RecordBatch.from_arrays([bucket, m, n, rows.column(0).take(take), rows.column(1).take(take), lo, hulls], names=["bucket", "m", "n", "doc_id", "th", "lo", "hull"])
+
+    return open_.select("doc_id", "th", "text", "cuts").mapInArrow(run, "bucket long, m long, n long, doc_id long, th long, lo long, hull binary")
 
 
 def refine_buckets(data: np.ndarray, starts: np.ndarray, depths: tuple[int, ...] = DEPTHS) -> np.ndarray:
@@ -167,16 +209,29 @@ def _starts(hulls: list[bytes], length: int) -> tuple[np.ndarray, np.ndarray, np
     return np.frombuffer(b"".join(hulls), np.uint8), head[hull] + np.arange(room.sum()) - np.repeat(np.cumsum(room) - room, room), hull
 
 
-def repeated_starts(hulls: list[bytes], known: np.ndarray, length: int = LENGTH, depths: tuple[int, ...] = DEPTHS) -> tuple[np.ndarray, np.ndarray]:
-    """(hull, start in the hull) of the starts whose string has another start; `known` marks hulls found more than once."""
+def _compare(data: np.ndarray, at: np.ndarray, bucket: np.ndarray, length: int) -> None:
+    """Raises unless all strings of a bucket are equal byte by byte to the bucket's first."""
+    if not len(at):
+        return
+    leader = np.zeros(int(bucket.max()) + 1, np.int64)
+    leader[bucket[::-1]] = at[::-1]
+    other = leader[bucket]
+    width = min(8, length)
+    kind = np.dtype(np.uint64 if width == 8 else np.uint8)
+    words = np.ndarray((len(data) - kind.itemsize + 1,), kind, data.tobytes(), 0, (1,))  # a number from every byte on
+    for d in [*range(0, length - width, kind.itemsize), length - kind.itemsize]:
+        if (words[at + d] != words[other + d]).any():
+            raise RuntimeError("bucket identifiers collide")
+
+
+def repeated_starts(hulls: list[bytes], known: np.ndarray, group: np.ndarray, length: int = LENGTH, depths: tuple[int, ...] = DEPTHS) -> tuple[np.ndarray, np.ndarray]:
+    """(hull, start in the hull) of the starts whose string has another start in a hull of the group or in the hull
+    itself; `known` marks hulls found more than once. One hull may stand in several groups."""
     data, at, hull = _starts(hulls, length)
     bucket = refine_buckets(data, at, depths)
+    bucket = np.unique(bucket * (int(group[-1]) + 1) + group[hull], return_inverse=True)[1]
     weight = np.bincount(bucket, np.where(known[hull], 2, 1))[bucket]
-    # a second hash of the whole string confirms each bucket
-    check = window_hashes(data, length, 32)[at]
-    order = np.argsort(bucket, kind="stable")
-    if (check[order][1:] != check[order][:-1])[bucket[order][1:] == bucket[order][:-1]].any():
-        raise RuntimeError("bucket identifiers collide")
+    _compare(data, at[weight > 1], bucket[weight > 1], length)
     head = np.concatenate([[0], np.cumsum([len(h) for h in hulls])])[:-1]
     hit = (weight > 1) & ~known[hull]
     return hull[hit], at[hit] - head[hull[hit]]
@@ -193,95 +248,114 @@ def _runs(owner: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 _RUN = "doc_id long, th long, lo long, hi long"
 
 
-def refine(distinct: DataFrame, length: int, depths: tuple[int, ...]) -> DataFrame:
-    """Runs of repeated starts of the hulls found once; rows come sorted by q-gram, whole q-grams are refined together."""
+def refine(members: DataFrame, length: int, depths: tuple[int, ...]) -> DataFrame:
+    """Runs of repeated starts of the hulls found once; rows come sorted by bucket, whole buckets are refined together."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_worker()
         group: list[tuple] = []
-        ready: list[tuple] = []
+        ready: list[list[tuple]] = []
         size = 0
 
         def flush() -> Iterator[pa.RecordBatch]:
             nonlocal size
             if ready:
-                owner, start = repeated_starts([r[0] for r in ready], np.array([r[1] > 1 for r in ready]), length, depths)
+                rows = [r for g in ready for r in g]
+                owner, start = repeated_starts([r[0] for r in rows], np.array([r[1] > 1 for r in rows]), np.repeat(np.arange(len(ready)), [len(g) for g in ready]), length, depths)
                 owner, first, last = _runs(owner, start)
-                ids, th, lo = (np.array([r[k] for r in ready], np.int64)[owner] for k in (2, 3, 4))
+                ids, th, lo = (np.array([r[k] for r in rows], np.int64)[owner] for k in (2, 3, 4))
                 yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(th), pa.array(lo + first), pa.array(lo + last)], names=["doc_id", "th", "lo", "hi"])
             ready.clear()
             size = 0
 
         def close() -> None:
             nonlocal size
-            if len(group) > 1 and any(r[1] == 1 for r in group):
-                ready.extend(group)
+            if len(group) > 1:
+                ready.append(group.copy())
                 size += sum(len(r[0]) for r in group)
             group.clear()
 
         now = None
         for batch in batches:
-            grams = batch.column(0).to_pylist()
+            buckets = batch.column(0).to_pylist()
             values = zip(*(batch.column(k).to_pylist() for k in range(1, 6)), strict=True)
-            for gram, value in zip(grams, values, strict=True):
-                if gram != now:
+            for bucket, value in zip(buckets, values, strict=True):
+                if bucket != now:
                     close()
-                    now = gram
+                    now = bucket
                     if size > BATCH:
                         yield from flush()
                 group.append(value)
         close()
         yield from flush()
 
-    rows = distinct.select("gram", "hull", "n", "doc_id", "th", "lo").repartition("gram").sortWithinPartitions("gram")
+    rows = members.select("bucket", "hull", "n", "doc_id", "th", "lo").repartition("bucket").sortWithinPartitions("bucket")
     return rows.mapInArrow(run, _RUN)
 
 
-def refine_crowded(distinct: DataFrame, length: int) -> DataFrame:
-    """The same for q-grams with too many hulls for one task: every start is a row keyed by its string's bucket."""
+def refine_crowded(members: DataFrame, length: int, depths: tuple[int, ...]) -> DataFrame:
+    """The same for buckets with too many hulls for one task: every start is a row that holds the identifiers of the
+    depths[0]-grams of its string; a round joins neighbouring identifiers and keeps the starts whose new bucket is shared."""
+    grams = length // depths[0]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_worker()
         for batch in batches:
-            offsets, _ = string_buffers(batch.column(0))
+            offsets, _ = string_buffers(batch.column(1))
             for a, b in chunks(offsets, BATCH // 8):
                 part = batch.slice(a, b - a)
-                data, at, hull = _starts(part.column(0).to_pylist(), length)
+                data, at, hull = _starts(part.column(1).to_pylist(), length)
                 if not len(at):
                     continue
                 head = np.concatenate([[0], np.cumsum(np.diff(offsets[a : b + 1]))])[:-1]
-                n, ids, th, lo = (np.asarray(part.column(k))[hull] for k in (1, 2, 3, 4))
-                k1, k2 = (window_hashes(data, length, k)[at].view(np.int64) for k in (33, 34))
-                yield pa.RecordBatch.from_arrays([pa.array(k1), pa.array(k2), pa.array(np.minimum(n, 2)), pa.array(ids), pa.array(th), pa.array(lo + at - head[hull])], names=["k1", "k2", "n", "doc_id", "th", "lo"])
-
-    rows = stored(distinct.select("hull", "n", "doc_id", "th", "lo").mapInArrow(run, "k1 long, k2 long, n long, doc_id long, th long, lo long"), "starts")
-    shared = stored(rows.groupBy("k1", "k2").agg(F.sum("n").alias("total")).where("total > 1").select("k1", "k2"), "shared")
-    return rows.where("n = 1").join(shared, ["k1", "k2"], "left_semi").select("doc_id", "th", "lo", F.col("lo").alias("hi"))
+                bucket, n, ids, th, lo = (np.asarray(part.column(k))[hull] for k in (0, 2, 3, 4, 5))
+                every = window_hashes(data, depths[0], 33)
+                names = np.column_stack([every[at + k * depths[0]] for k in range(grams)]).view(np.int64)
+                listed = pa.ListArray.from_arrays(pa.array(np.arange(len(at) + 1, dtype=np.int32) * grams), pa.array(names.ravel()))
+                check = window_hashes(data, length, 34)[at].view(np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(bucket), listed, pa.array(check), pa.array(np.minimum(n, 2)), pa.array(ids), pa.array(th), pa.array(lo + at - head[hull])], names=["bucket", "ids", "check", "n", "doc_id", "th", "lo"])
+
+    rows = members.select("bucket", "hull", "n", "doc_id", "th", "lo").mapInArrow(run, "bucket long, ids array<long>, check long, n long, doc_id long, th long, lo long")
+    rows = stored(rows, "starts")
+    while grams > 1:
+        grams //= 2
+        joined = F.transform(F.sequence(F.lit(0), F.lit(grams - 1)), lambda i: F.xxhash64(F.get("ids", 2 * i), F.get("ids", 2 * i + 1)))
+        rows = rows.withColumn("ids", joined).withColumn("pointer", F.get("ids", F.lit(0)))
+        key = ["bucket", "pointer", *(["check"] if grams == 1 else [])]
+        shared = rows.groupBy(*key).agg(F.sum("n").alias("total")).where("total > 1").select(*key)
+        rows = stored(rows.join(shared, key, "left_semi"), "starts")
+    return rows.where("n = 1").select("doc_id", "th", "lo", F.col("lo").alias("hi"))
 
 
 def repeated_runs(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, depths: tuple[int, ...] = DEPTHS, crowd: int = CROWD) -> DataFrame:
     """doc_id, th, runs array<struct<lo,hi>>: the starts of repeated strings, by document."""
     if depths[-1] != length or any(b != 2 * a for a, b in zip(depths, depths[1:], strict=False)) or gram > length:
         raise ValueError("depths must double up to the length, the q-gram must fit into it")
-    found = stored(find_anchors(docs, length, gram), "anchors")
-    every = found.select("doc_id", "th", F.explode(F.arrays_zip("grams", "places")).alias("m")).select("doc_id", "th", F.col("m.grams").alias("gram"), F.col("m.places").alias("place"))
+    key = ["doc_id", "th"]
+    found = stored(find_anchors(docs, length, gram), "anchors", TEXT_ROWS)
+    every = found.select(*key, F.explode(F.arrays_zip("grams", "places")).alias("m")).select(*key, F.col("m.grams").alias("gram"), F.col("m.places").alias("place"))
     often = stored(every.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram"), "often")
-    marks = every.join(often, "gram").groupBy("doc_id", "th").agg(F.collect_list(F.struct("gram", "place")).alias("marks"))
-    marks = stored(marks, "marks")
+    marks = stored(every.join(often, "gram").groupBy(*key).agg(F.collect_list(F.struct("gram", "place")).alias("marks")), "marks")
     discard(often)
     discard(found)
-    hulls = stored(cut_hulls(_keyed(docs).join(marks, ["doc_id", "th"]), length), "hulls")
+    hulls = stored(digest_hulls(_keyed(docs).join(marks, key), length, gram), "hulls", TEXT_ROWS)
     discard(marks)
-    distinct = hulls.groupBy("gram", "h1", "h2").agg(F.count(F.lit(1)).alias("n"), F.first("hull").alias("hull"), F.first("doc_id").alias("doc_id"), F.first("th").alias("th"), F.first("lo").alias("lo"))
-    distinct = stored(distinct, "distinct")
-    many = distinct.where("n > 1").select("gram", "h1", "h2")
-    whole = hulls.select("gram", "h1", "h2", "doc_id", "th", "lo", "hi").join(many, ["gram", "h1", "h2"]).select("doc_id", "th", "lo", "hi")
-    crowded = stored(distinct.groupBy("gram").agg(F.count(F.lit(1)).alias("m")).where(F.col("m") > crowd).select("gram"), "crowded")
+    digest = ["gram", "h1", "h2"]
+    distinct = stored(hulls.groupBy(*digest).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*key, "lo", "hi")).alias("at"), F.first("sides").alias("sides")), "distinct")
+    whole = hulls.join(distinct.where("n > 1").select(*digest), digest).select(*key, "lo", "hi")
+    # a bucket of depth gram + half: the q-gram and the bytes on one of its sides
+    sided = distinct.select(F.explode("sides").alias("side"), "gram", "n", "at").select(F.xxhash64("gram", "side").alias("bucket"), "n", "at.*")
+    open_ = sided.groupBy("bucket").agg(F.count(F.lit(1)).alias("m"), F.count_if(F.col("n") == 1).alias("once")).where("m > 1 and once > 0").select("bucket", "m")
+    cuts = stored(sided.join(open_, "bucket").groupBy(*key).agg(F.collect_list(F.struct("bucket", "m", "n", "lo", "hi")).alias("cuts")), "cuts")
+    members = stored(cut_hulls(_keyed(docs).join(cuts, key), length), "members", TEXT_ROWS)
+    discard(cuts)
+    parts = refine(members.where(F.col("m") <= crowd), length, depths)
+    crowded = members.where(F.col("m") > crowd)
     if crowded.limit(1).count():
-        parts = refine(distinct.join(crowded, "gram", "left_anti"), length, depths).unionByName(refine_crowded(distinct.join(crowded, "gram", "left_semi"), length))
-    else:
-        parts = refine(distinct, length, depths)
-    runs = whole.unionByName(parts).distinct().groupBy("doc_id", "th").agg(F.collect_list(F.struct("lo", "hi")).alias("runs"))
+        parts = parts.unionByName(refine_crowded(crowded, length, depths))
+    runs = whole.unionByName(parts).distinct().groupBy(*key).agg(F.collect_list(F.struct("lo", "hi")).alias("runs"))
     runs = stored(runs, "runs")
-    for table in (hulls, distinct, crowded):
+    for table in (hulls, distinct, members):
         discard(table)
     return runs
 
@@ -314,6 +388,7 @@ def measure(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_worker()
         for batch in batches:
             for a in range(0, batch.num_rows, 256):
                 part = batch.slice(a, 256)
@@ -326,7 +401,8 @@ def measure(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out, strict=True)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     plain = only(docs, "doc_id", "text")
-    return _with_runs(plain, repeated_runs(docs, length, **options)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    measured = _with_runs(plain, repeated_runs(docs, length, **options)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return stored(measured, "measured", TEXT_ROWS)
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
@@ -335,6 +411,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFram
     columns = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean_worker()
         for batch in batches:
             for a in range(0, batch.num_rows, 256):
                 part = batch.slice(a, 256)
@@ -342,7 +419,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFram
                 kept = [t if not r else _kept(t, _spans(r, length)).decode("utf-8", "ignore") for t, r in zip(text, part.column(len(columns)).to_pylist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(kept, pa.string()) if c == "text" else part.column(i) for i, c in enumerate(columns)], names=columns)
 
-    out = _with_runs(docs, repeated_runs(docs, length, **options)).mapInArrow(run, docs.schema)
+    out = stored(_with_runs(docs, repeated_runs(docs, length, **options)).mapInArrow(run, docs.schema), "cut", TEXT_ROWS)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in columns else out
 
 
