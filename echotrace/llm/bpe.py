@@ -5,12 +5,13 @@ the slices that are not in it are merged pair by pair by rank, side by side. Enc
 of a text can be decoded from its ids. The vocabulary path is a parameter; executors open their own installed copy.
 
 Defined cases: null and empty texts have no ids; very long texts are passes of their own; repeated rows are encoded
-each; extra columns are ignored by the query.
+each; a null doc_id stays null; an empty table gives an empty result; extra columns are ignored by the query.
 """
 
 from __future__ import annotations
 
 import base64
+import bisect
 import hashlib
 from collections.abc import Iterator
 from functools import cache
@@ -189,16 +190,25 @@ def encode(docs: DataFrame, path: str | None = None) -> DataFrame:
     return only(docs, "doc_id", "text").mapInArrow(run, "doc_id long, ids array<int>, starts array<int>")
 
 
-def decode(encoded: DataFrame, path: str | None = None) -> DataFrame:
-    """doc_id and the bytes that the ids of each row spell."""
+def decode(encoded: DataFrame, path: str | None = None, begin: int | None = None, end: int | None = None) -> DataFrame:
+    """doc_id and the bytes that the ids of each row spell; with begin or end, only the bytes in that range of each text,
+    from the tokens that the kept offsets place there."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocabulary = merger(path or default_path()).vocabulary
         for batch in batches:
-            out = [b"".join(map(vocabulary.__getitem__, ids or ())) for ids in batch.column(1).to_pylist()]
+            out = []
+            for ids, starts in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
+                ids, starts, a, skip = ids or [], starts or [], 0, 0
+                if begin:
+                    a = max(bisect.bisect_right(starts, begin) - 1, 0)
+                    skip = begin - starts[a] if starts else 0
+                b = len(ids) if end is None else bisect.bisect_left(starts, end)
+                spelt = b"".join(map(vocabulary.__getitem__, ids[a:b]))[skip:]
+                out.append(spelt if end is None else spelt[: max(end - (begin or 0), 0)])
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.binary())], names=["doc_id", "bytes"])
 
-    return only(encoded, "doc_id", "ids").mapInArrow(run, "doc_id long, bytes binary")
+    return only(encoded, "doc_id", "ids", "starts").mapInArrow(run, "doc_id long, bytes binary")
 
 
 def round_trip(docs: DataFrame, path: str | None = None) -> DataFrame:

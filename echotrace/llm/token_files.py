@@ -1,19 +1,25 @@
 """Token-id output (operator 2): a context-mixing range coder over ids in independently reset, checksummed blocks.
 
-Texts become ids by the tokenizers library (each distinct blank-separated word once; the rest comes from a cache), are
+Texts become ids by the tokenizers library (each distinct piece of a word once; the rest comes from a cache), are
 put into doc_id order by one range exchange, and are written as segments, one row of a Parquet container each. A segment
 is an index (doc_ids, counts) and blocks of BLOCK ids. Every block starts from a blank model and carries the crc32 of its
 ids, so blocks decode alone and damage stays local.
 
-Model of a block. Order 2 and order 1 each predict one id: the one seen last after the same two, or the same one, ids.
-An event says "order 2 was right", "order 1 was right" or "neither", by a table per confidence of the predictions. After
-"neither" comes the bit length of the id, whose lower bits follow plainly (ids of a merge vocabulary fall in frequency
-with their rank); its distribution mixes an order-0 table with one of the last id's length, by weights that follow their
-recent success. Counts grow with every id, distributions are mixed anew after 8, 16, 32, 64, 128 and then every 128 ids.
-All blocks of a segment are coded in step, one lane each, in numpy; arithmetic is in whole numbers only.
+Model of a block. The probability of an id is a mixture of three predictions. Order 2 and order 1 each put theirs on one
+id: the one seen last after the same two, or the same one, ids. Order 0 spreads its own over all ids, by the bit length
+of the id, whose lower bits are equally likely (ids of a merge vocabulary fall in frequency with their rank); the
+lengths' distribution in turn mixes an order-0 table with one of the last id's length, by weights that follow their recent
+success. The weights of the three come from a table per confidence of the predictions. Counts take in every id; event
+tables are made anew after 8 ids, then every 16 and after 128 every 128 ids, length tables after 16, 64, 128, 256 and then
+every 512 ids.
+
+Between two such moments the model of the encoder is a function of ids that it knows, so it works on all blocks of a
+segment and all places of the period at once; only the range coder itself steps from id to id. The decoder steps with
+all blocks as lanes. Arithmetic is in whole numbers only. An id is one interval out of 2^39.
 
 Defined cases: null and empty texts are the end id alone; repeated rows are written each; rows are ordered by doc_id,
-nulls first, then by text; very long texts span blocks; extra columns are ignored.
+nulls first, then by text; very long texts span blocks; an empty table gives no segment and no row; extra columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -29,73 +35,76 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .bpe import default_path
-from .common import only, span_hashes, stored, text_chunks, word_spans
+from .common import give_back, only, span_names, stored, text_chunks
 
 VOCABULARY = "word_bpe_49k.json"
 END = 1
 BLOCK = 2048
 LANES = 2048
-MAGIC = b"ETK1"
-CACHE = 1_300_000  # words that a worker keeps
+MAGIC = b"ETK2"
+CACHE = 1_300_000  # pieces that a worker keeps
 _TABLE = 1 << 21  # slots for them
-_HEAD = struct.Struct("<4sIIQI")  # magic, documents, blocks, ids, ids of a block
+_HEAD = struct.Struct("<4sIIQII")  # magic, documents, blocks, ids, ids of a block, crc32 of these and of the index
 
-_SLOTS = 1024
+_SLOTS = 512
 _CLASSES = 17
 _CONTEXTS = 10
 _WIDE = 32  # columns of a row of running sums: 18 and padding, so that five halvings find a class
 _BITS = 12
 _ONE = 1 << _BITS
+_LOWER = 15  # most lower bits of an id
 _STEP = 24
-_MOST = 1 << 16  # counts beyond are halved, which also keeps products with _ONE in 32 bits
-_LENGTH = np.array([int(i).bit_length() for i in range(1 << 16)], np.int64)
-_CONTEXT = np.maximum(_LENGTH - 7, 0)
-_PLAIN = np.maximum(np.arange(_CLASSES) - 1, 0).astype(np.uint64)
 _U = np.uint64
+_LENGTH = np.array([int(i).bit_length() for i in range(1 << 16)], np.int32)
+_CONTEXT = np.maximum(_LENGTH - 7, 0)
+_PLAIN = np.maximum(np.arange(_CLASSES) - 1, 0).astype(_U)
+_TOTAL = 2 * _BITS + _LOWER
+_HIT = _U(_BITS + _LOWER)
 _WORD, _FULL = _U(48), _U(1 << 48)
 
 
-class _Model:
-    """The lanes' adaptive state; encoder and decoder drive it alike. All arithmetic is in whole numbers."""
+class _Mixture:
+    """The lanes' adaptive tables; encoder and decoder feed them the same counts at the same moments."""
 
     def __init__(self, lanes: int):
-        self.lane = np.arange(lanes)
-        self.near = np.zeros(lanes * _SLOTS, np.uint16)
-        self.far = np.zeros(lanes * _SLOTS, np.uint16)
-        self.trust = np.zeros(lanes * _SLOTS, np.uint8)
+        self.lanes = lanes
         self.events = np.ones((lanes * 8, 3), np.int32)
-        self.order0 = np.ones((lanes, _CLASSES), np.int32)
         self.order1 = np.ones((lanes, _CONTEXTS, _CLASSES), np.int32)
-        self.seen = self.order1.copy()
         self.share0 = np.full((lanes, _CLASSES), _ONE // _CLASSES, np.int32)
         self.share1 = np.full((lanes, _CONTEXTS, _CLASSES), _ONE // _CLASSES, np.int32)
         self.merit = np.zeros((2, lanes), np.int64)
-        self.event_sums = np.zeros((lanes * 8, 4), np.uint16)
+        # two 16-bit halves each: where an event's or class's share begins and how long it is; the two inner borders of a row
+        self.event_parts = np.zeros((lanes * 8, 3), np.uint32)
+        self.event_borders = np.zeros(lanes * 8, np.uint32)
+        self.class_parts = np.zeros((lanes * _CONTEXTS, _CLASSES), np.uint32)
         self.class_sums = np.full((lanes * _CONTEXTS, _WIDE), _ONE + 1, np.uint16)
-        self.last = np.zeros(lanes, np.int64)
-        self.before = np.zeros(lanes, np.int64)
-        self.fix_events()
-        self.fix_classes()
-
-    def fix_events(self) -> None:
-        f = self.events * (_ONE - 3) // self.events.sum(1, keepdims=True) + 1
-        self.event_sums[:, 1:3] = np.cumsum(f[:, :2], 1)
-        self.event_sums[:, 3] = _ONE
-        if self.events.max() > _MOST:
-            self.events = self.events + 1 >> 1
-
-    def fix_classes(self) -> None:
-        """Mix order 0 and order 1 by the shares they gave to the classes that came since the last time."""
-        came = self.order1 - self.seen
+        self.add_events(np.zeros(0, np.int64))
+        self.add_classes(np.zeros(0, np.int64))
+
+    def add_events(self, cells: np.ndarray) -> None:
+        """cells: row x 3 + event of every id since the last time."""
+        self.events += _STEP * np.bincount(cells, minlength=self.events.size).reshape(-1, 3).astype(np.int32)
+        f = self.events * np.int32(_ONE - 3) // self.events.sum(1, keepdims=True, dtype=np.int32) + 1
+        upto = np.cumsum(f[:, :2], 1).astype(np.uint32)
+        self.event_borders = upto[:, 0] | upto[:, 1] << np.uint32(16)
+        self.event_parts[:, 0] = upto[:, 0] << np.uint32(16)
+        self.event_parts[:, 1] = upto[:, 0] | upto[:, 1] - upto[:, 0] << np.uint32(16)
+        self.event_parts[:, 2] = upto[:, 1] | np.uint32(_ONE) - upto[:, 1] << np.uint32(16)
+
+    def add_classes(self, cells: np.ndarray) -> None:
+        """cells: (lane, context) x classes + class of every id since the last time that no prediction met. Order 0 and
+        order 1 are mixed by the shares that they gave to these."""
+        came = np.bincount(cells, minlength=self.order1.size).astype(np.int32).reshape(self.order1.shape)
+        came *= _STEP
+        self.order1 += came
+        order0 = self.order1.sum(1, dtype=np.int32) - (_CONTEXTS - 1)
         self.merit >>= 1
-        self.merit[0] += (came.sum(1) * self.share0).sum(1)
-        self.merit[1] += (came * self.share1).sum((1, 2))
+        self.merit[0] += np.einsum("lk,lk->l", came.sum(1, dtype=np.int32), self.share0, dtype=np.int64)
+        self.merit[1] += np.einsum("lck,lck->l", came, self.share1, dtype=np.int64)
         weight = (1 + 16 * self.merit // (1 + self.merit.sum(0))).astype(np.int32)
-        if self.order0.max() > _MOST:
-            self.order0, self.order1 = self.order0 + 1 >> 1, self.order1 + 1 >> 1
-        self.seen = self.order1.copy()
-        self.share0 = self.order0 * _ONE // self.order0.sum(1, keepdims=True, dtype=np.int32)
-        self.share1 = self.order1 * _ONE // self.order1.sum(2, keepdims=True, dtype=np.int32)
+        self.share0 = order0 * np.int32(_ONE) // order0.sum(1, keepdims=True, dtype=np.int32)
+        np.multiply(self.order1, _ONE, out=self.share1)
+        self.share1 //= self.order1.sum(2, keepdims=True, dtype=np.int32)
         f = self.share1 * weight[1][:, None, None]
         f += (self.share0 * weight[0][:, None])[:, None]
         total = f.sum(2, keepdims=True, dtype=np.int32)
@@ -103,36 +112,71 @@ class _Model:
         f //= total
         f *= 2
         f += 1
-        sums = np.cumsum(f.reshape(-1, _CLASSES), 1)
         self.class_sums[:, 0] = 0
-        self.class_sums[:, 1:_CLASSES] = sums[:, :-1]
+        np.cumsum(f.reshape(-1, _CLASSES)[:, :-1], 1, out=self.class_sums[:, 1:_CLASSES], dtype=np.uint16)
         self.class_sums[:, _CLASSES] = _ONE
-
-    def predict(self, m: int) -> None:
-        """Predicted ids and contexts of the first m lanes."""
-        lane, last = self.lane[:m], self.last[:m]
-        mixed = last * 40503
-        base = lane * _SLOTS
-        self.at1 = base + (mixed >> 6 & _SLOTS - 1)
-        self.at2 = base + (mixed + self.before[:m] * 30011 >> 5 & _SLOTS - 1)
-        self.p1, self.p2, self.sure = self.near.take(self.at1), self.far.take(self.at2), self.trust.take(self.at2)
-        self.event_row = lane * 8 + 2 * self.sure + (self.p1 == self.p2)
-        self.class_row = lane * _CONTEXTS + _CONTEXT.take(last)
-
-    def update(self, m: int, event: np.ndarray, length: np.ndarray, id_: np.ndarray, t: int) -> None:
-        self.events.ravel()[self.event_row * 3 + event] += _STEP
-        new = (event == 2) * np.int32(_STEP)
-        self.order1.ravel()[self.class_row * _CLASSES + length] += new
-        self.order0.ravel()[self.lane[:m] * _CLASSES + length] += new
-        self.trust[self.at2] = np.where(id_ == self.p2, np.minimum(self.sure + 1, 3), 0)
-        self.near[self.at1] = id_
-        self.far[self.at2] = id_
-        self.before[:m] = self.last[:m]
-        self.last[:m] = id_
-        if t % 16 == 15:
-            self.fix_events()
-        if t % 128 == 127 or (t < 127 and t in (7, 15, 31, 63)):
-            self.fix_classes()
+        wide = self.class_sums[:, : _CLASSES + 1].astype(np.uint32)
+        np.bitwise_or(wide[:, :-1], wide[:, 1:] - wide[:, :-1] << np.uint32(16), out=self.class_parts)
+
+
+def _slot1(last: np.ndarray) -> np.ndarray:
+    """Slots of the contexts, in 16 bits with wrapping products."""
+    return last * np.uint16(40503) >> np.uint16(7)
+
+
+def _slot2(last: np.ndarray, before: np.ndarray) -> np.ndarray:
+    return (last * np.uint16(40503) + before * np.uint16(30011) >> np.uint16(5)) & np.uint16(_SLOTS - 1)
+
+
+def _periods(block: int) -> list[tuple[int, int]]:
+    """Spans of places between two moments at which tables are made anew."""
+    ends = [8, *range(16, 128, 16), *range(128, block, 128)]
+    ends = [e for e in ends if e < block] + [block]
+    return list(zip([0, *ends], ends, strict=False))
+
+
+def _classes_due(place: int) -> bool:
+    return place in (16, 64, 128, 256) or place % 512 == 0
+
+
+def _seen_before(slot: np.ndarray, ids: np.ndarray, streaks: bool) -> tuple[np.ndarray, np.ndarray | None]:
+    """For each place of each lane: the id that followed the slot's last use (0 without one), and how often in a row,
+    up to 3, the slot has foretold right."""
+    order = np.argsort(slot, axis=1, kind="stable")
+    order += (np.arange(len(slot)) * slot.shape[1])[:, None]
+    flat = order.ravel()
+    slot, value = slot.ravel().take(flat), ids.ravel().take(flat)
+    after = lambda x: np.concatenate([np.zeros(1, x.dtype), x[:-1]])
+    same = np.concatenate([[False], slot[1:] == slot[:-1]])
+    same[:: ids.shape[1]] = False
+    earlier = after(value) * same
+    out = np.empty_like(value)
+    out[flat] = earlier
+    if not streaks:
+        return out.reshape(ids.shape), None
+    met = same & after(value == earlier)  # the slot's last use was right
+    unbroken, streak = met, met.astype(np.uint8)
+    for _ in range(2):
+        unbroken = met & after(unbroken)
+        streak += unbroken
+    trust = np.empty_like(streak)
+    trust[flat] = streak
+    return out.reshape(ids.shape), trust.reshape(ids.shape)
+
+
+def _foretold(grid: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(event, row of the event table within the lane) of each id, by place and lane; 0: order 2 was right, 1: order 1 was, 2: neither."""
+    event, row = np.empty(grid.shape[::-1], np.uint8), np.empty(grid.shape[::-1], np.uint8)
+    for a in range(0, len(grid), 64):
+        ids = grid[a : a + 64]
+        last, before = np.zeros_like(ids), np.zeros_like(ids)
+        last[:, 1:], before[:, 2:] = ids[:, :-1], ids[:, :-2]
+        one, _ = _seen_before(_slot1(last), ids, False)
+        two, trust = _seen_before(_slot2(last, before), ids, True)
+        met = ids != two
+        event[:, a : a + 64] = (met + (met & (ids != one)).astype(np.uint8)).T
+        row[:, a : a + 64] = (2 * trust + (one == two)).T
+    return event, row
 
 
 def _lanes(n: int, block: int) -> np.ndarray:
@@ -143,56 +187,84 @@ def _lanes(n: int, block: int) -> np.ndarray:
     return out
 
 
-def encode_blocks(ids: np.ndarray, block: int = BLOCK) -> list[bytes]:
-    """The coded blocks of a run of ids."""
+def encode_blocks(ids: np.ndarray, block: int = BLOCK, together: int = 1024) -> list[bytes]:
+    """The coded blocks of a run of ids, so many in step."""
+    step = block * together
+    return [coded for a in range(0, max(1, len(ids)), step) for coded in _encode_in_step(ids[a : a + step], block)]
+
+
+def _encode_in_step(ids: np.ndarray, block: int) -> list[bytes]:
     length = _lanes(len(ids), block)
-    lanes = len(length)
-    grid = np.zeros((block, lanes), np.uint16)
-    for i in range(lanes):
-        grid[: length[i], i] = ids[i * block : i * block + length[i]]
-    model = _Model(lanes)
+    lanes, steps = len(length), max(1, int(length[0]))
+    grid = np.zeros(lanes * steps, np.uint16)
+    grid[: len(ids)] = ids
+    grid = grid.reshape(lanes, steps)
+    event, row = _foretold(grid)
+    grid = np.ascontiguousarray(grid.T)
+    lane = np.arange(lanes)
+    model = _Mixture(lanes)
     low, range_ = np.zeros(lanes, _U), np.full(lanes, 0xFFFFFFFFFFFFFFFF, _U)
-    width = 3 * block + 8
+    width = 3 * steps + 8
     out = np.zeros((lanes, width), np.int32)
     flat = out.ravel()
-    at = model.lane * width + 1  # word 0 takes a carry out of the first
-    for t in range(block):
-        m = lanes if t < length[-1] else lanes - 1
-        if not m:
+    at = lane * width + 1  # word 0 takes a carry out of the first
+    classes: list[np.ndarray] = []
+    last = np.zeros(lanes, np.uint16)
+    rows, contexts = (lane * 24).astype(np.int32), (lane * _CONTEXTS).astype(np.int32)
+    for a, b in _periods(steps):
+        own, happened = grid[a:b], event[a:b]
+        cell = rows + row[a:b] * np.uint8(3)
+        cell += happened
+        parts = model.event_parts.ravel().take(cell)
+        share = (parts >> np.uint32(16)).astype(_U)
+        begin, size = (parts & np.uint32(0xFFFF)).astype(_U) << _HIT, share << _HIT
+        free = np.flatnonzero(happened.ravel() == 2)
+        id_ = own.ravel().take(free)
+        place = (contexts + _CONTEXT.take(np.concatenate([last[None], own[:-1]]))).ravel().take(free)
+        last = own[-1]
+        kind = _LENGTH.take(id_)
+        place *= _CLASSES
+        place += kind
+        parts = model.class_parts.ravel().take(place)
+        bits = _PLAIN.take(kind)
+        part = share.ravel().take(free)
+        among = (parts >> np.uint32(16)).astype(_U) << _U(_LOWER) - bits
+        id_ = id_.astype(_U)
+        id_ &= (_U(1) << bits) - _U(1)
+        id_ *= among
+        id_ += (parts & np.uint32(0xFFFF)).astype(_U) << _U(_LOWER)
+        id_ *= part
+        begin.ravel()[free] += id_
+        size.ravel()[free] = part * among
+        for t in range(b - a):
+            m = lanes if a + t < length[-1] else lanes - 1
+            if not m:
+                break
+            unit = range_[:m] >> _U(_TOTAL)
+            add = unit * begin[t, :m]
+            low[:m] += add
+            range_[:m] = unit * size[t, :m]
+            over = np.flatnonzero(low[:m] < add)
+            if len(over):
+                flat[at[over] - 1] += 1
+            short = np.flatnonzero(range_ < _FULL)
+            while len(short):
+                here, rest, left = at.take(short), low.take(short), range_.take(short) << _U(16)
+                flat[here] = rest >> _WORD
+                here += 1
+                at[short], low[short], range_[short] = here, rest << _U(16), left
+                short = short[left < _FULL]
+        if b == steps:
             break
-        id_ = grid[t, :m].astype(np.int64)
-        model.predict(m)
-        event = np.where(id_ == model.p2, 0, np.where(id_ == model.p1, 1, 2))
-        free = event == 2
-        size = _LENGTH.take(id_)
-        sums, cell = model.event_sums.ravel(), model.event_row * 4 + event
-        begin = sums.take(cell).astype(_U)
-        unit = range_[:m] >> _U(_BITS)
-        add = unit * begin
-        width_ = unit * (sums.take(cell + 1) - begin)
-        sums, cell = model.class_sums.ravel(), model.class_row * _WIDE + size
-        begin = sums.take(cell).astype(_U)
-        unit = width_ >> (free * _U(_BITS))
-        add += unit * np.where(free, begin, _U(0))
-        width_ = unit * np.where(free, sums.take(cell + 1) - begin, _U(1))
-        bits = _PLAIN.take(size * free)
-        unit = width_ >> bits
-        add += unit * (id_.astype(_U) & ((_U(1) << bits) - _U(1)))
-        low[:m] += add
-        range_[:m] = unit
-        flat[at[:m] - 1] += low[:m] < add
-        short = np.flatnonzero(range_ < _FULL)
-        while len(short):
-            flat[at[short]] = low[short] >> _WORD
-            at[short] += 1
-            low[short] <<= _U(16)
-            range_[short] <<= _U(16)
-            short = short[range_[short] < _FULL]
-        model.update(m, event, size, id_, t)
+        classes.append(place)
+        model.add_events(cell.ravel())
+        if _classes_due(b):
+            model.add_classes(np.concatenate(classes))
+            classes.clear()
     end = low + (_FULL - _U(1))  # one more word names a number in the range; what follows reads as zeros
     flat[at - 1] += end < low
     flat[at] = end >> _WORD
-    size = at + 1 - model.lane * width
+    size = at + 1 - lane * width
     for j in range(int(size.max()) - 1, 0, -1):
         out[:, j - 1] += out[:, j] >> 16
         out[:, j] &= 0xFFFF
@@ -203,55 +275,97 @@ def encode_blocks(ids: np.ndarray, block: int = BLOCK) -> list[bytes]:
 def decode_blocks(coded: list[bytes], n: int, block: int = BLOCK) -> np.ndarray:
     """The ids of the coded blocks."""
     length = _lanes(n, block)
-    lanes = len(length)
+    lanes, steps = len(length), max(1, int(length[0]))
     width = max(len(c) for c in coded) // 2 + 4
     words = np.zeros((lanes, width), np.uint16)
     for i, c in enumerate(coded):
         words[i, : len(c) // 2] = np.frombuffer(c, "<u2")
-    model = _Model(lanes)
+    words = np.ascontiguousarray(words.T)  # the lanes' next words lie close together
+    model = _Mixture(lanes)
     code, range_ = np.zeros(lanes, _U), np.full(lanes, 0xFFFFFFFFFFFFFFFF, _U)
     for k in range(4):
-        code = code << _U(16) | words[:, k]
+        code = code << _U(16) | words[k]
     flat = words.ravel()
-    at, end = model.lane * width + 4, model.lane * width + width - 1
-    grid = np.zeros((block, lanes), np.uint16)
-    for t in range(block):
-        m = lanes if t < length[-1] else lanes - 1
-        if not m:
+    lane = np.arange(lanes)
+    at, end = 4 * lanes + lane, (width - 1) * lanes + lane
+    near, far = np.zeros(lanes * _SLOTS, np.uint16), np.zeros(lanes * _SLOTS, np.uint32)  # far: id, then trust in two bits
+    base, rows, contexts = lane * _SLOTS, lane * 8, (lane * _CONTEXTS).astype(np.int32)
+    last, before = np.zeros(lanes, np.uint16), np.zeros(lanes, np.uint16)
+    grid = np.zeros((steps, lanes), np.uint16)
+    events: list[np.ndarray] = []
+    classes: list[np.ndarray] = []
+    for a, b in _periods(steps):
+        event_borders, event_parts, class_sums = model.event_borders, model.event_parts.ravel(), model.class_sums.ravel()
+        for t in range(a, b):
+            m = lanes if t < length[-1] else lanes - 1
+            if not m:
+                break
+            if m < len(last):
+                last, before, base, rows, contexts = last[:m], before[:m], base[:m], rows[:m], contexts[:m]
+            at1, at2 = _slot1(last).astype(np.int64), _slot2(last, before).astype(np.int64)
+            at1 += base
+            at2 += base
+            one, two = near.take(at1), far.take(at2)
+            sure = two & np.uint32(3)
+            two = (two >> np.uint32(2)).astype(np.uint16)
+            row = rows + (sure + sure + (one == two))
+            unit = range_[:m] >> _U(_TOTAL)
+            value = np.minimum(code[:m] // unit, _U((1 << _TOTAL) - 1))
+            high, borders = (value >> _HIT).astype(np.uint16), event_borders.take(row)
+            lower_border, upper_border = borders.astype(np.uint16), (borders >> np.uint32(16)).astype(np.uint16)
+            miss, free = lower_border <= high, upper_border <= high
+            row *= 3
+            row += miss
+            row += free
+            events.append(row)
+            parts = event_parts.take(row)
+            share = (parts >> np.uint32(16)).astype(_U)
+            begin, size = (parts & np.uint32(0xFFFF)).astype(_U) << _HIT, share << _HIT
+            id_ = np.where(miss, one, two)
+            free = np.flatnonzero(free)
+            if len(free):
+                part = share.take(free)
+                rest = value.take(free) - begin.take(free)
+                wanted = (rest // (part << _U(_LOWER))).astype(np.uint16)
+                place = contexts.take(free) + _CONTEXT.take(last.take(free))
+                cell = place * _WIDE
+                for step in (16, 8, 4, 2, 1):
+                    cell += (class_sums.take(cell + step) <= wanted) * np.int32(step)
+                kind = cell - place * _WIDE
+                first = class_sums.take(cell)
+                bits = _PLAIN.take(kind)
+                piece = part * ((class_sums.take(cell + 1) - first).astype(_U) << _U(_LOWER) - bits)
+                skip = part * (first.astype(_U) << _U(_LOWER))
+                lower = np.minimum((rest - skip) // piece, (_U(1) << bits) - _U(1))
+                begin[free] += skip + piece * lower
+                size[free] = piece
+                id_[free] = ((_U(1) << bits | lower) * (kind > 0)).astype(np.uint16)
+                classes.append(place * _CLASSES + kind)
+            begin *= unit
+            code[:m] -= begin
+            size *= unit
+            range_[:m] = size
+            short = np.flatnonzero(range_ < _FULL)
+            while len(short):
+                here, left = at.take(short), range_.take(short) << _U(16)
+                code[short] = code.take(short) << _U(16) | flat.take(np.minimum(here, end.take(short)))
+                here += lanes
+                at[short], range_[short] = here, left
+                short = short[left < _FULL]
+            grid[t, :m] = id_
+            sure += sure < 3
+            sure *= ~miss
+            sure |= id_.astype(np.uint32) << np.uint32(2)
+            near[at1] = id_
+            far[at2] = sure
+            before, last = last, id_
+        if b == steps:
             break
-        model.predict(m)
-        rest, unit = code[:m], range_[:m] >> _U(_BITS)
-        value = np.minimum(rest // unit, _U(_ONE - 1))
-        sums, cell = model.event_sums.ravel(), model.event_row * 4
-        event = (sums.take(cell + 1) <= value).astype(np.int64) + (sums.take(cell + 2) <= value)
-        begin = sums.take(cell + event).astype(_U)
-        rest = rest - unit * begin
-        width_ = unit * (sums.take(cell + event + 1) - begin)
-        free = event == 2
-        unit = width_ >> (free * _U(_BITS))
-        value = np.minimum(rest // unit, _U(_ONE - 1))
-        sums, cell = model.class_sums.ravel(), model.class_row * _WIDE
-        size = np.zeros(m, np.int64)
-        for step in (16, 8, 4, 2, 1):
-            size += step * (sums.take(cell + size + step) <= value)
-        begin = np.where(free, sums.take(cell + size), 0).astype(_U)
-        rest -= unit * begin
-        width_ = unit * np.where(free, sums.take(cell + size + 1) - begin, _U(1))
-        bits = _PLAIN.take(size * free)
-        unit = width_ >> bits
-        lower = np.minimum(rest // unit, (_U(1) << bits) - _U(1))
-        code[:m] = rest - unit * lower
-        range_[:m] = unit
-        short = np.flatnonzero(range_ < _FULL)
-        while len(short):
-            code[short] = code[short] << _U(16) | flat[np.minimum(at[short], end[short])]
-            at[short] += 1
-            range_[short] <<= _U(16)
-            short = short[range_[short] < _FULL]
-        plain = np.where(size > 0, _U(1) << bits | lower, _U(0)).astype(np.int64)
-        id_ = np.where(free, plain, np.where(event == 0, model.p2, model.p1))
-        grid[t, :m] = id_
-        model.update(m, event, np.where(free, size, 0), id_, t)
+        model.add_events(np.concatenate(events) if events else np.zeros(0, np.int64))
+        events.clear()
+        if _classes_due(b):
+            model.add_classes(np.concatenate(classes) if classes else np.zeros(0, np.int64))
+            classes.clear()
     return grid.T.ravel()[:n] if lanes == 1 or length[-1] == block else np.concatenate([grid[:, :-1].T.ravel(), grid[: length[-1], -1]])
 
 
@@ -259,17 +373,19 @@ def pack(doc_ids: list[int | None], counts: list[int], ids: np.ndarray, block: i
     """One segment: header, doc_ids with a null mark, counts, then size, crc32 and words of every block."""
     coded = encode_blocks(ids, block)
     wide = ids.astype("<u4")
-    out = [_HEAD.pack(MAGIC, len(doc_ids), len(coded), len(ids), block), np.array([d is None for d in doc_ids], np.uint8).tobytes(), np.array([d or 0 for d in doc_ids], "<i8").tobytes(), np.array(counts, "<u4").tobytes()]
-    out.append(np.array([[len(c), zlib.crc32(wide[i * block : (i + 1) * block].tobytes())] for i, c in enumerate(coded)], "<u4").tobytes())
-    return b"".join(out + coded)
+    index = [np.array([d is None for d in doc_ids], np.uint8).tobytes(), np.array([d or 0 for d in doc_ids], "<i8").tobytes(), np.array(counts, "<u4").tobytes()]
+    index.append(np.array([[len(c), zlib.crc32(wide[i * block : (i + 1) * block].tobytes())] for i, c in enumerate(coded)], "<u4").tobytes())
+    head = (MAGIC, len(doc_ids), len(coded), len(ids), block)
+    crc = zlib.crc32(b"".join([_HEAD.pack(*head, 0), *index]))
+    return b"".join([_HEAD.pack(*head, crc), *index, *coded])
 
 
 def unpack(segment: bytes) -> tuple[list[int | None], np.ndarray, np.ndarray]:
-    """(doc_ids, counts, ids) of a segment; raises if a block's checksum fails."""
-    magic, docs, blocks, n, block = _HEAD.unpack_from(segment)
-    if magic != MAGIC:
-        raise ValueError("not a token segment")
+    """(doc_ids, counts, ids) of a segment; raises if the checksum of its head or of a block fails."""
+    magic, docs, blocks, n, block, crc = _HEAD.unpack_from(segment)
     at = _HEAD.size
+    if magic != MAGIC or zlib.crc32(segment[at : at + 13 * docs + 8 * blocks], zlib.crc32(_HEAD.pack(magic, docs, blocks, n, block, 0))) != crc:
+        raise ValueError("not a token segment, or its head is damaged")
     null = np.frombuffer(segment, np.uint8, docs, at)
     doc_ids = np.frombuffer(segment, "<i8", docs, at + docs).tolist()
     counts = np.frombuffer(segment, "<u4", docs, at + 9 * docs).astype(np.int64)
@@ -287,8 +403,39 @@ def unpack(segment: bytes) -> tuple[list[int | None], np.ndarray, np.ndarray]:
     return [None if z else d for z, d in zip(null.tolist(), doc_ids, strict=True)], counts, ids
 
 
+def _byte_kinds() -> np.ndarray:
+    """0 blank, 1 letter, 2 digit, 3 other, 4 apostrophe, 5 part of a longer character."""
+    kind = np.full(256, 3, np.uint8)
+    kind[[9, 10, 11, 12, 13, 32]] = 0
+    kind[[*range(65, 91), *range(97, 123)]] = 1
+    kind[48:58] = 2
+    kind[39] = 4
+    kind[128:] = 5
+    return kind
+
+
+_KIND = _byte_kinds()
+_FOLD = np.arange(256, dtype=np.uint8)
+_FOLD[65:91] += 32
+#: 1 where a piece begins, by the kinds of two neighbouring bytes: after a blank, and inside a word where the library's
+#: pattern has a border whatever stands around: behind a letter or digit, before a digit, between a sign and a letter.
+_BEGINS = np.zeros((6, 6), np.uint8)
+_BEGINS[0, 1:] = 1
+_BEGINS[1, [2, 3, 4]] = 1
+_BEGINS[2, [1, 2, 3, 4]] = 1
+_BEGINS[3, [1, 2]] = 1
+_BEGINS[4, 2] = 1
+_BEGINS[1:, 0] = 2  # a word ends
+
+
 class WordEncoder:
-    """Ids of whole texts: the library sees each distinct word once, joined by a special token that no word holds."""
+    """Ids of whole texts: the library sees each distinct piece of a word once.
+
+    Words are cut where the library's pattern has a border in any context; pieces of ASCII are folded to lower case as the
+    library does, so that few are distinct. New pieces go to the library joined by blanks where each is sure to be one
+    match of the pattern (the id of a match's end is marked in the vocabulary), else joined by a special token. A word
+    that holds a special token stays whole. Short pieces are known by their bytes, longer ones by a 128-bit digest.
+    """
 
     def __init__(self, path: str):
         import os
@@ -297,31 +444,44 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.joint, self.joint_id = next((t.content, i) for i, t in sorted(self.library.get_added_tokens_decoder().items()))
+        specials = sorted((i, t.content) for i, t in self.library.get_added_tokens_decoder().items())
+        self.specials = [content for _, content in specials]
+        self.shortest = min(map(len, self.specials))
+        self.joint_id, self.joint = specials[0]
+        vocabulary = self.library.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
         self.forget()
 
     def forget(self) -> None:
         self.key, self.check = np.zeros(_TABLE, np.uint64), np.zeros(_TABLE, np.uint64)
         self.at, self.size = np.zeros(_TABLE, np.int32), np.zeros(_TABLE, np.int32)
         self.again = np.zeros(_TABLE, bool)
-        self.pool, self.count = np.zeros(0, np.uint16), 0
+        self.pool, self.filled, self.count = np.zeros(1 << 16, np.uint16), 0, 0
 
     def find(self, values: np.ndarray) -> np.ndarray:
-        """Slot of each known word, -1 of the others, by linear probing for all at once."""
-        slots, todo = np.full(len(values), -1), np.arange(len(values))
+        """Slot of each known piece, -1 of the others, by linear probing for all at once."""
         probe = (values >> np.uint64(43)).astype(np.int64)
+        key = self.key.take(probe)
+        slots = np.where(key == values, probe, -1)
+        todo = np.flatnonzero((key != values) & (key != 0))
+        probe = probe[todo]
         while len(todo):
+            probe = probe + 1 & _TABLE - 1
             key = self.key[probe]
             hit = key == values[todo]
             slots[todo[hit]] = probe[hit]
             on = ~hit & (key != 0)
-            todo, probe = todo[on], probe[on] + 1 & _TABLE - 1
+            todo, probe = todo[on], probe[on]
         return slots
 
     def add(self, values: np.ndarray, check: np.ndarray, size: np.ndarray, ids: np.ndarray) -> None:
-        """Enter new, different words; of those that meet in a free slot one takes it and the others probe on."""
-        at = len(self.pool) + np.cumsum(size) - size
-        self.pool, self.count = np.concatenate([self.pool, ids]), self.count + len(values)
+        """Enter new, different pieces; of those that meet in a free slot one takes it and the others probe on."""
+        at = self.filled + np.cumsum(size) - size
+        if self.filled + len(ids) > len(self.pool):
+            self.pool = np.concatenate([self.pool[: self.filled], np.zeros(self.filled + 2 * len(ids), np.uint16)])
+        self.pool[self.filled : self.filled + len(ids)] = ids
+        self.filled, self.count = self.filled + len(ids), self.count + len(values)
         todo, probe = np.arange(len(values)), (values >> np.uint64(43)).astype(np.int64)
         while len(todo):
             free = self.key[probe] == 0
@@ -332,7 +492,7 @@ class WordEncoder:
             todo, probe = todo[~won], probe[~won] + 1 & _TABLE - 1
 
     def make_room(self, n: int) -> None:
-        """When n more words do not fit, only words that were met again stay (none, if these are over half)."""
+        """When n more pieces do not fit, only pieces that were met again stay (none, if these are over half)."""
         if self.count + n <= CACHE:
             return
         kept = np.flatnonzero(self.again)
@@ -342,53 +502,117 @@ class WordEncoder:
             upto = np.cumsum(size) - size
             self.add(key, check, size, pool[np.repeat(at - upto, size) + np.arange(size.sum())])
 
+    def _joined(self, words: list[str], joint: str) -> np.ndarray:
+        return np.array(self.library.encode_batch_fast([joint.join(words)], add_special_tokens=False)[0].ids, np.int64)
+
+    def _is_plain(self, word: str) -> bool:
+        """One match of the pattern, whatever its neighbours: letters alone, or ASCII (then it is cut) without apostrophe."""
+        return word.isalpha() or (word.isascii() and "'" not in word and (len(word) < self.shortest or not self._special(word)))
+
+    def _special(self, word: str) -> bool:
+        return any(s in word for s in self.specials)
+
     def encode_words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all words, number of each)."""
-        ids, sizes = [], np.zeros(len(words), np.int64)
+        every, sizes = [np.zeros(0, np.int64)], np.zeros(len(words), np.int64)
         for a in range(0, len(words), 5000):
             part = words[a : a + 5000]
-            if any(self.joint in w for w in part):
-                each = [self.library.encode(w, add_special_tokens=False).ids for w in part]
-                ids.append(np.array([i for e in each for i in e], np.int64))
-                sizes[a : a + len(part)] = [len(e) for e in each]
-                continue
-            flat = np.array(self.library.encode_batch_fast([self.joint.join(part)], add_special_tokens=False)[0].ids, np.int64)
-            marks = np.concatenate([[-1], np.flatnonzero(flat == self.joint_id), [len(flat)]])
-            sizes[a : a + len(part)] = np.diff(marks) - 1
-            ids.append(flat[flat != self.joint_id])
-        return (np.concatenate(ids) if ids else np.zeros(0, np.int64)).astype(np.uint16), sizes
+            plain = np.fromiter(map(self._is_plain, part), bool, len(part))
+            one = np.flatnonzero(plain)
+            flat = self._joined([part[i] for i in one], " ") if len(one) else np.zeros(0, np.int64)
+            ends = np.flatnonzero(self.ends[flat]) + 1
+            if len(ends) != len(one) or (len(ends) and ends[-1] != len(flat)):
+                one, ends, flat = one[:0], ends[:0], flat[:0]
+                plain[:] = False
+            starts, size = np.zeros(len(part), np.int64), np.zeros(len(part), np.int64)
+            starts[one], size[one] = np.concatenate([[0], ends[:-1]])[: len(ends)], np.diff(ends, prepend=0)
+            rest = np.flatnonzero(~plain)
+            others = [part[i] for i in rest]
+            if any(map(self._special, others)):
+                each = [self.library.encode(w, add_special_tokens=False).ids for w in others]
+                more, size[rest] = np.array([i for x in each for i in x], np.int64), [len(x) for x in each]
+            elif others:
+                more = self._joined(others, self.joint)
+                marks = np.concatenate([[-1], np.flatnonzero(more == self.joint_id), [len(more)]])
+                size[rest] = np.diff(marks) - 1
+                more = more[more != self.joint_id]
+            else:
+                more = flat[:0]
+            starts[rest] = len(flat) + np.cumsum(size[rest]) - size[rest]
+            upto = np.cumsum(size) - size
+            every.append(np.concatenate([flat, more])[np.repeat(starts - upto, size) + np.arange(size.sum())])
+            sizes[a : a + len(part)] = size
+        return np.concatenate(every).astype(np.uint16), sizes
+
+    def pieces(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(start, end, bytes to read them from) of the pieces of all rows. Capitals of ASCII are folded unless a character
+        from U+0300 on follows, which could be a mark that composes with them."""
+        kind = _KIND.take(data)
+        marks = np.empty(len(data), np.uint8)
+        marks[1:] = _BEGINS.ravel().take(kind[:-1] * np.uint8(6) + kind[1:])
+        heads = np.concatenate([[0], offsets[:-1][offsets[:-1] < len(data)]])
+        marks[heads] = np.where(kind[heads] == 0, 2, 1)
+        raw, held = data.tobytes(), [(0, 0)]
+        for special in self.specials:
+            at = raw.find(special.encode())
+            while at >= 0:  # the whole word around a special token is one piece
+                row = np.searchsorted(offsets, at, side="right")
+                a, b = at, at
+                while a > offsets[row - 1] and kind[a - 1]:
+                    a -= 1
+                while b < offsets[row] and kind[b]:
+                    b += 1
+                marks[a + 1 : b] = 0
+                held.append((a, b))
+                at = raw.find(special.encode(), max(b, at + 1))
+        borders = np.flatnonzero(marks)
+        starts = np.flatnonzero(marks[borders] == 1)
+        s, e = borders[starts], np.append(borders[1:], len(data))[starts]
+        text = _FOLD.take(data)
+        marked = np.flatnonzero(data[1:] >= 0xCC)
+        text[marked] = data[marked]
+        for a, b in held:
+            text[a:b] = data[a:b]
+        return s, e, text
 
     def encode(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all rows, number of each row)."""
-        s, e, row = word_spans(data, offsets)
+        none = np.zeros(0, np.uint16), np.zeros(len(offsets) - 1, np.int64)
+        if not len(data):
+            return none
+        s, e, text = self.pieces(data, offsets)
         if not len(s):
-            return np.zeros(0, np.uint16), np.zeros(len(offsets) - 1, np.int64)
-        code, check = span_hashes(data, s, e, 41), span_hashes(data, s, e, 42)
-        values, first, which = np.unique(code, return_index=True, return_inverse=True)
-        if (check[first][which] != check).any():
-            raise RuntimeError("word hashes collide within a chunk")
-        values = np.maximum(values, np.uint64(1))  # 0 marks a free slot
-        check = check[first]
-        slots = self.find(values)
+            return none
+        code, check = span_names(text, s, e)
+        slots = self.find(code)
         hit = slots >= 0
-        if (self.check[slots[hit]] != check[hit]).any():
-            self.forget()
-            return self.encode(data, offsets)
-        at, size = np.zeros(len(values), np.int64), np.zeros(len(values), np.int64)
-        at[hit], size[hit] = self.at[slots[hit]], self.size[slots[hit]]
-        self.again[slots[hit]] = True
+        known = slots[hit]
+        if (self.check[known] != check[hit]).any():
+            raise RuntimeError("piece names collide")
+        at, size = np.zeros(len(s), np.int64), np.zeros(len(s), np.int64)
+        at[hit], size[hit] = self.at[known], self.size[known]
+        self.again[known] = True
         new = np.flatnonzero(~hit)
         pool = self.pool
         if len(new):
-            raw = data.tobytes()
-            ids, size[new] = self.encode_words([raw[a:b].decode() for a, b in zip(s[first[new]].tolist(), e[first[new]].tolist(), strict=True)])
-            at[new] = len(pool) + np.cumsum(size[new]) - size[new]
-            pool = np.concatenate([pool, ids])
-            self.make_room(len(new))
-            if self.count + len(new) <= CACHE:  # a single text may hold more words than the cache
-                self.add(values[new], check[new], size[new], ids)
-        upto = np.concatenate([[0], np.cumsum(size[which])])
-        return pool[np.repeat(at[which] - upto[:-1], size[which]) + np.arange(upto[-1])], np.bincount(row, size[which], len(offsets) - 1).astype(np.int64)
+            values, first, which = np.unique(code[new], return_index=True, return_inverse=True)
+            first = new[first]
+            if (check[first][which] != check[new]).any():
+                raise RuntimeError("piece names collide")
+            raw = text.tobytes()
+            ids, count = self.encode_words([raw[a:b].decode() for a, b in zip(s[first].tolist(), e[first].tolist(), strict=True)])
+            size[new] = count[which]
+            at[new] = (self.filled + np.cumsum(count) - count)[which]
+            if self.count + len(first) > CACHE:
+                pool = np.concatenate([pool[: self.filled], ids])
+                self.make_room(len(first))
+            if self.count + len(first) <= CACHE:  # a single text may hold more pieces than the cache
+                grown = pool is self.pool
+                self.add(values, check[first], count, ids)
+                pool = self.pool if grown else pool
+        upto = np.concatenate([[0], np.cumsum(size)])
+        row = np.searchsorted(s, offsets)
+        return pool[np.repeat(at - upto[:-1], size) + np.arange(upto[-1])], np.diff(upto[row])
 
 
 @cache
@@ -431,6 +655,7 @@ def segments(docs: DataFrame, path: str | None = None, end: int | None = END, bl
                 yield flush()
         if doc_ids:
             yield flush()
+        give_back()
 
     ordered = only(docs, "doc_id", "text").repartitionByRange("doc_id").sortWithinPartitions("doc_id", F.xxhash64("text"))
     return ordered.mapInArrow(run, "file int, segment int, n_ids long, data binary")
@@ -454,6 +679,7 @@ def read_segments(files: DataFrame) -> DataFrame:
                 ends = np.cumsum(counts)
                 crc = [zlib.crc32(ids[a:b].tobytes()) for a, b in zip((ends - counts).tolist(), ends.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(doc_ids, pa.int64()), pa.array(begin[file] + inner + ends - counts), pa.array(counts), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+        give_back()
 
     return files.join(inside, ["file", "segment"]).select("file", "inside", "data").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
