@@ -1,14 +1,16 @@
 """Quality rules with adaptive thresholds (operator 8).
 
 The rule statistics of each text are counted in numpy on Arrow buffers. Instead of fixed cutoffs, every (language,
-source) pair gets fences from quantile sketches of four per-mille metrics. A sketch is a histogram over whole numbers
-0..TOP: it merges by adding counts, so partial sums leave every task, a hot source costs no more than a cold one, and
-the quantile is exact for metrics up to TOP. Only texts that pass the base rule are counted in it: the fences judge no
-others. Pairs with under `min_rows` such texts use the sketch merged over their
-language, and where that is small too the one merged over everything. The fences are then joined back as a filter.
-
-Defined cases: null or empty text: no words, so base_failed; null language or source: a group like any other;
-repeated rows count and are judged each; empty table: empty result; extra columns are ignored by the query.
+source) pair gets fences from quantile sketches of four per-mille metrics. A sketch is a histogram whose buckets hold a
+whole number up to 512 each, and beyond that numbers that agree in their first 9 binary digits, so quantiles err by less
+than 1 in 256 at any size. It merges by adding counts: partial sums leave every task, and a hot source costs no more than
+a cold one. Only texts that pass the base rule are counted: the fences judge no others. A group's fence is drawn towards
+that of its language as if the language added PRIOR texts to it, and the language's likewise towards that of everything,
+so small groups are judged by their language without a switch. The fences are then joined back as a filter.
+
+Defined cases: null or empty text: no words, so base_failed; null language or source: a group like any other; a null
+doc_id is judged like others; repeated rows count and are judged each; empty table: empty result; extra columns are
+ignored by the query and stay in `apply_rules`.
 """
 
 from __future__ import annotations
@@ -17,20 +19,21 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import mix64, only, span_hashes, stored, text_chunks, word_spans
+from .common import TEXT_ROWS, mix64, only, small, span_hashes, stored, text_chunks, word_spans
 
 #: The characters that count as symbols.
 SYMBOLS = "#*$%&|<>"
 WINDOW = 5
-#: Metrics above this share the last bucket of a sketch.
-TOP = 20_000
+#: Leading binary digits that a bucket of a sketch keeps.
+DIGITS = 9
 #: Per metric: how far beyond the quartiles the fence lies, in quartile ranges, and the slack added to it. The base rule
 #: lets 200 per mille of repeated words pass, so the slack of rep is well below that.
 FENCES = {"sym": (4, 100), "dup": (4, 60), "rep": (4, 60), "wlen": (4, 20)}
-MIN_ROWS = 200
+#: Weight of the next wider group in a fence, in texts.
+PRIOR = 200
 BASE_COLUMNS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
 _SYMBOL = np.isin(np.arange(256), np.frombuffer(SYMBOLS.encode(), np.uint8))
@@ -95,20 +98,27 @@ def text_statistics(data: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarr
     }
 
 
-def statistics(docs: DataFrame) -> DataFrame:
-    """doc_id, lang, source and the five counts of each text."""
+def statistics(docs: DataFrame, *keep: str) -> DataFrame:
+    """doc_id, lang, source, the kept long columns and the five counts of each text."""
+    own = ["doc_id", "lang", "source", *keep]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for rows, offsets, data in text_chunks(batches):
             counted = text_statistics(data, offsets)
-            keys = [rows.column(rows.schema.get_field_index(c)) for c in ("doc_id", "lang", "source")]
-            yield pa.RecordBatch.from_arrays(keys + [pa.array(counted[c]) for c in BASE_COLUMNS], names=["doc_id", "lang", "source", *BASE_COLUMNS])
+            keys = [rows.column(rows.schema.get_field_index(c)) for c in own]
+            yield pa.RecordBatch.from_arrays(keys + [pa.array(counted[c]) for c in BASE_COLUMNS], names=[*own, *BASE_COLUMNS])
 
-    return only(docs, "doc_id", "lang", "source", "text").mapInArrow(run, "doc_id long, lang string, source string, " + ", ".join(f"{c} long" for c in BASE_COLUMNS))
+    return only(docs, *own, "text").mapInArrow(run, "doc_id long, lang string, source string, " + ", ".join(f"{c} long" for c in [*keep, *BASE_COLUMNS]))
 
 
 def _metric(numerator: Column) -> Column:
-    return F.least(F.floor(numerator / F.greatest(F.col("n_words"), F.lit(1))), F.lit(TOP))
+    return F.floor(numerator / F.greatest(F.col("n_words"), F.lit(1)))
+
+
+def bucket(metric: str) -> Column:
+    """The least number of the metric's bucket."""
+    shift = f"greatest(length(bin({metric})) - {DIGITS}, 0)"
+    return F.expr(f"shiftleft(shiftright({metric}, {shift}), {shift})")
 
 
 def with_metrics(stats: DataFrame) -> DataFrame:
@@ -126,7 +136,7 @@ def base_failed() -> Column:
 
 def sketch(measured: DataFrame) -> DataFrame:
     """(lang, source, metric, bucket, n): one mergeable histogram a group and metric."""
-    long = measured.select("lang", "source", F.explode(F.array(*[F.struct(F.lit(m).alias("metric"), F.col(m).cast("long").alias("bucket")) for m in FENCES])).alias("m"))
+    long = measured.select("lang", "source", F.explode(F.array(*[F.struct(F.lit(m).alias("metric"), bucket(m).alias("bucket")) for m in FENCES])).alias("m"))
     return long.groupBy("lang", "source", "m.metric", "m.bucket").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -135,11 +145,18 @@ def merge(sketches: DataFrame, *keys: str) -> DataFrame:
 
 
 def fences(sketches: DataFrame, *keys: str) -> DataFrame:
-    """One row a group: its size and, per metric, the lower and upper fence."""
-    group = Window.partitionBy(*keys, "metric")
-    run = sketches.withColumn("upto", F.sum("n").over(group.orderBy("bucket"))).withColumn("total", F.sum("n").over(group))
-    quarter = lambda q: F.min(F.when(4 * F.col("upto") >= q * F.col("total"), F.col("bucket")))
-    quartiles = run.groupBy(*keys, "metric").agg(F.max("total").alias("total"), quarter(1).alias("q1"), quarter(3).alias("q3"))
+    """One row a group: its size and, per metric, the lower and upper fence. A group's histogram, which is bounded, becomes
+    one sorted array; the quartiles come from a fold over it."""
+    listed = sketches.groupBy(*keys, "metric").agg(F.sum("n").alias("total"), F.array_sort(F.collect_list(F.struct("bucket", "n"))).alias("all"))
+    none = F.lit(None).cast("long")
+    start = F.struct(F.lit(0).cast("long").alias("upto"), none.alias("q1"), none.alias("q3"))
+
+    def step(acc: Column, x: Column) -> Column:
+        upto = acc["upto"] + x["n"]
+        reached = lambda q, times: F.when(acc[q].isNotNull(), acc[q]).when(4 * upto >= times * F.col("total"), x["bucket"])
+        return F.struct(upto.alias("upto"), reached("q1", 1).alias("q1"), reached("q3", 3).alias("q3"))
+
+    quartiles = listed.select(*keys, "metric", "total", F.aggregate("all", start, step).alias("q")).select(*keys, "metric", "total", "q.q1", "q.q3")
     out = [F.max("total").alias("group_rows")]
     for m, (times, slack) in FENCES.items():
         spread = times * (F.col("q3") - F.col("q1")) + slack
@@ -147,39 +164,45 @@ def fences(sketches: DataFrame, *keys: str) -> DataFrame:
     return quartiles.groupBy(*keys).agg(*out)
 
 
-def judge(docs: DataFrame, min_rows: int = MIN_ROWS) -> DataFrame:
+def _towards(own: Column, rows: Column, wider: Column, prior: int) -> Column:
+    """The fence of a group drawn towards the wider group's; that one's where the group has no texts."""
+    rows = F.coalesce(rows, F.lit(0)).cast("double")
+    return (rows * F.coalesce(own, F.lit(0)).cast("double") + prior * wider.cast("double")) / (rows + prior)
+
+
+def judge(docs: DataFrame, prior: int = PRIOR, *keep: str) -> DataFrame:
     """Counts, base_failed and kept of every text of `docs`; the counts are stored once and read twice."""
-    measured = with_metrics(stored(statistics(docs), "rule-stats"))
+    measured = with_metrics(stored(statistics(docs, *keep), "rule-stats", TEXT_ROWS))
     sketches = stored(sketch(measured.where(~base_failed())), "rule-sketches")
     bounds = [f"{m}_{side}" for m in FENCES for side in ("lo", "hi")]
-    levels = [("lang", "source"), ("lang",), ()]
+    everything = fences(merge(sketches.withColumn("everything", F.lit(1)), "everything"), "everything").first()
     out = measured
-    for i, keys in enumerate(levels):
-        table = fences(merge(sketches, *keys) if len(keys) < 2 else sketches, *keys) if keys else fences(merge(sketches.withColumn("everything", F.lit(1)), "everything"), "everything")
+    for i, keys in enumerate([("lang", "source"), ("lang",)]):
+        table = fences(sketches if i == 0 else merge(sketches, *keys), *keys)
         named = table.select(*[F.col(k).alias(f"_{k}") for k in keys], *[F.col(c).alias(f"{c}{i}") for c in ["group_rows", *bounds]])
         on = F.lit(True)
         for k in keys:
             on = on & out[k].eqNullSafe(named[f"_{k}"])
-        if not keys:  # a single row
-            first = named.first()
-            out = out.withColumns({c: F.lit(first[c] if first else None).cast("long") for c in named.columns})
-            continue
-        small = named.limit(10_001).count() <= 10_000
-        out = out.join(F.broadcast(named) if small else named, on, "left").drop(*[f"_{k}" for k in keys])
-    pick = lambda c: F.when(F.col("group_rows0") >= min_rows, F.col(f"{c}0")).when(F.col("group_rows1") >= min_rows, F.col(f"{c}1")).otherwise(F.col(f"{c}2"))
+        out = out.join(small(named), on, "left").drop(*[f"_{k}" for k in keys])
+
+    def fence(c: str) -> Column:
+        wide = _towards(F.col(f"{c}1"), F.col("group_rows1"), F.lit(everything[c] if everything else 0), prior)
+        return _towards(F.col(f"{c}0"), F.col("group_rows0"), wide, prior)
+
     failed = base_failed()
     inside = F.lit(True)
     for m in FENCES:
-        inside = inside & (F.col(m) <= pick(f"{m}_hi"))
+        inside = inside & (F.col(m) <= fence(f"{m}_hi"))
         if m == "wlen":
-            inside = inside & (F.col(m) >= pick(f"{m}_lo"))
-    return out.select("doc_id", *BASE_COLUMNS, failed.alias("base_failed"), (~failed & inside).alias("kept"))
+            inside = inside & (F.col(m) >= fence(f"{m}_lo"))
+    return out.select("doc_id", *keep, *BASE_COLUMNS, failed.alias("base_failed"), (~failed & inside).alias("kept"))
 
 
-def apply_rules(docs: DataFrame, min_rows: int = MIN_ROWS) -> DataFrame:
-    """The rows of `docs`, all columns, that the rules keep."""
-    kept = judge(docs, min_rows).where("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, docs["doc_id"] == kept["_kept"], "left_semi")
+def apply_rules(docs: DataFrame, prior: int = PRIOR) -> DataFrame:
+    """The rows of `docs`, all columns, that the rules keep; a row is told by everything that its verdict hangs on."""
+    keyed = docs.withColumn("_row", F.xxhash64(*[x for c in ("doc_id", "lang", "source", "text") for x in (docs[c].isNull(), docs[c])]))
+    kept = judge(keyed, prior, "_row").where("kept").select("_row").distinct()
+    return keyed.join(kept, "_row", "left_semi").select(*docs.columns)
 
 
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -188,9 +211,10 @@ def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def _sql() -> str:
     metrics = {"sym": "1000 * n_symbols", "dup": "1000 * n_dup_lines", "rep": "1000 * n_repeat_words", "wlen": "10 * word_chars"}
-    wide = ", ".join(f"least({v} // greatest(n_words, 1), {TOP})::BIGINT AS {k}" for k, v in metrics.items())
+    wide = ", ".join(f"({v} // greatest(n_words, 1))::BIGINT AS {k}" for k, v in metrics.items())
+    digits = lambda k: f"greatest(length(bin({k})) - {DIGITS}, 0)::INTEGER"
     failed = "(n_words < 10 OR 100 * n_repeat_words > 20 * n_words)"
-    long = " UNION ALL ".join(f"SELECT lang, source, '{k}' AS metric, {k} AS bucket FROM measured WHERE NOT {failed}" for k in metrics)
+    long = " UNION ALL ".join(f"SELECT lang, source, '{k}' AS metric, ({k} >> {digits(k)}) << {digits(k)} AS bucket FROM measured WHERE NOT {failed}" for k in metrics)
     levels = {0: "lang, source", 1: "lang", 2: "1"}
     out = []
     for i, keys in levels.items():
@@ -201,7 +225,8 @@ def _sql() -> str:
 r{i} AS (SELECT *, sum(n) OVER (PARTITION BY {group}, metric ORDER BY bucket) AS upto, sum(n) OVER (PARTITION BY {group}, metric) AS total FROM c{i}),
 q{i} AS (SELECT {group}, metric, max(total) AS total, min(bucket) FILTER (WHERE 4 * upto >= total) AS q1, min(bucket) FILTER (WHERE 4 * upto >= 3 * total) AS q3 FROM r{i} GROUP BY {group}, metric),
 f{i} AS (SELECT {group}, max(total) AS group_rows, {cut} FROM q{i} GROUP BY {group})""")
-    pick = lambda c: f"CASE WHEN f0.group_rows >= {MIN_ROWS} THEN f0.{c} WHEN f1.group_rows >= {MIN_ROWS} THEN f1.{c} ELSE f2.{c} END"
+    draw = lambda own, rows, wider: f"((coalesce({rows}, 0)::DOUBLE * coalesce({own}, 0)::DOUBLE + {PRIOR} * {wider}) / (coalesce({rows}, 0)::DOUBLE + {PRIOR}))"
+    pick = lambda c: draw(f"f0.{c}", "f0.group_rows", draw(f"f1.{c}", "f1.group_rows", f"coalesce(f2.{c}, 0)::DOUBLE"))
     inside = " AND ".join([f"{m} <= {pick(f'{m}_hi')}" for m in FENCES] + [f"wlen >= {pick('wlen_lo')}"])
     return f"""
 WITH base AS (SELECT doc_id, lang, source, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') AS w FROM documents),
