@@ -7,14 +7,17 @@ expects about k ln k + 2k darts whatever its size; every dart belongs to one of
 its dart of least rank. Two texts agree in a coordinate with the probability of their weighted Jaccard similarity.
 
 Classes. Texts with the same shingle set fall together by a 128-bit set hash, so copies never form pairs. The distinct
-sets are joined on bands of coordinates. Within a bucket every member is compared
+sets are the nodes of a graph, joined on bands of coordinates. Within a bucket every member is compared
 with one leader, the member whose buckets are fullest, so a bucket of n members gives n - 1 pairs; pairs are checked
 exactly on their texts (hot leaders are salted) and accepted ones are joined into components. Buckets that still hold
-several components then compare all their members in bounded blocks, by signature and where that leaves a doubt exactly,
-and give the links that join components.
+several components compare members of different components, and only those: the members outside the largest component
+meet it and each other in bounded blocks, first by signature alone; texts travel only to members that have a likely
+partner in their block, where an exact check gives the links that join components.
 
 Defined cases: null, empty and blank texts have no shingles and share one class; texts under five words are one shingle
-of all their words; ties take the smaller doc_id; repeated rows give one output row each; extra columns are ignored.
+of all their words; the class id is the least doc_id of the class, null where all its ids are null; repeated rows give one
+output row each; rows of one doc_id with different texts are compared each by its own; an empty table gives an empty
+result; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.components import connected
-from .common import discard, mix64, only, span_hashes, stored, string_buffers, text_chunks, word_spans
+from .common import TEXT_ROWS, discard, mix64, only, span_hashes, stored, string_buffers, text_chunks, word_spans
 
 WORDS = 5
 SIMILARITY = 0.8
@@ -36,9 +39,9 @@ BANDS = 16
 #: Lowest dyadic rank: the regions are [0, 2^LOWEST), [2^LOWEST, 2^(LOWEST + 1)), ...
 LOWEST = -12
 #: Coordinates in which two signatures must agree for their texts to be compared: at the similarity of 0.8 the number is
-#: 51 on average and under 36 about once in 100,000 pairs. Members of a bucket in one block.
+#: 51 on average and under 36 about once in 100,000 pairs (a parameter of `classes`). Members of a bucket in one block.
 LEAST_EQUAL = 36
-GRID = 2048
+GRID = 256
 #: Bytes of the bit table of a block; beyond it pairs are compared by their sorted shingles.
 BITS = 48 << 20
 #: Pairs of one leader that share a task.
@@ -57,9 +60,10 @@ def shingle_sets(data: np.ndarray, offsets: np.ndarray, words: int = WORDS) -> t
         gram = np.zeros(n, np.uint64)
         for k in range(words):
             part = np.zeros(n, np.uint64)
-            part[: n - k] = hashes[k:] if k else hashes
+            left = max(n - k, 0)
+            part[:left] = hashes[k:]
             same = np.zeros(n, bool)
-            same[: n - k] = row[k:] == row[: n - k]
+            same[:left] = row[k:] == row[:left]
             gram = mix64(gram * np.uint64(0x9E3779B97F4A7C15) + np.where(same, part, np.uint64(0)), 2)
         first = np.concatenate([[0], np.cumsum(per_row)])[row]
         keep = (np.arange(n) - first) <= np.maximum(per_row[row] - words, 0)
@@ -144,7 +148,8 @@ def signatures(row: np.ndarray, shingle: np.ndarray, weight: np.ndarray, n: int,
 
 
 def sketch(docs: DataFrame, weights: str = "set", k: int = COORDINATES, bands: int = BANDS, words: int = WORDS) -> DataFrame:
-    """doc_id, set_hi, set_lo (hash of the shingle set), bands array<long>, sig (16 bits a coordinate); weights 'set' (1 each) or 'count'."""
+    """doc_id, th (hash of the text), set_hi, set_lo (hash of the shingle set), bands array<long>, sig (16 bits a
+    coordinate); weights 'set' (1 each) or 'count'."""
     if weights not in ("set", "count"):
         raise ValueError("weights: set or count")
 
@@ -167,9 +172,10 @@ def sketch(docs: DataFrame, weights: str = "set", k: int = COORDINATES, bands: i
             ends = np.concatenate([[0], np.cumsum(np.where(some, bands, 0))]).astype(np.int32)
             listed = pa.ListArray.from_arrays(pa.array(ends), pa.array(band[some].ravel().view(np.int64)))
             short = pa.array([x.tobytes() for x in (sign & np.uint64(0xFFFF)).astype(np.uint16)], pa.binary())
-            yield pa.RecordBatch.from_arrays([rows.column(0), pa.array(hi), pa.array(lo), listed, short], names=["doc_id", "set_hi", "set_lo", "bands", "sig"])
+            yield pa.RecordBatch.from_arrays([rows.column(0), rows.column(1), pa.array(hi), pa.array(lo), listed, short], names=["doc_id", "th", "set_hi", "set_lo", "bands", "sig"])
 
-    return only(docs, "doc_id", "text").mapInArrow(run, "doc_id long, set_hi long, set_lo long, bands array<long>, sig binary")
+    keyed = only(docs, "doc_id", "text").select("doc_id", F.xxhash64("text").alias("th"), "text")
+    return keyed.mapInArrow(run, "doc_id long, th long, set_hi long, set_lo long, bands array<long>, sig binary")
 
 
 def similarities(data_a: np.ndarray, off_a: np.ndarray, data_b: np.ndarray, off_b: np.ndarray, weights: str = "set", words: int = WORDS) -> np.ndarray:
@@ -188,11 +194,11 @@ def similarities(data_a: np.ndarray, off_a: np.ndarray, data_b: np.ndarray, off_
 
 
 def verify(pairs: DataFrame, texts: DataFrame, similarity: float = SIMILARITY, weights: str = "set") -> DataFrame:
-    """The pairs (a leader, b member) whose texts are at least so similar; leaders with many pairs are salted."""
+    """The pairs (a leader, b member) of nodes whose texts are at least so similar; leaders with many pairs are salted."""
     load = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / F.lit(SALT_PAIRS)).cast("int").alias("salts"))
-    left = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a")).join(load, "a").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).drop("salts")
+    left = texts.select(F.col("node").alias("a"), F.col("text").alias("text_a")).join(load, "a").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).drop("salts")
     right = pairs.join(load, "a").withColumn("salt", F.pmod(F.xxhash64("b"), F.col("salts")).cast("int")).drop("salts")
-    right = right.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b")), "b")
+    right = right.join(texts.select(F.col("node").alias("b"), F.col("text").alias("text_b")), "b")
     joined = right.join(left, ["a", "salt"]).select("a", "b", "text_a", "text_b")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -204,7 +210,29 @@ def verify(pairs: DataFrame, texts: DataFrame, similarity: float = SIMILARITY, w
     return joined.mapInArrow(run, "a long, b long")
 
 
-def _joined(reps: np.ndarray, labels: np.ndarray, bands: np.ndarray, sig: np.ndarray, texts: list[str], similarity: float, weights: str, least: int) -> list[tuple[int, int]]:
+def _likely(reps: np.ndarray, labels: np.ndarray, bands: np.ndarray, sides: np.ndarray, sig: np.ndarray, least: int, across: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs (places in the block) of different labels whose signatures agree often enough; `across` takes only pairs of
+    different sides. A pair that meets in several buckets is looked at in the first of them alone."""
+    width = sig.shape[1] // BANDS
+    for i in range(0, len(reps), 64):
+        own = sig[i : i + 64]
+        equal = np.zeros((len(own), len(reps)), np.uint8)
+        first = np.full(equal.shape, BANDS, np.uint8)
+        for band in range(BANDS - 1, -1, -1):
+            whole = np.ones(equal.shape, bool)
+            for c in range(band * width, (band + 1) * width):
+                same = own[:, c, None] == sig[None, :, c]
+                equal += same
+                whole &= same
+            first[whole] = band
+        pick = (equal >= least) & (reps[i : i + 64, None] < reps[None, :]) & (labels[i : i + 64, None] != labels[None, :]) & (first == bands[i : i + 64, None])
+        if across:
+            pick &= sides[i : i + 64, None] != sides[None, :]
+        p, q = np.nonzero(pick)
+        yield p + i, q
+
+
+def _joined(pairs: Iterator[tuple[np.ndarray, np.ndarray]], reps: np.ndarray, labels: np.ndarray, texts: list[str], similarity: float, weights: str) -> list[tuple[int, int]]:
     """Links that join the labels of one block of a bucket: a spanning forest of the pairs that are similar enough."""
     raw = [t.encode() for t in texts]
     row, gram, count = shingle_sets(np.frombuffer(b"".join(raw), np.uint8), np.concatenate([[0], np.cumsum([len(t) for t in raw])]).astype(np.int64))
@@ -233,22 +261,8 @@ def _joined(reps: np.ndarray, labels: np.ndarray, bands: np.ndarray, sig: np.nda
         return x
 
     links = []
-    width = sig.shape[1] // BANDS
-    for i in range(0, len(reps), 64):
-        own = sig[i : i + 64]
-        equal = np.zeros((len(own), len(reps)), np.uint8)
-        first = np.full(equal.shape, BANDS, np.uint8)
-        for band in range(BANDS - 1, -1, -1):
-            whole = np.ones(equal.shape, bool)
-            for c in range(band * width, (band + 1) * width):
-                same = own[:, c, None] == sig[None, :, c]
-                equal += same
-                whole &= same
-            first[whole] = band
-        # a pair that meets in several buckets is looked at in the first of them alone
-        p, q = np.nonzero((equal >= least) & (reps[i : i + 64, None] < reps[None, :]) & (labels[i : i + 64, None] != labels[None, :]) & (first == bands[i : i + 64, None]))
-        p = p + i
-        step = max(1, (8 << 20) // bits.shape[1])
+    step = max(1, (8 << 20) // bits.shape[1])
+    for p, q in pairs:
         for k in range(0, len(p), step):
             a, b = p[k : k + step], q[k : k + step]
             if dense:
@@ -263,69 +277,114 @@ def _joined(reps: np.ndarray, labels: np.ndarray, bands: np.ndarray, sig: np.nda
     return links
 
 
-def mixed_links(members: DataFrame, similarity: float, weights: str, least: int = LEAST_EQUAL, block: int = GRID) -> DataFrame:
-    """Links between the labels that meet in one bucket. `members` has bucket, band, size, rep, label, sig, text. Members
-    are compared by signature first and exactly where that leaves a doubt, inside the task; what comes out is a forest,
-    at most a row a member. A bucket above `block` members meets in a grid of blocks, so a task never holds more than
-    two blocks of it."""
-    spread = members.withColumn("grid", F.greatest(F.lit(1), F.ceil(F.col("size") / F.lit(block))).cast("int"))
-    mine = F.pmod(F.xxhash64("rep"), F.col("grid")).cast("int")
-    spread = spread.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("grid") - 1)))
-    spread = spread.select("bucket", F.least("mine", "other").alias("x"), F.greatest("mine", "other").alias("y"), "band", "rep", "label", "sig", "text")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        group: list[tuple] = []
-        now = None
-
-        def close() -> Iterator[pa.RecordBatch]:
-            if len({r[2] for r in group}) > 1:
-                band, rep, label = (np.array([r[k] for r in group]) for k in range(3))
-                sig = np.frombuffer(b"".join(r[3] for r in group), np.uint16).reshape(len(group), -1)
-                found = _joined(rep, label, band, sig, [r[4] or "" for r in group], similarity, weights, least)
-                if found:
-                    yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found]), pa.array([f[1] for f in found])], names=["a", "b"])
-            group.clear()
-
-        for batch in batches:
-            for bucket, x, y, *rest in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if (bucket, x, y) != now:
-                    yield from close()
-                    now = (bucket, x, y)
-                group.append(tuple(rest))
-        yield from close()
-
-    ordered = spread.repartition("bucket", "x", "y").sortWithinPartitions("bucket", "x", "y")
-    return ordered.mapInArrow(run, "a long, b long")
-
-
-def classes(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set") -> DataFrame:
+_MEMBER = "bucket long, kind int, x int, y int, band int, rep long, label long, side int, sig binary"
+_BLOCK = ("bucket", "kind", "x", "y")
+
+
+def _by_block(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[tuple, list[tuple]]]:
+    """(block, its rows) of rows that come sorted by block."""
+    group: list[tuple] = []
+    now = None
+    for batch in batches:
+        for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if row[:4] != now:
+                if group:
+                    yield now, group
+                group, now = [], row[:4]
+            group.append(row[4:])
+    if group:
+        yield now, group
+
+
+def _arrays(rows: list[tuple]) -> tuple[np.ndarray, ...]:
+    band, rep, label, side = (np.array([r[k] for r in rows]) for k in range(4))
+    return rep, label, band, side, np.frombuffer(b"".join(r[4] for r in rows), np.uint16).reshape(len(rows), -1)
+
+
+def in_blocks(members: DataFrame, block: int) -> DataFrame:
+    """Members of mixed buckets (bucket, band, rep, label, sig) dealt to blocks. Those of the bucket's largest label
+    (side 0) need no comparison with each other: the others (side 1) meet them in blocks of kind 0, and each other in
+    blocks of kind 1."""
+    counts = members.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("n"))
+    main = counts.groupBy("bucket").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("main"), F.max("n").alias("n_main"), F.sum("n").alias("n"))
+    parts = lambda n: F.greatest(F.lit(1), F.ceil(n / F.lit(block))).cast("int")
+    sized = members.join(main.select("bucket", "main", parts(F.col("n_main")).alias("mains"), parts(F.col("n") - F.col("n_main")).alias("others")), "bucket")
+    sized = sized.withColumn("side", (F.col("label") != F.col("main")).cast("int"))
+    sized = sized.withColumn("mine", F.pmod(F.xxhash64("rep"), F.when(F.col("side") == 0, F.col("mains")).otherwise(F.col("others"))).cast("int"))
+    upto = lambda n: F.sequence(F.lit(0), F.col(n) - 1)
+    place = lambda kind, x, y: F.struct(F.lit(kind).alias("kind"), x.alias("x"), y.alias("y"))
+    mine = F.col("mine")
+    as_main = F.transform(upto("others"), lambda x: place(0, x, mine))
+    as_other = F.concat(F.transform(upto("mains"), lambda y: place(0, mine, y)), F.transform(upto("others"), lambda z: place(1, F.least(mine, z), F.greatest(mine, z))))
+    dealt = sized.withColumn("p", F.explode(F.when(F.col("side") == 0, as_main).otherwise(as_other)))
+    return dealt.select("bucket", "p.kind", "p.x", "p.y", F.col("band").cast("int").alias("band"), "rep", "label", "side", "sig")
+
+
+def mixed_links(members: DataFrame, texts: DataFrame, similarity: float, weights: str, least: int = LEAST_EQUAL, block: int | None = None) -> DataFrame:
+    """Links between the labels that meet in one bucket: a forest in each block, at most a row a member."""
+
+    def candidates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, rows in _by_block(batches):
+            if len({r[2] for r in rows}) < 2:
+                continue
+            rep, label, band, side, sig = _arrays(rows)
+            hit = np.zeros(len(rows), bool)
+            for p, q in _likely(rep, label, band, side, sig, least, key[1] == 0):
+                hit[p] = hit[q] = True
+            found = [(*key, *r) for r, h in zip(rows, hit.tolist(), strict=True) if h]
+            if found:
+                yield pa.RecordBatch.from_pylist([dict(zip(names, r, strict=True)) for r in found], schema)
+
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, rows in _by_block(batches):
+            rep, label, band, side, sig = _arrays(rows)
+            found = _joined(_likely(rep, label, band, side, sig, least, key[1] == 0), rep, label, [r[5] or "" for r in rows], similarity, weights)
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found]), pa.array([f[1] for f in found])], names=["a", "b"])
+
+    names = [c.split()[0] for c in _MEMBER.split(", ")]
+    kinds = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary()}
+    schema = pa.schema([(n, kinds[c.split()[1]]) for n, c in zip(names, _MEMBER.split(", "), strict=True)])
+    ordered = lambda df: df.repartition(*_BLOCK).sortWithinPartitions(*_BLOCK)
+    likely = stored(ordered(in_blocks(members, block or GRID)).mapInArrow(candidates, _MEMBER), "likely")
+    return ordered(likely.join(texts.select(F.col("node").alias("rep"), "text"), "rep").select(*names, "text")).mapInArrow(check, "a long, b long")
+
+
+def classes(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set", least: int = LEAST_EQUAL) -> DataFrame:
     """doc_id, class_id (least doc_id of the class) for every row of `docs`."""
-    sketched = stored(sketch(docs, weights), "sketch")
-    reps = stored(sketched.groupBy("set_hi", "set_lo").agg(F.min_by(F.struct("bands", "sig"), "doc_id").alias("s"), F.min("doc_id").alias("rep")).select("set_hi", "set_lo", "rep", "s.bands", "s.sig"), "sets")
-    buckets = reps.select("rep", F.posexplode("bands").alias("band", "bucket"))
+    sketched = stored(sketch(docs, weights), "sketch", TEXT_ROWS)
+    # one node a shingle set, with the row whose text stands for it
+    order = F.struct(F.col("doc_id").isNull(), "doc_id", "th")
+    sets = sketched.groupBy("set_hi", "set_lo").agg(F.min_by(F.struct("doc_id", "th", "bands", "sig"), order).alias("s"))
+    nodes = stored(sets.select("set_hi", "set_lo", "s.*", F.monotonically_increasing_id().alias("node")), "sets")
+    buckets = nodes.select("node", F.posexplode("bands").alias("band", "bucket"))
     sizes = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     members = stored(buckets.join(sizes, "bucket"), "buckets")
-    fame = members.groupBy("rep").agg(F.sum("size").alias("fame"))
-    members = members.join(fame, "rep")
-    texts = stored(only(docs, "doc_id", "text").join(members.select(F.col("rep").alias("doc_id")).distinct(), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "texts")
+    fame = members.groupBy("node").agg(F.sum("size").alias("fame"))
+    wanted = nodes.join(members.select("node").distinct(), "node", "left_semi").select("node", F.col("doc_id").alias("_id"), F.col("th").alias("_th"))
+    keyed = only(docs, "doc_id", "text").withColumn("th", F.xxhash64("text"))
+    texts = stored(keyed.join(wanted, keyed["doc_id"].eqNullSafe(wanted["_id"]) & (keyed["th"] == wanted["_th"])).select("node", "text").dropDuplicates(["node"]), "texts")
 
     # first every member against its bucket's leader
-    leader = members.groupBy("bucket").agg(F.max_by("rep", F.struct("fame", -F.col("rep"))).alias("a"))
-    pairs = stored(members.select("bucket", F.col("rep").alias("b")).join(leader, "bucket").where("a <> b").select("a", "b").distinct(), "pairs")
-    links = stored(verify(pairs, texts, similarity, weights), "links")
-    labels = connected(links)
-
-    # then the buckets that still hold several components, by signatures
-    label = members.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").withColumn("label", F.coalesce("label", "rep")).select("bucket", "band", "size", "rep", "label")
+    famed = members.join(fame, "node")
+    leader = famed.groupBy("bucket").agg(F.max_by("node", F.struct("fame", -F.col("node"))).alias("a"))
+    pairs = stored(members.select("bucket", F.col("node").alias("b")).join(leader, "bucket").where("a <> b").select("a", "b").distinct(), "pairs")
+    links = stored(verify(pairs, texts, similarity, weights), "links", TEXT_ROWS)
+    labels = connected(links).select("node", "label")
+
+    # then the buckets that still hold several components
+    label = members.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node")).select("bucket", "band", F.col("node").alias("rep"), "label")
     label = stored(label, "labelled")
     several = label.groupBy("bucket").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("bucket")
-    mixed = label.join(several, "bucket", "left_semi").join(reps.select("rep", "sig"), "rep").join(texts.withColumnRenamed("doc_id", "rep"), "rep")
-    extra = stored(mixed_links(mixed, similarity, weights), "links")
+    mixed = label.join(several, "bucket", "left_semi").join(nodes.select(F.col("node").alias("rep"), "sig"), "rep")
+    extra = stored(mixed_links(mixed, texts, similarity, weights, least), "links", TEXT_ROWS)
     if extra.limit(1).count():
-        labels = connected(links.unionByName(extra))
+        labels = connected(links.unionByName(extra)).select("node", "label")
     for table in (texts, label):
         discard(table)
-    named = reps.join(labels.select(F.col("node").alias("rep"), "label"), "rep", "left").select("set_hi", "set_lo", F.coalesce("label", "rep").alias("class_id"))
+    named = stored(nodes.join(labels, "node", "left").select("set_hi", "set_lo", "doc_id", F.coalesce("label", "node").alias("label")), "named")
+    ids = named.groupBy("label").agg(F.min("doc_id").alias("class_id"))
+    named = named.join(ids, "label").select("set_hi", "set_lo", "class_id")
     return sketched.select("doc_id", "set_hi", "set_lo").join(stored(named, "classes"), ["set_hi", "set_lo"]).select("doc_id", "class_id")
 
 
