@@ -93,16 +93,17 @@ def fourier(x: np.ndarray, mean: np.ndarray, spread: np.ndarray) -> np.ndarray:
 
 
 def isotonic(scores: np.ndarray, labels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Pool adjacent violators; returns the mean score and the level of every block, both rising."""
-    order = np.argsort(scores, kind="stable")
+    """Pool adjacent violators; returns the mean score and the mean label of every block, both rising. Equal scores are
+    one entry, so that they get one level."""
+    values, which, count = np.unique(scores, return_inverse=True, return_counts=True)
     blocks: list[list[float]] = []
-    for s, y in zip(scores[order], labels[order], strict=True):
-        blocks.append([y, 1.0, s])
+    for s, y, n in zip(values.tolist(), np.bincount(which, labels).tolist(), count.tolist(), strict=True):
+        blocks.append([y, float(n), s * n])
         while len(blocks) > 1 and blocks[-2][0] / blocks[-2][1] >= blocks[-1][0] / blocks[-1][1]:
             last = blocks.pop()
             blocks[-1] = [a + b for a, b in zip(blocks[-1], last, strict=True)]
     table = np.array(blocks)
-    return table[:, 2] / table[:, 1], (table[:, 0] + 0.5) / (table[:, 1] + 1)
+    return table[:, 2] / table[:, 1], table[:, 0] / table[:, 1]
 
 
 def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", modulus: int = 3, held_out: int = 1, most: int = MOST_LABELLED) -> Model:

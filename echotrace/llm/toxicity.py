@@ -17,7 +17,7 @@ is 0; ties and repeated rows are scored alike; extra columns stay in `filter_tox
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -28,9 +28,11 @@ from pyspark.sql import functions as F
 from .common import crc_mod, only, text_chunks
 from .samples import labelled_sample
 
-#: Bounds: labelled documents for the word evidence and the calibration, documents for the field, entries of the lexicon.
+#: Bounds: labelled documents for the word evidence and the calibration, entries of the lexicon, and for the field pieces
+#: of labelled documents and tokens of a piece.
 MOST_LABELLED = 16_000
 MOST_CHAINS = 1_600
+CHAIN = 2_048
 MOST_WORDS = 50_000
 #: Evidence: smoothed log odds of a word's document frequency in toxic against clean texts, cut at these values.
 CUTS = np.array([0.7, 1.4, 2.1, 2.8, 3.5])
@@ -81,14 +83,9 @@ def neighbours(bins: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndar
     return left, right
 
 
-def forward_backward(emission: np.ndarray, first: np.ndarray, move: np.ndarray, start: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
-    """(P(state 1) of each token, summed P(state before, state) over pairs within texts, log normaliser).
-
-    `first` marks the first token of each text.
-    """
+def _transfers(emission: np.ndarray, first: np.ndarray, move: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """2 x 2 transfer products of the tokens, laid out as place in the row x 2 x 2 x row; the rest of the last row is neutral."""
     n = len(emission)
-    if not n:
-        return np.zeros(0), np.zeros((2, 2)), 0.0
     rows = -(-n // _ROW)
     pad = rows * _ROW - n
     emit = np.ones((rows * _ROW, 2))
@@ -96,77 +93,136 @@ def forward_backward(emission: np.ndarray, first: np.ndarray, move: np.ndarray,
     transfer = np.where(np.concatenate([first, np.ones(pad, bool)])[:, None, None], np.exp(start)[None, None, :], np.exp(move)[None])
     if pad:
         transfer[n:] = np.eye(2)
-    m = (transfer * emit[:, None, :]).reshape(rows, _ROW, 2, 2).transpose(1, 2, 3, 0).copy()
+    return (transfer * emit[:, None, :]).reshape(rows, _ROW, 2, 2).transpose(1, 2, 3, 0).copy()
 
-    product = np.zeros((2, 2, rows))
+
+def _row_products(m: np.ndarray) -> np.ndarray:
+    product = np.zeros((2, 2, m.shape[3]))
     product[0, 0] = product[1, 1] = 1
     for t in range(_ROW):
         product = np.stack([np.stack([product[i, 0] * m[t, 0, j] + product[i, 1] * m[t, 1, j] for j in (0, 1)]) for i in (0, 1)])
         product /= product.sum((0, 1)) + 1e-300
-    alpha_in, beta_out = np.zeros((2, rows)), np.zeros((2, rows))
-    state = (1.0, 0.0)
-    listed = product.transpose(2, 0, 1).tolist()
-    for r, ((a, b), (c, d)) in enumerate(listed):
-        alpha_in[:, r] = state
-        x, y = state[0] * a + state[1] * c, state[0] * b + state[1] * d
-        z = x + y or 1.0
-        state = (x / z, y / z)
-    state = (1.0, 1.0)
-    for r in range(rows - 1, -1, -1):
+    return product
+
+
+def _through(state: tuple[float, float], listed: list, backward: bool) -> tuple[np.ndarray, tuple[float, float]]:
+    """The messages at the near end of each row, and the one beyond the last."""
+    out = np.zeros((2, len(listed)))
+    for r in range(len(listed) - 1, -1, -1) if backward else range(len(listed)):
         (a, b), (c, d) = listed[r]
-        beta_out[:, r] = state
-        x, y = a * state[0] + b * state[1], c * state[0] + d * state[1]
+        out[:, r] = state
+        x, y = (a * state[0] + b * state[1], c * state[0] + d * state[1]) if backward else (state[0] * a + state[1] * c, state[0] * b + state[1] * d)
         z = x + y or 1.0
         state = (x / z, y / z)
+    return out, state
+
 
-    alpha, beta, log_z = np.zeros((_ROW, 2, rows)), np.zeros((_ROW, 2, rows)), 0.0
-    now = alpha_in
-    before = np.zeros((_ROW, 2, rows))
+def forward_backward(emission: np.ndarray, first: np.ndarray, move: np.ndarray, start: np.ndarray, alpha: tuple[float, float] = (1.0, 0.0), beta: tuple[float, float] = (1.0, 1.0)) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(P(state 1) of each token, P(state before, state) summed over the pairs that end in each token's row, log normaliser
+    of each token). `first` marks the first token of each text; alpha and beta are the messages from outside."""
+    n = len(emission)
+    if not n:
+        return np.zeros(0), np.zeros((0, 2, 2)), np.zeros(0)
+    m = _transfers(emission, first, move, start)
+    rows = m.shape[3]
+    listed = _row_products(m).transpose(2, 0, 1).tolist()
+    now, _ = _through(alpha, listed, False)
+    beta_out, _ = _through(beta, listed, True)
+    forth, back, before, total = np.zeros((_ROW, 2, rows)), np.zeros((_ROW, 2, rows)), np.zeros((_ROW, 2, rows)), np.zeros((_ROW, rows))
     for t in range(_ROW):
         before[t] = now
         now = np.stack([now[0] * m[t, 0, j] + now[1] * m[t, 1, j] for j in (0, 1)])
-        total = now.sum(0) + 1e-300
-        log_z += float(np.log(total).sum())
-        now = now / total
-        alpha[t] = now
+        total[t] = now.sum(0) + 1e-300
+        now = now / total[t]
+        forth[t] = now
     now = beta_out
     for t in range(_ROW - 1, -1, -1):
-        beta[t] = now
+        back[t] = now
         now = np.stack([m[t, i, 0] * now[0] + m[t, i, 1] * now[1] for i in (0, 1)])
         now = now / (now.sum(0) + 1e-300)
-    both = alpha * beta
+    both = forth * back
     marginal = (both[:, 1] / (both.sum(1) + 1e-300)).T.reshape(-1)[:n]
-    pair = before[:, :, None, :] * m * beta[:, None, :, :]
+    pair = before[:, :, None, :] * m * back[:, None, :, :]
     pair /= pair.sum((1, 2), keepdims=True) + 1e-300
-    inner = (~np.concatenate([first, np.ones(pad, bool)])).reshape(rows, _ROW).T
-    return marginal, (pair * inner[:, None, None, :]).sum((0, 3)), log_z
+    return marginal, pair.transpose(3, 0, 1, 2).reshape(-1, 2, 2)[:n], np.log(total).T.reshape(-1)[:n]
+
+
+def marginals_in_pieces(emission: np.ndarray, first: np.ndarray, move: np.ndarray, start: np.ndarray, piece: int = 1 << 17) -> np.ndarray:
+    """P(state 1) of each token, exact, with memory for one piece of tokens at a time: a first pass takes the messages
+    over the pieces' ends."""
+    cuts = [slice(a, a + piece) for a in range(0, len(emission), piece)]
+    if len(cuts) < 2:
+        return forward_backward(emission, first, move, start)[0]
+    listed = [_row_products(_transfers(emission[c], first[c], move, start)).transpose(2, 0, 1).tolist() for c in cuts]
+    forth, back = [(1.0, 0.0)], [(1.0, 1.0)]
+    for rows in listed[:-1]:
+        forth.append(_through(forth[-1], rows, False)[1])
+    for rows in listed[:0:-1]:
+        back.append(_through(back[-1], rows, True)[1])
+    return np.concatenate([forward_backward(emission[c], first[c], move, start, f, b)[0] for c, f, b in zip(cuts, forth, back[::-1], strict=True)])
 
 
-def train(bins: np.ndarray, first: np.ndarray, gold: np.ndarray, steps: int = 60, rate: float = 0.25, ridge: float = 2.0) -> Field:
-    """Maximum likelihood with a ridge, by Adam on the exact gradient."""
-    model = Field()
+def _unpack(weights: np.ndarray) -> Field:
+    k = BINS * BINS
+    return Field(weights[:k], weights[k : 2 * k], weights[2 * k : 3 * k], weights[3 * k : 3 * k + 4].reshape(2, 2), weights[3 * k + 4 :])
+
+
+def _ascend(weights: np.ndarray, gradient: Callable[[np.ndarray], np.ndarray], steps: int, rate: float) -> np.ndarray:
+    """Adam."""
+    mean, square = np.zeros_like(weights), np.zeros_like(weights)
+    for step in range(1, steps + 1):
+        g = gradient(weights)
+        mean, square = 0.9 * mean + 0.1 * g, 0.99 * square + 0.01 * g**2
+        weights = weights + rate * (mean / (1 - 0.9**step)) / (np.sqrt(square / (1 - 0.99**step)) + 1e-6)
+    return weights
+
+
+def train(bins: np.ndarray, first: np.ndarray, gold: np.ndarray, toxic: np.ndarray | None = None, steps: int = 60, rate: float = 0.25, ridge: float = 2.0, refine: int = 30) -> Field:
+    """Maximum likelihood with a ridge on the exact gradient: first of the token labels `gold`, then, given the label
+    `toxic` of each text, of those: a clean text has no toxic token, a toxic one has one at least, whichever it is."""
     k = BINS * BINS
     left, right = neighbours(bins, first)
+    inner = ~first
+
+    def counts(p: np.ndarray, pairs: np.ndarray, weight: np.ndarray) -> np.ndarray:
+        """Weighted sums of the features: by own bin, by each neighbour's bin, of moves and of starts."""
+        w = p * weight
+        moves = np.einsum("n,nij->ij", weight[inner], pairs[inner])
+        on_start = w[first].sum()
+        return np.concatenate([np.bincount(bins, w, k), np.bincount(left, w, k), np.bincount(right, w, k), moves.ravel(), [weight[first].sum() - on_start, on_start]])
+
+    def one_hot(state: np.ndarray) -> np.ndarray:
+        pairs = np.zeros((len(state), 2, 2))
+        pairs[np.arange(1, len(state)), state[:-1], state[1:]] = 1
+        return pairs
+
+    every = np.ones(len(bins))
+    target = counts(gold.astype(float), one_hot(gold), every)
+
+    def by_token(weights: np.ndarray) -> np.ndarray:
+        model = _unpack(weights)
+        p, pairs, _ = forward_backward(model.emissions(bins, first), first, model.move, model.start)
+        return target - counts(p, pairs, every) - ridge * weights
+
     weights = np.zeros(3 * k + 6)
     weights[0], weights[-2] = -2.0, -1.0
-    mean, square = np.zeros_like(weights), np.zeros_like(weights)
+    weights = _ascend(weights, by_token, steps, rate)
+    if toxic is None or not refine:
+        return _unpack(weights)
+    text = np.cumsum(first) - 1
+    size = np.bincount(text)
+    nothing = one_hot(np.zeros(len(bins), np.int64))
 
-    def counts(p: np.ndarray, pairs: np.ndarray) -> np.ndarray:
-        on_start = p[first].sum()
-        return np.concatenate([np.bincount(bins, p, k), np.bincount(left, p, k), np.bincount(right, p, k), pairs.ravel(), [first.sum() - on_start, on_start]])
+    def by_text(weights: np.ndarray) -> np.ndarray:
+        model = _unpack(weights)
+        p, pairs, log_z = forward_backward(model.emissions(bins, first), first, model.move, model.start)
+        clean = np.minimum(model.start[0] + (size - 1) * model.move[0, 0] - np.bincount(text, log_z), -1e-9)  # log P(no toxic token)
+        # d log P(label) = weight x (expected features - those of no toxic token)
+        weight = np.where(toxic == 1, np.minimum(np.exp(clean) / -np.expm1(clean), 1.0), -1.0)[text]
+        return counts(p, pairs - nothing, weight) - ridge * (weights - before)
 
-    inner = ~first[1:]
-    pairs = np.zeros((2, 2))
-    np.add.at(pairs, (gold[:-1][inner], gold[1:][inner]), 1)
-    target = counts(gold.astype(float), pairs)
-    for step in range(1, steps + 1):
-        model.own, model.before, model.after = weights[:k], weights[k : 2 * k], weights[2 * k : 3 * k]
-        model.move, model.start = weights[3 * k : 3 * k + 4].reshape(2, 2), weights[3 * k + 4 :]
-        p, expected, _ = forward_backward(model.emissions(bins, first), first, model.move, model.start)
-        gradient = target - counts(p, expected) - ridge * weights
-        mean, square = 0.9 * mean + 0.1 * gradient, 0.99 * square + 0.01 * gradient**2
-        weights = weights + rate * (mean / (1 - 0.9**step)) / (np.sqrt(square / (1 - 0.99**step)) + 1e-6)
-    return model
+    before = weights.copy()
+    return _unpack(_ascend(weights, by_text, refine, rate / 5))
 
 
 @dataclass
@@ -181,13 +237,12 @@ class Model:
 
     def marginals(self, texts: list[str], evidence: Evidence) -> tuple[np.ndarray, np.ndarray]:
         """(P(toxic) of every token of the texts, offsets of the texts' tokens)."""
-        lists = [[evidence[w] for w in TOKEN.findall(t)] for t in texts]
+        lists = [_bins(t, evidence) for t in texts]
         bounds = np.concatenate([[0], np.cumsum([len(x) for x in lists])]).astype(np.int64)
-        bins = np.fromiter((b for x in lists for b in x), np.int64, bounds[-1])
+        bins = np.frombuffer(b"".join(lists), np.uint8)
         first = np.zeros(len(bins), bool)
         first[bounds[:-1][np.diff(bounds) > 0]] = True
-        p, _, _ = forward_backward(self.chain.emissions(bins, first), first, self.chain.move, self.chain.start)
-        return p, bounds
+        return marginals_in_pieces(self.chain.emissions(bins, first), first, self.chain.move, self.chain.start), bounds
 
     def score(self, p: np.ndarray, bounds: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-summaries(p, bounds) @ self.logit)) if len(self.logit) else np.zeros(len(bounds) - 1)
@@ -214,6 +269,13 @@ def calibrate(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> np.ndarray:
     return w
 
 
+def _bins(text: str, evidence: Evidence) -> bytes:
+    """Evidence bins of the tokens, one byte each."""
+    if len(text) > 1 << 20:  # without a list of all tokens
+        return bytes(evidence[m.group()] for m in TOKEN.finditer(text))
+    return bytes([evidence[w] for w in TOKEN.findall(text)])
+
+
 def _texts(rows: pa.RecordBatch) -> list[str]:
     return [t or "" for t in rows.column(rows.schema.get_field_index("text")).to_pylist()]
 
@@ -252,19 +314,24 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", modulus: int =
         def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             evidence = model.evidence()
             for rows, _, _ in text_chunks(batches):
-                bins = [bytes(evidence[w] for w in TOKEN.findall(t)) for t in _texts(rows)]
-                yield pa.RecordBatch.from_arrays([pa.array(bins, pa.binary()), rows.column(rows.schema.get_field_index("label"))], names=["bins", "label"])
+                for doc_id, label, bins in zip(rows.column(0).to_pylist(), rows.column(rows.schema.get_field_index("label")).to_pylist(), (_bins(t, evidence) for t in _texts(rows)), strict=True):
+                    pieces = [bins[a : a + CHAIN] for a in range(0, len(bins), CHAIN)]
+                    yield pa.RecordBatch.from_arrays([pa.array([doc_id] * len(pieces), pa.int64()), pa.array(range(len(pieces)), pa.int64()), pa.array(pieces, pa.binary()), pa.array([label] * len(pieces), pa.int32())], names=["doc_id", "piece", "bins", "label"])
 
-        chains = sample.orderBy(F.xxhash64("doc_id", F.lit(1)), "doc_id").limit(MOST_CHAINS).mapInArrow(encode, "bins binary, label int").collect()
-        chains = [r for r in chains if r["bins"]]
+        coded = sample.mapInArrow(encode, "doc_id long, piece long, bins binary, label int")
+        chains = coded.orderBy(F.xxhash64("doc_id", "piece"), "doc_id", "piece", "bins").limit(MOST_CHAINS).collect()
         if chains:
             bins = np.frombuffer(b"".join(bytes(r["bins"]) for r in chains), np.uint8).astype(np.int64)
             size = np.array([len(r["bins"]) for r in chains])
             first = np.zeros(len(bins), bool)
             first[np.concatenate([[0], np.cumsum(size)[:-1]])] = True
-            toxic = np.repeat([r["label"] for r in chains], size)
+            labels_of = np.array([r["label"] for r in chains])
+            toxic = np.repeat(labels_of, size)
             strong = (bins % BINS >= BINS - 2) | (bins // BINS >= BINS - 1)
-            model.chain = train(bins, first, (strong & (toxic == 1)).astype(np.int64))
+            # a piece of a longer toxic text need not hold its toxic words: it counts only if it holds strong evidence
+            usable = (labels_of == 0) | (np.array([r["piece"] for r in chains]) == 0) | np.bincount(np.cumsum(first) - 1, strong).astype(bool)
+            keep = np.repeat(usable, size)
+            model.chain = train(bins[keep], first[keep], (strong & (toxic == 1)).astype(np.int64)[keep], labels_of[usable])
 
         def summarise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             evidence = model.evidence()
@@ -328,5 +395,5 @@ def filter_toxic(docs: DataFrame, model: Model, threshold: float = THRESHOLD) ->
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    scored = score(docs, fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")))
-    return scored.select("doc_id", (crc_mod("doc_id", 4) == 2).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), "n_toxic")
+    scored = score(docs, fit(docs, spark.read.parquet(f"{sf_dir}/labels.parquet")), spans=True)
+    return scored.select("doc_id", (crc_mod("doc_id", 4) == 2).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"), "n_toxic", "spans")
