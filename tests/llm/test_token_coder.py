@@ -31,3 +31,16 @@ def test_cache_keeps_ids(monkeypatch, most):
         want = [encoder.library.encode(t, add_special_tokens=False).ids for t in texts]
         assert sizes.tolist() == [len(w) for w in want]
         assert ids.tolist() == sum(want, [])
+
+
+def test_pieces_give_the_library_ids():
+    encoder = token_files.WordEncoder(token_files.default_path(token_files.VOCABULARY))
+    parts = ["it's", "'sfoo", "..'s", "'.s", "a1b22c", "Foo.BAR", "É1a.b", "J̌x", "ｱｲ٣", "x<|endoftext|>Y", "<|ENDOFTEXT|>", "<|startoftext|>", " ", "a b", "́x", "''LL'll", "x" * 40, "-" * 20, "İI", "Σς", "क़", "0", "$$$", "日本語 語", "éa1", "\x00a", "\U0001f600b"]
+    rng = np.random.default_rng(6)
+    texts = ["", "".join(parts), " ".join(parts)] + ["".join(p + rng.choice(["", " ", "\n", "　"]) for p in rng.choice(np.array(parts), 12)) for _ in range(300)]
+    raw = [t.encode() for t in texts]
+    offsets = np.concatenate([[0], np.cumsum([len(r) for r in raw])])
+    ids, sizes = encoder.encode(np.frombuffer(b"".join(raw), np.uint8), offsets)
+    want = [encoder.library.encode(t, add_special_tokens=False).ids for t in texts]
+    assert sizes.tolist() == [len(w) for w in want]
+    assert ids.tolist() == sum(want, [])
