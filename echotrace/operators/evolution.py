@@ -5,8 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.text import shingle_key
+from ..plans.tables import stored
 from .duplicates import exact_clusters
-from .shingles import eligible, shingle_lists, shingles
+from .shingles import eligible, shingle_lists
 
 MIN_IDENTICAL = 10
 PAIR = ["old_snapshot", "new_snapshot"]
@@ -28,22 +30,49 @@ def similar_docs(old: DataFrame, new: DataFrame, keys: tuple[str, ...] = ()) ->
     return joined.groupBy(*keys, "new_id", "old_id").agg(F.count(F.lit(1)).alias("shared"), F.countDistinct("shingle").alias("shared_distinct"))
 
 
+def similar_docs_over(old: DataFrame, new: DataFrame, least: int, keys: tuple[str, ...] = ()) -> DataFrame:
+    """The pairs of similar_docs with `least` or more shared occurrences, without pairing documents on common shingles.
+
+    Of a new document's occurrences that any old document has, a similar pair shares one at least outside the least - 1
+    commonest; only these meet the old shingles, and the pairs found are then counted in full.
+    """
+    left = old.select(*keys, F.col("doc_id").alias("old_id"), "shingle").distinct()
+    bags = new.groupBy(*keys, F.col("doc_id").alias("new_id"), "shingle").agg(F.count(F.lit(1)).alias("times"))
+    known = bags.join(left.groupBy(*keys, "shingle").agg(F.count(F.lit(1)).alias("df")), [*keys, "shingle"])
+    upto = Window.partitionBy(*keys, "new_id").orderBy(F.desc("df"), "shingle").rowsBetween(Window.unboundedPreceding, 0)
+    rare = known.withColumn("upto", F.sum("times").over(upto)).where(F.col("upto") >= least).select(*keys, "new_id", "shingle")
+    pairs = rare.join(left, [*keys, "shingle"]).select(*keys, "new_id", "old_id").distinct()
+    counted = pairs.join(bags, [*keys, "new_id"]).join(left, [*keys, "old_id", "shingle"])
+    out = counted.groupBy(*keys, "new_id", "old_id").agg(F.sum("times").alias("shared"), F.count(F.lit(1)).alias("shared_distinct"))
+    return out.where(F.col("shared") >= least)
+
+
 def lineage_pairs(snaps: DataFrame, pairs: list[tuple[int, int]], fraction: float | None = None, min_identical: int = MIN_IDENTICAL, strict: bool = True) -> DataFrame:
     """old_snapshot, new_snapshot, old_id, new_id, shared, own (the new document has the old one's url), survives (the
-    old url is in the new snapshot) of all pairs over the minimum. All horizons run in one plan: the snapshots are
-    read once and the pair of snapshots is part of the key."""
-    fit = eligible(snaps)
-    rows = shingles(fit, "overlap", keep=("snapshot", "url"))
+    old url is in the new snapshot) of all pairs over the minimum. All horizons run in one plan: documents are cut into
+    shingles once, and the pair of snapshots is part of the key. Exact copies within a side are compared once, and their
+    pairs come back by membership."""
+    fit = stored(shingle_lists(eligible(snaps), "overlap").select("snapshot", "doc_id", "url", F.transform("shingles", lambda s: shingle_key(s, "xx128")).alias("shingles")), "lineage-docs")
     horizons = F.array(*[F.struct(F.lit(a).alias("old_snapshot"), F.lit(b).alias("new_snapshot")) for a, b in pairs])
-    keyed = lambda side: rows.withColumn("p", F.explode(horizons)).where(F.col(f"p.{side}") == F.col("snapshot")).select("p.old_snapshot", "p.new_snapshot", "doc_id", "shingle")
-    old = keyed("old_snapshot")
-    if fraction is not None:
-        old = sample_old(old, fraction)
-    found = similar_docs(old, keyed("new_snapshot"), tuple(PAIR))
-    found = found.where(F.col("shared") > min_identical if strict else F.col("shared") >= min_identical)
-    urls = snaps.select(F.col("snapshot").alias("new_snapshot"), F.col("doc_id").alias("old_id")).distinct().withColumn("survives", F.lit(True))
-    out = found.join(urls, ["new_snapshot", "old_id"], "left")  # a url is a function of the id in these collections
-    return out.select(*PAIR, "old_id", "new_id", "shared", (F.col("old_id") == F.col("new_id")).alias("own"), F.coalesce("survives", F.lit(False)).alias("survives"))
+
+    def side(name: str, own: str) -> tuple[DataFrame, DataFrame]:
+        """(keys, rep, id and url of each member), (keys, doc_id of the representative, shingle)."""
+        docs = sample_old(fit, fraction) if fraction is not None and own == "old" else fit
+        docs = docs.withColumn("bag", F.xxhash64(F.array_sort("shingles"))).withColumn("bag2", F.xxhash64(F.lit(1), F.array_sort("shingles")))
+        reps = docs.groupBy("snapshot", "bag", "bag2").agg(F.min("doc_id").alias("rep"), F.first("shingles").alias("shingles"))
+        named = docs.join(reps.select("snapshot", "bag", "bag2", "rep"), ["snapshot", "bag", "bag2"]).select("snapshot", "rep", F.col("doc_id").alias(f"{own}_id"), F.col("url").alias(f"{own}_url"))
+        keyed = lambda df, *c: df.withColumn("p", F.explode(horizons)).where(F.col(f"p.{name}") == F.col("snapshot")).select("p.old_snapshot", "p.new_snapshot", *c)
+        rows = keyed(reps, F.col("rep").alias("doc_id"), "shingles").select(*PAIR, "doc_id", F.explode("shingles").alias("shingle"))
+        return keyed(named, F.col("rep").alias(f"{own}_rep"), f"{own}_id", f"{own}_url"), rows
+
+    old, old_rows = side("old_snapshot", "old")
+    new, new_rows = side("new_snapshot", "new")
+    found = similar_docs_over(old_rows, new_rows, min_identical + 1 if strict else min_identical, tuple(PAIR))
+    found = found.select(*PAIR, F.col("old_id").alias("old_rep"), F.col("new_id").alias("new_rep"), "shared")
+    every = found.join(old, [*PAIR, "old_rep"]).join(new, [*PAIR, "new_rep"])
+    urls = snaps.select(F.col("snapshot").alias("new_snapshot"), F.col("url").alias("old_url")).distinct().withColumn("survives", F.lit(True))
+    out = every.join(urls, ["new_snapshot", "old_url"], "left")
+    return out.select(*PAIR, "old_id", "new_id", "shared", F.col("old_url").eqNullSafe(F.col("new_url")).alias("own"), F.coalesce("survives", F.lit(False)).alias("survives"))
 
 
 def new_clusters(snaps: DataFrame) -> DataFrame:
@@ -126,7 +155,8 @@ def copied_again(snaps: DataFrame, roles: DataFrame, t: int = 0) -> DataFrame:
 
 
 def lifespans(snaps: DataFrame, dates: DataFrame) -> DataFrame:
-    """doc_id, days between the first and the last snapshot that hold its url, censored (seen in the last one)."""
-    dated = snaps.join(F.broadcast(dates), "snapshot")
-    ends = dated.groupBy("doc_id").agg(F.min("crawl_date").alias("born"), F.max("crawl_date").alias("seen"), F.max("snapshot").alias("last"))
-    return ends.select("doc_id", F.datediff("seen", "born").alias("days"), (F.col("last") == 3).alias("censored"))
+    """url, days between the first and the last snapshot that hold it, censored (seen in the last one)."""
+    dated = snaps.join(F.broadcast(dates), "snapshot")  # one row a snapshot
+    ends = dated.groupBy("url").agg(F.min("crawl_date").alias("born"), F.max("crawl_date").alias("seen"))
+    last = dates.agg(F.max("crawl_date").alias("end"))
+    return ends.crossJoin(F.broadcast(last)).select("url", F.datediff("seen", "born").alias("days"), (F.col("seen") == F.col("end")).alias("censored"))

@@ -13,24 +13,29 @@ from .fragments import DATES, ES, LIFE, SIG, SNAP
 from .static import docs
 
 ALL = [(a, b) for a in range(4) for b in range(a + 1, 4)]
+#: Urls of each snapshot, of all its documents.
+URLS = "urls AS (SELECT t::INTEGER AS snapshot, url FROM life, range(4) r(t) WHERE t BETWEEN born AND dies)"
+#: Copies of each planted document in the older and in the newer snapshot, and their first id.
+COPIES, COPY_ID = 30, 2_000_000
 
 
 def _values(pairs: list[tuple[int, int]]) -> str:
     return "hz AS (SELECT * FROM (VALUES " + ", ".join(f"({a}, {b})" for a, b in pairs) + ") v(old_snapshot, new_snapshot))"
 
 
-def pairs_sql(pairs: list[tuple[int, int]], fraction: float | None = None, strict: str = ">") -> str:
+def pairs_sql(pairs: list[tuple[int, int]], fraction: float | None = None, strict: str = ">", es: str = f"{ES}, {URLS}") -> str:
     cut = f"AND ('0x' || substr(md5('0:' || doc_id), 1, 8))::BIGINT < {int(fraction * 2**32)}" if fraction else ""
-    return f"""{ES}, {_values(pairs)}, rw AS (SELECT snapshot, doc_id, unnest(ov) AS sh FROM es),
+    return f"""{es}, {_values(pairs)}, rw AS (SELECT snapshot, doc_id, unnest(ov) AS sh FROM es),
 od AS (SELECT DISTINCT snapshot, doc_id, sh FROM rw WHERE true {cut}),
 pp AS (SELECT old_snapshot, new_snapshot, o.doc_id AS old_id, n.doc_id AS new_id, count(*) AS shared FROM hz JOIN od o ON o.snapshot = old_snapshot JOIN rw n ON n.snapshot = new_snapshot AND n.sh = o.sh GROUP BY ALL HAVING count(*) {strict} 10),
-pq AS (SELECT pp.*, old_id = new_id AS own, (new_snapshot BETWEEN l.born AND l.dies) AS survives FROM pp JOIN life l ON l.doc_id = old_id)"""
+du AS (SELECT DISTINCT snapshot, doc_id, url FROM es),
+pq AS (SELECT pp.*, a.url = b.url AS own, EXISTS (SELECT 1 FROM urls u WHERE u.snapshot = new_snapshot AND u.url = a.url) AS survives FROM pp JOIN du a ON a.snapshot = old_snapshot AND a.doc_id = old_id JOIN du b ON b.snapshot = new_snapshot AND b.doc_id = new_id)"""
 
 
-def roles_sql(pairs: list[tuple[int, int]], mode: str = "figure", dedup: bool = True, scan: str = "own DESC, ", fraction: float | None = None) -> str:
+def roles_sql(pairs: list[tuple[int, int]], mode: str = "figure", dedup: bool = True, scan: str = "own DESC, ", fraction: float | None = None, es: str = f"{ES}, {URLS}") -> str:
     group = "coalesce(cluster, new_id)" if dedup else "new_id"
     tested = {"figure": "NOT (nth = 1 AND survives)", "definition": "NOT own", "exclusive": "NOT survives"}[mode]
-    return f"""{pairs_sql(pairs, fraction)}, nc AS (SELECT snapshot, doc_id, min(doc_id) OVER (PARTITION BY snapshot, {SIG['bag'].format('dj')}) AS cluster FROM es),
+    return f"""{pairs_sql(pairs, fraction, es=es)}, nc AS (SELECT snapshot, doc_id, min(doc_id) OVER (PARTITION BY snapshot, {SIG['bag'].format('dj')}) AS cluster FROM es),
 rk AS (SELECT pq.*, {group} AS grp, row_number() OVER (PARTITION BY old_snapshot, new_snapshot, old_id ORDER BY {scan}new_id) AS nth FROM pq LEFT JOIN nc ON nc.snapshot = new_snapshot AND nc.doc_id = new_id),
 ts AS (SELECT *, nth = 1 AND survives AS is_equivalent, {tested} AS tested FROM rk),
 ro AS (SELECT old_snapshot, new_snapshot, old_id, new_id, shared, is_equivalent, tested AND row_number() OVER (PARTITION BY old_snapshot, new_snapshot, tested, grp ORDER BY new_id, old_id) = 1 AS is_child FROM ts)"""
@@ -142,12 +147,12 @@ def _(spark, d):
     return evolution.childless(eligible(snaps(spark, d)), roles(spark, d, [(0, 1)]), 0, 1)
 
 
-@query("lifespans", f"WITH {SNAP}, {DATES} SELECT doc_id, date_diff('day', min(crawl_date), max(crawl_date))::INTEGER AS days, max(snapshot) = 3 AS censored FROM snap JOIN dates USING (snapshot) GROUP BY doc_id")
+@query("lifespans", f"WITH {SNAP}, {DATES} SELECT url, date_diff('day', min(crawl_date), max(crawl_date))::INTEGER AS days, max(snapshot) = 3 AS censored FROM snap JOIN dates USING (snapshot) GROUP BY url")
 def _(spark, d):
     return evolution.lifespans(snaps(spark, d), crawls(spark))
 
 
-@query("lifespan_stats", f"WITH {SNAP}, {DATES}, l AS (SELECT doc_id, date_diff('day', min(crawl_date), max(crawl_date)) AS days, max(snapshot) = 3 AS censored FROM snap JOIN dates USING (snapshot) GROUP BY doc_id) SELECT censored, count(*) AS docs, round(avg(days), 4) AS mean_days, median(days) AS median_days FROM l GROUP BY censored")
+@query("lifespan_stats", f"WITH {SNAP}, {DATES}, l AS (SELECT url, date_diff('day', min(crawl_date), max(crawl_date)) AS days, max(snapshot) = 3 AS censored FROM snap JOIN dates USING (snapshot) GROUP BY url) SELECT censored, count(*) AS docs, round(avg(days), 4) AS mean_days, median(days) AS median_days FROM l GROUP BY censored")
 def _(spark, d):
     return evolution.lifespans(snaps(spark, d), crawls(spark)).groupBy("censored").agg(F.count(F.lit(1)).alias("docs"), F.round(F.avg("days"), 4).alias("mean_days"), F.percentile("days", 0.5).alias("median_days"))
 
@@ -160,3 +165,28 @@ def _(spark, d):
 @query("sample_old_exact", "SELECT doc_id FROM documents ORDER BY ('0x' || substr(md5('0:' || doc_id), 1, 8))::BIGINT, doc_id LIMIT 100")
 def _(spark, d):
     return evolution.sample_old(docs(spark, d).select("doc_id"), n=100)
+
+
+def heavy_copies(spark: SparkSession, d: str) -> DataFrame:
+    """All snapshots with heavy groups: of the two first documents of snapshot 0 that are eligible and have more than ten
+    shingles, COPIES more under urls of their own in snapshot 0 and, under others, in snapshot 1."""
+    s = snaps(spark, d)
+    first = eligible(s.where("snapshot = 0")).where(F.size("sents") - 2 > 10).orderBy("doc_id").limit(2).drop("sents")
+    made = first.withColumn("n", F.explode(F.sequence(F.lit(1), F.lit(2 * COPIES)))).withColumn("doc_id", COPY_ID + F.col("doc_id") * 2 * COPIES + F.col("n"))
+    made = made.withColumns({"snapshot": (F.col("n") > COPIES).cast("int"), "url": F.concat(F.lit("http://copy.example/d/"), F.col("doc_id").cast("string"))})
+    return s.unionByName(made.select(*s.columns))
+
+
+HEAVY = f"""{ES.replace('es AS (', 'es0 AS (')}, made AS (SELECT CASE WHEN n > {COPIES} THEN 1 ELSE 0 END::INTEGER AS snapshot, {COPY_ID} + doc_id * {2 * COPIES} + n AS doc_id, ov, dj
+  FROM (SELECT * FROM es0 WHERE snapshot = 0 AND len(s) - 2 > 10 ORDER BY doc_id LIMIT 2), range(1, {2 * COPIES + 1}) r(n)),
+es AS (SELECT snapshot, doc_id, url, ov, dj FROM es0 UNION ALL SELECT snapshot, doc_id, 'http://copy.example/d/' || doc_id, ov, dj FROM made),
+{URLS.replace('FROM life', 'FROM life').replace('WHERE t BETWEEN born AND dies)', "WHERE t BETWEEN born AND dies UNION ALL SELECT snapshot, 'http://copy.example/d/' || doc_id FROM made)")}"""
+
+for _name, _dedup in (("lineage_heavy_copies", True), ("lineage_heavy_copies_without_dedup", False)):
+
+    @query(_name, f"WITH {roles_sql([(0, 1)], dedup=_dedup, es=HEAVY)}, ct AS ({COUNTS}) SELECT *, round(children::DOUBLE / nullif(parents, 0), 4) AS children_per_parent FROM ct")
+    def _(spark, d, dedup=_dedup):
+        """Groups of copies in both crawls: without the one-child-a-cluster rule, each copy of the new crawl is a child."""
+        s = heavy_copies(spark, d)
+        roles_ = evolution.classify_pairs(evolution.lineage_pairs(s, [(0, 1)]), evolution.new_clusters(s), "figure", dedup_new=dedup)
+        return evolution.lineage_counts(roles_).withColumn("children_per_parent", F.round(F.try_divide("children", "parents"), 4))
