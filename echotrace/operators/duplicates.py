@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.text import signature
+from ..plans.tables import stored
 from .components import connected
 from .shingles import has_repeat
 
@@ -55,11 +56,15 @@ def contained_pairs(lists: DataFrame, m: int = 10) -> DataFrame:
     """
     ends = lists.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).first()
     lo, hi = ends["lo"] or 0, ends["hi"] or 0
-    sets = lists.select("doc_id", F.size("shingles").alias("n"), F.array_sort(F.array_distinct("shingles")).alias("u"), batch_of(F.col("doc_id"), lo, hi, m).alias("batch"), has_repeat().alias("again"))
-    probe = sets.where("again").select(F.col("doc_id").alias("probe_doc"), "n", F.col("u").alias("probe_u"), F.col("batch").alias("probe_batch"), F.element_at("u", 1).alias("shingle"))
-    build = sets.select(F.col("doc_id").alias("build_doc"), "n", F.col("u").alias("build_u"), "batch", F.explode("u").alias("shingle"))
+    sets = stored(lists.select("doc_id", F.size("shingles").alias("n"), F.transform(F.array_sort(F.array_distinct("shingles")), lambda s: F.md5(s.cast("binary"))).alias("u"), has_repeat().alias("again")), "rule-sets")
+    sets = sets.withColumn("batch", batch_of(F.col("doc_id"), lo, hi, m))
+    every = sets.select(F.col("doc_id").alias("build_doc"), "n", F.col("u").alias("build_u"), "batch", F.explode("u").alias("shingle"))
+    again = sets.where("again").select(F.col("doc_id").alias("probe_doc"), "n", F.col("u").alias("probe_u"), F.col("batch").alias("probe_batch"))
+    frequency = every.groupBy("shingle", "n").agg(F.count(F.lit(1)).alias("df"))
+    rarest = again.select("probe_doc", "n", F.explode("probe_u").alias("shingle")).join(frequency, ["shingle", "n"]).groupBy("probe_doc").agg(F.min_by("shingle", F.struct("df", "shingle")).alias("shingle"))
+    probe, build = again.join(rarest, "probe_doc"), every
     loose = build.join(probe, ["shingle", "n"]).where("build_doc <> probe_doc and probe_batch >= batch and size(array_except(probe_u, build_u)) = 0").select("build_doc", "probe_doc", "batch")
-    plain = sets.where("not again").select("doc_id", "batch", F.md5(F.array_join("u", "\u0001").cast("binary")).alias("sig"))
+    plain = sets.where("not again").select("doc_id", "batch", F.md5(F.array_join(F.array_sort("u"), "").cast("binary")).alias("sig"))
     first = plain.groupBy("sig").agg(F.min("doc_id").alias("build_doc"))
     tight = plain.join(first, "sig").where("doc_id <> build_doc").select("build_doc", F.col("doc_id").alias("probe_doc"), batch_of(F.col("build_doc"), lo, hi, m).alias("batch"))
     return tight.unionByName(loose)

@@ -22,7 +22,7 @@ def reach(links: DataFrame, seeds: DataFrame, max_hops: int | None = None) -> Da
     edges = links.select(F.col("src").alias("node"), "dst").where("node <> dst").distinct()
     edges = stored(edges, "edges")
     frontier = stored(seeds.select("node").distinct().withColumn("hops", F.lit(0)), "hop")
-    visited, hop = frontier, 0
+    visited, hop, parts = frontier, 0, [frontier]
     while max_hops is None or hop < max_hops:
         hop += 1
         found = frontier.select("node").join(edges, "node").select(F.col("dst").alias("node")).distinct()
@@ -30,8 +30,12 @@ def reach(links: DataFrame, seeds: DataFrame, max_hops: int | None = None) -> Da
         if frontier.limit(1).count() == 0:
             break
         visited = visited.unionByName(frontier)
-        if hop % 8 == 0:
+        parts.append(frontier)
+        if hop % 8 == 0:  # one table in place of the rounds so far; the last one is still to be followed
             visited = stored(visited, "visited")
+            for old in parts[:-1]:
+                discard(old)
+            parts = [visited, frontier]
     discard(edges)
     return visited
 
@@ -55,6 +59,7 @@ def reach_masks(links: DataFrame, seeds: list[int]) -> DataFrame:
         come = fresh.join(edges, "node").groupBy(F.col("dst").alias("node")).agg(F.bit_or("mask").alias("come"))
         both = state.join(come, "node", "full").select("node", F.coalesce("mask", F.lit(0)).alias("old"), F.coalesce("mask", F.lit(0)).bitwiseOR(F.coalesce("come", F.lit(0))).alias("mask"))
         both = stored(both, "masks")
+        discard(state)
         fresh = both.where("mask <> old").select("node", "mask")
         state = both.select("node", "mask")
         if fresh.limit(1).count() == 0:
@@ -62,16 +67,20 @@ def reach_masks(links: DataFrame, seeds: list[int]) -> DataFrame:
             return state
 
 
-def pick_component(links: DataFrame, docs: DataFrame, seed: int = 0, min_share: float = 0.5, max_tries: int = 16) -> DataFrame:
-    """One row: start, try_no, reached, share, min_share_met. Starts are tried in hash order of doc_id; all tries share
-    one pass. If no start reaches the share, the one that reaches most is returned and flagged."""
+def pick_component(links: DataFrame, docs: DataFrame, seed: int = 0, min_share: float = 0.5, max_tries: int = 1_008, together: int = 16) -> DataFrame:
+    """One row: start, try_no, reached, share, min_share_met. Starts are tried in hash order of doc_id, `together` of them
+    in one pass, until one reaches the share. If none of max_tries does, the one that reaches most is returned and flagged."""
     starts = [r["doc_id"] for r in docs.select("doc_id").orderBy(F.md5(F.concat_ws(":", F.lit(seed), "doc_id").cast("binary")), "doc_id").limit(max_tries).collect()]
     total = docs.count()
-    masks = reach_masks(links, starts).join(docs.select(F.col("doc_id").alias("node")), "node", "left_semi")
-    counts = masks.agg(*[F.sum(F.shiftright("mask", i).bitwiseAND(F.lit(1))).alias(str(i)) for i in range(len(starts))]).first()
-    reached = [counts[str(i)] or 0 for i in range(len(starts))]
-    good = [i for i, n in enumerate(reached) if n >= min_share * total]
-    best = good[0] if good else max(range(len(starts)), key=lambda i: (reached[i], -i))
+    reached: list[int] = []
+    good: list[int] = []
+    while len(reached) < len(starts) and not good:
+        some = starts[len(reached) : len(reached) + together]
+        masks = reach_masks(links, some).join(docs.select(F.col("doc_id").alias("node")), "node", "left_semi")
+        counts = masks.agg(*[F.sum(F.shiftright("mask", i).bitwiseAND(F.lit(1))).alias(str(i)) for i in range(len(some))]).first()
+        reached += [counts[str(i)] or 0 for i in range(len(some))]
+        good = [i for i, n in enumerate(reached) if n >= min_share * total]
+    best = good[0] if good else max(range(len(reached)), key=lambda i: (reached[i], -i))
     return docs.sparkSession.createDataFrame([(starts[best], best + 1, int(reached[best]), reached[best] / total, bool(good))], "start long, try_no int, reached long, share double, min_share_met boolean")
 
 

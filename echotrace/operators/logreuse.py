@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.tables import small
+from ..plans.tables import small, stored
 from ..sources.standins import NEW_ID, query_log, snapshots
 from ..sources.standins import queries as query_table
 from ..sources.tables import read_table
@@ -35,7 +35,7 @@ def reuse_candidates(answers: DataFrame, old_rows: DataFrame, new_rows: DataFram
     wanted = answers.select("doc_id").distinct()
     left = old_rows.join(wanted, "doc_id", "left_semi").select(F.col("doc_id").alias("old_id"), "shingle").distinct()
     joined = new_rows.select(F.col("doc_id").alias("new_id"), "shingle").join(left, "shingle")
-    pairs = joined.groupBy("new_id", "old_id").agg(F.count(F.lit(1)).alias("shared"), F.array_sort(F.collect_set(F.md5(F.col("shingle").cast("binary")))).alias("pieces"))
+    pairs = joined.groupBy("new_id", "old_id").agg(F.count(F.lit(1)).alias("shared"), F.array_sort(F.collect_set("shingle")).alias("pieces"))
     return pairs.join(answers.select(*keys, "query_id", F.col("doc_id").alias("old_id")), "old_id").select(*keys, "query_id", "new_id", "old_id", "shared", "pieces")
 
 
@@ -91,12 +91,12 @@ def first_cluster_pair(triples: DataFrame, clusters: DataFrame, *keys: str) -> D
     return named.withColumn("least_id", F.min("new_id").over(pair)).where("new_id = least_id").drop("least_id", "c_a", "c_b")
 
 
-def filter_log_reuse(candidates: DataFrame, new: DataFrame, old_urls: DataFrame, new_clusters: DataFrame, old_clusters: DataFrame, *keys: str, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), unit: str = "query_id", minima: tuple[int, ...] = MINIMA, scope: str = "per_old", old_rule: str = "canonical_member") -> DataFrame:
+def filter_log_reuse(candidates: DataFrame, new: DataFrame, old_urls: DataFrame, new_clusters: DataFrame, old_clusters: DataFrame, *keys: str, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), unit: str = "query_id", minima: tuple[int, ...] = MINIMA, scope: str = "per_old", old_rule: str = "canonical_member", exclusive: bool = True) -> DataFrame:
     """Triples (keys, m, unit, new_id, old_a, old_b) after the given conditions. 1 to 4 are filters and commute; 5 and 6
     choose, so they come last and are taken per minimum. Without condition 1 the minimum is 1."""
     triples = coreturned(candidates, *keys, unit=unit)
     if 3 in conditions:
-        triples = distinct_pieces(triples)
+        triples = distinct_pieces(triples, exclusive)
     if 4 in conditions:
         triples = new_url(triples, new, old_urls)
     triples = minimum_met(triples, scope, minima if 1 in conditions else (1,))
@@ -126,8 +126,9 @@ class Study:
         self.keys, self.unit = keys, unit
         self.kept = top_queries(query_freq(log, *keys), *keys, take=take)
         self.old_urls = snapshots(docs, old)
-        self.old = eligible(self.old_urls)
-        self.answers = rank_answers(query_table(spark, sf_dir), self.old)
+        self.old = stored(eligible(self.old_urls), "study-old")
+        self.answers = stored(rank_answers(query_table(spark, sf_dir), self.old), "study-answers")
+        self.old_clusters = stored(exact_clusters(shingle_lists(self.old)), "study-clusters")
         true = self.kept.where(F.col(group) == true_group) if version is None else self.kept.where((F.col("version") == version) & (F.col(group) == true_group))
         if unit == "session_id":
             session = F.session_window("ts", "30 minutes")
@@ -138,17 +139,16 @@ class Study:
             self.keys = keys = []
         else:
             asked = self.kept.select(*keys, "query_id").join(self.answers.select("query_id", "doc_id"), "query_id")
-        self.asked = asked
+        self.asked = stored(asked, "study-asked")
         self.replant(spark, sf_dir, old, new, true)
 
     def replant(self, spark, sf_dir: str, old: int, new: int, true: DataFrame) -> None:
         """Plant mosaics for the given kept queries and compare the new side."""
-        self.planted = mosaics(true, self.answers, self.old)
+        self.planted = stored(mosaics(true, self.answers, self.old), "study-planted")
         docs = snapshots(read_table(spark, sf_dir, "documents"), new).select("doc_id", "url", "text", "n_chars")
-        self.new = eligible(docs.unionByName(self.planted.select("doc_id", "url", "text", "n_chars")))
-        self.candidates = reuse_candidates(self.asked, shingles(self.old), shingles(self.new), *self.keys)
-        self.new_clusters = exact_clusters(shingle_lists(self.new))
-        self.old_clusters = exact_clusters(shingle_lists(self.old))
+        self.new = stored(eligible(docs.unionByName(self.planted.select("doc_id", "url", "text", "n_chars"))), "study-new")
+        self.candidates = stored(reuse_candidates(self.asked, shingles(self.old, key="md5"), shingles(self.new, key="md5"), *self.keys), "study-candidates")
+        self.new_clusters = stored(exact_clusters(shingle_lists(self.new)), "study-clusters")
 
     def triples(self, conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: tuple[int, ...] = MINIMA, **variant: str) -> DataFrame:
         return filter_log_reuse(self.candidates, self.new, self.old_urls, self.new_clusters, self.old_clusters, *self.keys, conditions=conditions, minima=minima, **variant)

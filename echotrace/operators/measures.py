@@ -62,13 +62,14 @@ def large_clusters(sizes: DataFrame, min_size: int) -> DataFrame:
     return out.select(F.lit(min_size).alias("min_size"), "clusters", "duplicates", percent("duplicates", "docs").alias("pct_of_docs"))
 
 
-def small_cluster_share(sizes: DataFrame, max_size: int) -> DataFrame:
-    """Clusters of two to max_size documents: their number and their shares of clusters, clustered documents, duplicates."""
+def small_cluster_share(sizes: DataFrame, max_size: int, *keys: str) -> DataFrame:
+    """Clusters of two to max_size documents: their number and their shares of clusters, clustered documents, duplicates,
+    within the keys."""
     many = sizes.where("cluster_size > 1")
     low = F.col("cluster_size") <= max_size
     part = lambda v: F.coalesce(F.sum(F.when(low, v)), F.lit(0))
-    out = many.agg(F.count_if(low).alias("clusters"), F.count(F.lit(1)).alias("all_clusters"), part(F.col("cluster_size")).alias("docs"), F.sum("cluster_size").alias("all_docs"), part(F.col("cluster_size") - 1).alias("dups"), F.sum(F.col("cluster_size") - 1).alias("all_dups"))
-    return out.select(F.lit(max_size).alias("max_size"), "clusters", percent("clusters", "all_clusters").alias("pct_clusters"), percent("docs", "all_docs").alias("pct_docs"), percent("dups", "all_dups").alias("pct_dups"))
+    out = many.groupBy(*keys).agg(F.count_if(low).alias("clusters"), F.count(F.lit(1)).alias("all_clusters"), part(F.col("cluster_size")).alias("docs"), F.sum("cluster_size").alias("all_docs"), part(F.col("cluster_size") - 1).alias("dups"), F.sum(F.col("cluster_size") - 1).alias("all_dups"))
+    return out.select(*keys, F.lit(max_size).alias("max_size"), "clusters", percent("clusters", "all_clusters").alias("pct_clusters"), percent("docs", "all_docs").alias("pct_docs"), percent("dups", "all_dups").alias("pct_dups"))
 
 
 def running_share(sizes: DataFrame) -> DataFrame:

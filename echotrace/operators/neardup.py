@@ -83,8 +83,22 @@ def near_stats(lists: DataFrame, percent: int, measure: str = "max", accounting:
     """One row: percent, pairs (of documents), near_docs, duplicates, near_only, docs. Copies count without being paired:
     a bag of c copies has c (c - 1) / 2 equal pairs, two near bags c x d near pairs."""
     reps = collapse_exact(lists)
-    pairs = near_pairs(reps, percent, measure, prune)
-    copies = reps.select("doc_id", "copies")
+    return _summary(reps.select("doc_id", "copies"), near_pairs(reps, percent, measure, prune), percent, accounting)
+
+
+def near_table(lists: DataFrame, percents: tuple[int, ...] = (50, 70, 90), measure: str = "max", accounting: str = "components") -> DataFrame:
+    """near_stats at all thresholds from one join: the pairs of a higher threshold are among those of the least."""
+    reps = stored(collapse_exact(lists), "near-reps")
+    pairs = stored(near_pairs(reps, min(percents), measure), "near-pairs")
+    out = None
+    for p in percents:
+        mine = pairs.where(reaches(p, measure, F.col("common"), F.col("n_a"), F.col("n_b")))
+        row = _summary(reps.select("doc_id", "copies"), mine, p, accounting)
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def _summary(copies: DataFrame, pairs: DataFrame, percent: int, accounting: str) -> DataFrame:
     between = pairs.join(copies.select(F.col("doc_id").alias("a"), F.col("copies").alias("c_a")), "a").join(copies.select(F.col("doc_id").alias("b"), F.col("copies").alias("c_b")), "b").agg(F.coalesce(F.sum(F.col("c_a") * F.col("c_b")), F.lit(0)).alias("between"))
     if accounting == "components":
         labels = connected(pairs)

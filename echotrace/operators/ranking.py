@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.tables import small
+from ..plans.tables import small, stored
 
 WORD = "[a-zß-ÿ]+"
 K1, B = 1.2, 0.75
@@ -20,11 +20,12 @@ def rank_answers(queries: DataFrame, docs: DataFrame, k: int = 10, scorer: str =
     are ranked, ties go to the smaller doc_id. scorer: bm25, tfidf (over the document's vector norm) or overlap."""
     words = small(queries.select("query_id", F.explode(F.array_distinct("terms")).alias("term")))
     wanted = small(words.select("term").distinct())
-    toks = docs.select("doc_id", tokens().alias("toks")).withColumn("len", F.size("toks"))
+    # tokens once: the lengths, the postings of the wanted terms and the norms all read this table
+    toks = stored(docs.select("doc_id", tokens().alias("toks")).withColumn("len", F.size("toks")), "tokens")
     totals = toks.agg(F.count(F.lit(1)).alias("n"), F.avg("len").alias("mean")).first()
     n, mean = totals["n"] or 0, totals["mean"] or 1.0
     terms = toks.select("doc_id", "len", F.explode("toks").alias("term"))
-    tf = terms.join(wanted, "term").groupBy("doc_id", "len", "term").agg(F.count(F.lit(1)).alias("tf"))
+    tf = stored(terms.join(wanted, "term").groupBy("doc_id", "len", "term").agg(F.count(F.lit(1)).alias("tf")), "postings")
     df = small(tf.groupBy("term").agg(F.count(F.lit(1)).alias("df")))
     hits = tf.join(df, "term").join(words, "term")
     if scorer == "bm25":

@@ -39,8 +39,9 @@ REACH = f"{LINKS}, walk(node, hops) AS (SELECT 0::BIGINT, 0 UNION SELECT dst, ho
 LOG = """log AS (SELECT event_id, ts, user_id, (props::JSON ->> '$.k')::INTEGER AS query_id, date_diff('day', DATE '2024-01-01', ts::DATE) + 1 AS day,
   ((date_diff('day', DATE '2024-01-01', ts::DATE)) // 10)::INTEGER AS log_id, ((date_diff('day', DATE '2024-01-01', ts::DATE)) // 6)::INTEGER AS slice_id FROM events)"""
 QUERIES = """turns AS (SELECT text, row_number() OVER (ORDER BY conv_id, turn) - 1 AS n FROM conversations WHERE role = 'user'),
+nq AS (SELECT coalesce(max((props::JSON ->> '$.k')::INTEGER), 0) + 1 AS n FROM events),
 qt AS (SELECT q::INTEGER AS query_id, (list_filter(regexp_extract_all(lower(text), '[a-zà-ÿ]+'), lambda w: length(w) >= 5))[1:3] AS terms
-  FROM range(100) r(q) JOIN turns ON n = q % (SELECT least(count(*), 100) FROM turns))"""
+  FROM range((SELECT n FROM nq)) r(q) JOIN turns ON n = q % (SELECT least(count(*), (SELECT n FROM nq)) FROM turns))"""
 
 
 def kept(keys: str, take: int, name: str = "kept", source: str = "log") -> str:

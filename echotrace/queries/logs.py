@@ -39,10 +39,12 @@ for _name, _key, _take in (("log_stats", "log_id", querylog.TAKE), ("slice_stats
         return querylog.log_stats(freq, querylog.top_queries(freq, key, take=take), key)
 
 
-@query("log_overlap", f"WITH {LOG}, {kept('log_id', 60)}, t AS (SELECT (SELECT count(*) FROM (SELECT query_id FROM kept WHERE log_id = 0 INTERSECT SELECT query_id FROM kept WHERE log_id = 1)) AS shared, (SELECT count(*) FROM (SELECT query_id FROM kept WHERE log_id = 0 UNION SELECT query_id FROM kept WHERE log_id = 1)) AS either) SELECT shared, either, round(shared::DOUBLE / either, 6) AS jaccard FROM t")
-def _(spark, d):
-    freq = querylog.query_freq(query_log(spark, d), "log_id")
-    return querylog.log_overlap(querylog.top_queries(freq, "log_id"), 0, 1)
+for _name, _a, _b in (("log_overlap", 0, 1), ("log_overlap_12", 1, 2), ("log_overlap_02", 0, 2)):
+
+    @query(_name, f"WITH {LOG}, {kept('log_id', 60)}, t AS (SELECT (SELECT count(*) FROM (SELECT query_id FROM kept WHERE log_id = {_a} INTERSECT SELECT query_id FROM kept WHERE log_id = {_b})) AS shared, (SELECT count(*) FROM (SELECT query_id FROM kept WHERE log_id = {_a} UNION SELECT query_id FROM kept WHERE log_id = {_b})) AS either) SELECT shared, either, round(shared::DOUBLE / either, 6) AS jaccard FROM t")
+    def _(spark, d, a=_a, b=_b):
+        freq = querylog.query_freq(query_log(spark, d), "log_id")
+        return querylog.log_overlap(querylog.top_queries(freq, "log_id"), a, b)
 
 
 @query("log_periods", f"WITH {DATES}, n AS (SELECT snapshot, crawl_date, lead(crawl_date) OVER (ORDER BY snapshot) AS nx FROM dates) SELECT snapshot, (crawl_date + INTERVAL 1 MONTH)::DATE AS first_day, (nx - INTERVAL 1 MONTH)::DATE AS last_day FROM n WHERE nx IS NOT NULL")
@@ -98,10 +100,10 @@ cand AS (SELECT {keys}, k.query_id, new_id, old_id, shared, pieces FROM pr JOIN
 ncl AS (SELECT doc_id, min(doc_id) OVER (PARTITION BY {SIG['bag'].format('dj')}) AS cluster_id FROM nd), ocl AS (SELECT doc_id, min(doc_id) OVER (PARTITION BY {SIG['bag'].format('dj')}) AS cluster_id FROM olds)"""
 
 
-def filters_sql(old: int, keys: str = "log_id", conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: str = MINIMA, scope: str = "per_old", old_rule: str = "canonical_member") -> str:
+def filters_sql(old: int, keys: str = "log_id", conditions: tuple[int, ...] = (1, 2, 3, 4, 5, 6), minima: str = MINIMA, scope: str = "per_old", old_rule: str = "canonical_member", exclusive: bool = True) -> str:
     """out: triples after the conditions, per minimum."""
     except_ = lambda x, y: f"len(list_filter({x}.pieces, lambda p: NOT list_contains({y}.pieces, p)))"
-    c3 = f"AND {except_('a', 'b')} >= 2 AND {except_('b', 'a')} >= 2" if 3 in conditions else ""
+    c3 = (f"AND {except_('a', 'b')} >= 2 AND {except_('b', 'a')} >= 2" if exclusive else "AND len(a.pieces) >= 2 AND len(b.pieces) >= 2") if 3 in conditions else ""
     c4 = f"AND (a.new_id >= {NEW_ID} OR a.new_id NOT IN (SELECT doc_id FROM life WHERE {old} BETWEEN born AND dies))" if 4 in conditions else ""
     ks = [k.strip() for k in keys.split(",")]
     on = " AND ".join(f"a.{k} = b.{k}" for k in ks)
@@ -154,7 +156,7 @@ for _drop in (3, 4, 5, 6):
         return logreuse.Study(spark, d).triples(rest, minima=(5,)).groupBy("log_id").agg(F.countDistinct("new_id").alias("returned"), F.count(F.lit(1)).alias("triples"))
 
 
-for _name, _variant in (("reuse_union_scope", {"scope": "union"}), ("reuse_cluster_pair", {"old_rule": "cluster_pair"})):
+for _name, _variant in (("reuse_union_scope", {"scope": "union"}), ("reuse_cluster_pair", {"old_rule": "cluster_pair"}), ("reuse_shared_pieces", {"exclusive": False})):
 
     @query(_name, f"WITH {study_sql()}, {filters_sql(1, minima='(5)', **_variant)} SELECT * FROM out")
     def _(spark, d, variant=_variant):
@@ -206,7 +208,20 @@ for _name, _old_, _new_, _version in (("reuse_cross", 0, 1, 0), ("reuse_cross_23
         return logreuse.returned_curve(s.triples(), "version", "slice_id").where("slice_id >= 3")
 
 
-@query("reuse_session")
+def _session_sql() -> str:
+    """The study with sessions in place of queries: their requests of kept queries, cut where 30 minutes pass without one."""
+    base = study_sql()
+    start, end = base.index("cand AS ("), base.index("ncl AS (")
+    visits = """vg AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM log WHERE query_id IN (SELECT query_id FROM kept) WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+vs AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sid FROM vg),
+vi AS (SELECT user_id || ':' || floor(epoch(min(ts)))::BIGINT AS query_id, list(DISTINCT query_id) AS qs FROM vs GROUP BY user_id, sid HAVING count(DISTINCT query_id) > 1),
+asked AS (SELECT DISTINCT v.query_id, doc_id FROM (SELECT query_id, unnest(qs) AS q FROM vi) v JOIN ans ON ans.query_id = q),
+cand AS (SELECT 0 AS one, a.query_id, new_id, old_id, shared, pieces FROM pr JOIN asked a ON a.doc_id = old_id),
+"""
+    return f"WITH {base[:start]}{visits}{base[end:]}, {filters_sql(1, 'one', minima='(5)')} SELECT m, query_id AS session_id, new_id, old_a, old_b FROM out"
+
+
+@query("reuse_session", _session_sql())
 def _(spark, d):
     """Old documents returned by different queries of one session count as co-returned."""
     s = logreuse.Study(spark, d, unit="session_id")

@@ -166,6 +166,14 @@ for _m in (1, 10):
         return duplicates.detection_cost(lists(spark, d), m)
 
 
+@query("dup_batched_each", f"WITH {_rule_sql('(SELECT max(doc_id) - min(doc_id) + 1 FROM el)')} SELECT * FROM rule")
+def _(spark, d):
+    """A round for every document id: the finest cut."""
+    rows = lists(spark, d)
+    ends = rows.agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).first()
+    return duplicates.contained_pairs(rows, (ends["hi"] or 0) - (ends["lo"] or 0) + 1)
+
+
 @query("dup_contained_clusters", f"WITH {CL} SELECT doc_id, cluster_id FROM cl WHERE cluster_size > 1")
 def _(spark, d):
     """Components of the rule's pairs; equal to the bag clusters where the rule makes no false match, as here."""
@@ -239,6 +247,27 @@ for _p in (50, 70, 90):
             return _near_by_snapshot(spark, d, *args)
 
 
+def _union(parts: list[str], columns: str = "*") -> str:
+    return " UNION ALL ".join(f"SELECT {columns} FROM ({p})" for p in parts)
+
+
+@query("near_table", _union([_near_sql(p, "max") for p in (50, 70, 90)]))
+def _(spark, d):
+    """The table of all thresholds, from one join."""
+    return neardup.near_table(lists(spark, d))
+
+
+@query("near_table_by_snapshot", _union([_near_snapshot_sql(p, "max") for p in (50, 70, 90)]))
+def _(spark, d):
+    """The same for every snapshot."""
+    out = None
+    for t, _ in CRAWLS:
+        rows = shingle_lists(eligible(snapshots(docs(spark, d), t)), "disjoint").select("doc_id", "shingles")
+        one = neardup.near_table(rows).where("docs is not null").select(F.lit(t).alias("snapshot"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @query("near_unpruned_50", _near_sql(50, "max"))
 def _(spark, d):
     return neardup.near_stats(lists(spark, d), 50, "max", prune=False)
@@ -300,6 +329,13 @@ for _name, _k in (("small_cluster_share", 10), ("two_doc_clusters", 2)):
         return measures.small_cluster_share(duplicates.cluster_sizes(lists(spark, d)), k)
 
 
+    @query(f"{_name}_by_snapshot", f"""WITH {SNAP_SZ}, t AS (SELECT snapshot, count(*) FILTER (WHERE cluster_size <= {_k}) AS clusters, count(*) AS ac, coalesce(sum(cluster_size) FILTER (WHERE cluster_size <= {_k}), 0) AS dc, sum(cluster_size) AS ad, coalesce(sum(cluster_size - 1) FILTER (WHERE cluster_size <= {_k}), 0) AS du, sum(cluster_size - 1) AS au FROM sz WHERE cluster_size > 1 GROUP BY snapshot)
+SELECT snapshot, {_k} AS max_size, clusters, round(100.0 * clusters / ac, 4) AS pct_clusters, round(100.0 * dc / ad, 4) AS pct_docs, round(100.0 * du / au, 4) AS pct_dups FROM t""")
+    def _(spark, d, k=_k):
+        rows = shingle_lists(eligible(snapshots(docs(spark, d))), "disjoint")
+        return measures.small_cluster_share(duplicates.cluster_sizes(rows, keep=("snapshot",)), k, "snapshot")
+
+
 for _k in (2, 10, 20):
 
     @query(f"large_clusters_{_k}", f"WITH {CL}, t AS (SELECT count(*) FILTER (WHERE cluster_size > {_k}) AS clusters, coalesce(sum(cluster_size - 1) FILTER (WHERE cluster_size > {_k}), 0)::BIGINT AS duplicates, sum(cluster_size) AS docs FROM sz) SELECT {_k} AS min_size, clusters, duplicates, round(100.0 * duplicates / docs, 4) AS pct_of_docs FROM t")

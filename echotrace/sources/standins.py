@@ -62,12 +62,15 @@ def query_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     return log.select("event_id", "ts", "user_id", "query_id", "day", F.floor((F.col("day") - 1) / 10).cast("int").alias("log_id"), F.floor((F.col("day") - 1) / 6).cast("int").alias("slice_id"))
 
 
-def queries(spark: SparkSession, sf_dir: str, count: int = 100) -> DataFrame:
-    """query_id, terms: query q is the user turn numbered q mod turns; its terms are the first three long words."""
+def queries(spark: SparkSession, sf_dir: str, count: int | None = None) -> DataFrame:
+    """query_id, terms: query q is the user turn numbered q mod turns; its terms are the first three long words. There are
+    as many queries as the log's ids ask for, unless `count` says otherwise."""
     from pyspark.sql import Window
 
     turns = read_table(spark, sf_dir, "conversations").where("role = 'user'")
-    # the wanted turns are the first `count`; only they are numbered, so the window holds a bounded number of rows
+    if count is None:
+        count = (query_log(spark, sf_dir).agg(F.max("query_id").alias("most")).first()["most"] or 0) + 1
+    # the wanted turns are the first `count`; only they are numbered, so the window holds a row a query
     first = turns.orderBy("conv_id", "turn").limit(count)
     numbered = first.withColumn("n", F.row_number().over(Window.orderBy("conv_id", "turn")) - 1)
     total = F.lit(min(turns.count(), count) or 1)
