@@ -104,17 +104,18 @@ def test_shingle_keys_agree(spark, key):
 
 
 def test_late_events_are_dropped_and_counted(spark, tmp_path):
-    """The second file holds an event ten days behind the watermark that the first one set."""
+    """The third file holds an event weeks behind the watermark that the first one set."""
     schema = "event_id long, ts timestamp, user_id long, query_id int"
-    for i, days in enumerate((["2024-01-20"], ["2024-01-01", "2024-01-20"], ["2024-01-29"])):
+    for i, days in enumerate((["2024-01-20"], ["2024-01-21"], ["2024-01-01", "2024-01-21"], ["2024-02-20"])):
         spark.createDataFrame([(i * 10 + j, f"{d} 12:00:00", 1, 5) for j, d in enumerate(days)], "event_id long, ts string, user_id long, query_id int").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.parquet(str(tmp_path / "in" / f"f{i}"))
         for file in (tmp_path / "in" / f"f{i}").glob("*.parquet"):
             os.utime(file, (1_700_000_000 + 60 * i,) * 2)  # files are read in this order
     source = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in" / "*"))
-    query = streams.query_counts(source, watermark="2 days").writeStream.outputMode("append").format("memory").queryName("late").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "state")).start()
-    query.awaitTermination()
+    query = streams.query_counts(source, watermark="2 days").writeStream.outputMode("append").format("memory").queryName("late").option("checkpointLocation", str(tmp_path / "state")).start()
+    query.processAllAvailable()
+    query.stop()
     assert streams.late_report(query) == {"dropped": 1}
-    assert sum(r["n"] for r in spark.table("late").collect()) == 2
+    assert sum(r["n"] for r in spark.table("late").collect()) == 3  # the last event's window is still open
 
 
 def test_stream_is_batch(spark):
