@@ -346,7 +346,7 @@ def mixed_links(members: DataFrame, texts: DataFrame, similarity: float, weights
     kinds = {"long": pa.int64(), "int": pa.int32(), "binary": pa.binary()}
     schema = pa.schema([(n, kinds[c.split()[1]]) for n, c in zip(names, _MEMBER.split(", "), strict=True)])
     ordered = lambda df: df.repartition(*_BLOCK).sortWithinPartitions(*_BLOCK)
-    likely = stored(ordered(in_blocks(members, block or GRID)).mapInArrow(candidates, _MEMBER), "likely")
+    likely = ordered(in_blocks(members, block or GRID)).mapInArrow(candidates, _MEMBER)
     return ordered(likely.join(texts.select(F.col("node").alias("rep"), "text"), "rep").select(*names, "text")).mapInArrow(check, "a long, b long")
 
 
@@ -385,7 +385,7 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set
     named = stored(nodes.join(labels, "node", "left").select("set_hi", "set_lo", "doc_id", F.coalesce("label", "node").alias("label")), "named")
     ids = named.groupBy("label").agg(F.min("doc_id").alias("class_id"))
     named = named.join(ids, "label").select("set_hi", "set_lo", "class_id")
-    return sketched.select("doc_id", "set_hi", "set_lo").join(stored(named, "classes"), ["set_hi", "set_lo"]).select("doc_id", "class_id")
+    return sketched.select("doc_id", "set_hi", "set_lo").join(named, ["set_hi", "set_lo"]).select("doc_id", "class_id")
 
 
 def keep_one(docs: DataFrame, similarity: float = SIMILARITY, weights: str = "set") -> DataFrame:

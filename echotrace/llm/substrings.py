@@ -334,30 +334,24 @@ def repeated_runs(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, depth
     key = ["doc_id", "th"]
     found = stored(find_anchors(docs, length, gram), "anchors", TEXT_ROWS)
     every = found.select(*key, F.explode(F.arrays_zip("grams", "places")).alias("m")).select(*key, F.col("m.grams").alias("gram"), F.col("m.places").alias("place"))
-    often = stored(every.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram"), "often")
-    marks = stored(every.join(often, "gram").groupBy(*key).agg(F.collect_list(F.struct("gram", "place")).alias("marks")), "marks")
-    discard(often)
-    discard(found)
+    # only what is read twice is written: every file that a task writes costs a fork of its executor
+    often = every.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram")
+    marks = every.join(often, "gram").groupBy(*key).agg(F.collect_list(F.struct("gram", "place")).alias("marks"))
     hulls = stored(digest_hulls(_keyed(docs).join(marks, key), length, gram), "hulls", TEXT_ROWS)
-    discard(marks)
+    discard(found)
     digest = ["gram", "h1", "h2"]
     distinct = stored(hulls.groupBy(*digest).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*key, "lo", "hi")).alias("at"), F.first("sides").alias("sides")), "distinct")
     whole = hulls.join(distinct.where("n > 1").select(*digest), digest).select(*key, "lo", "hi")
     # a bucket of depth gram + half: the q-gram and the bytes on one of its sides
     sided = distinct.select(F.explode("sides").alias("side"), "gram", "n", "at").select(F.xxhash64("gram", "side").alias("bucket"), "n", "at.*")
     open_ = sided.groupBy("bucket").agg(F.count(F.lit(1)).alias("m"), F.count_if(F.col("n") == 1).alias("once")).where("m > 1 and once > 0").select("bucket", "m")
-    cuts = stored(sided.join(open_, "bucket").groupBy(*key).agg(F.collect_list(F.struct("bucket", "m", "n", "lo", "hi")).alias("cuts")), "cuts")
+    cuts = sided.join(open_, "bucket").groupBy(*key).agg(F.collect_list(F.struct("bucket", "m", "n", "lo", "hi")).alias("cuts"))
     members = stored(cut_hulls(_keyed(docs).join(cuts, key), length), "members", TEXT_ROWS)
-    discard(cuts)
     parts = refine(members.where(F.col("m") <= crowd), length, depths)
     crowded = members.where(F.col("m") > crowd)
     if crowded.limit(1).count():
         parts = parts.unionByName(refine_crowded(crowded, length, depths))
-    runs = whole.unionByName(parts).distinct().groupBy(*key).agg(F.collect_list(F.struct("lo", "hi")).alias("runs"))
-    runs = stored(runs, "runs")
-    for table in (hulls, distinct, members):
-        discard(table)
-    return runs
+    return whole.unionByName(parts).distinct().groupBy(*key).agg(F.collect_list(F.struct("lo", "hi")).alias("runs"))
 
 
 def _spans(runs: list[dict], length: int) -> np.ndarray:
@@ -401,8 +395,7 @@ def measure(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*out, strict=True)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
     plain = only(docs, "doc_id", "text")
-    measured = _with_runs(plain, repeated_runs(docs, length, **options)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
-    return stored(measured, "measured", TEXT_ROWS)
+    return _with_runs(plain, repeated_runs(docs, length, **options)).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
@@ -419,7 +412,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFram
                 kept = [t if not r else _kept(t, _spans(r, length)).decode("utf-8", "ignore") for t, r in zip(text, part.column(len(columns)).to_pylist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(kept, pa.string()) if c == "text" else part.column(i) for i, c in enumerate(columns)], names=columns)
 
-    out = stored(_with_runs(docs, repeated_runs(docs, length, **options)).mapInArrow(run, docs.schema), "cut", TEXT_ROWS)
+    out = _with_runs(docs, repeated_runs(docs, length, **options)).mapInArrow(run, docs.schema)
     return out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in columns else out
 
 
