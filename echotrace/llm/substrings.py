@@ -334,19 +334,22 @@ def repeated_runs(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, depth
     key = ["doc_id", "th"]
     found = stored(find_anchors(docs, length, gram), "anchors", TEXT_ROWS)
     every = found.select(*key, F.explode(F.arrays_zip("grams", "places")).alias("m")).select(*key, F.col("m.grams").alias("gram"), F.col("m.places").alias("place"))
-    # only what is read twice is written: every file that a task writes costs a fork of its executor
-    often = every.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram")
+    # written are tables that are read twice, and the keys of joins that a hot key must be able to split
+    often = stored(every.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram"), "often")
     marks = every.join(often, "gram").groupBy(*key).agg(F.collect_list(F.struct("gram", "place")).alias("marks"))
     hulls = stored(digest_hulls(_keyed(docs).join(marks, key), length, gram), "hulls", TEXT_ROWS)
     discard(found)
+    discard(often)
     digest = ["gram", "h1", "h2"]
     distinct = stored(hulls.groupBy(*digest).agg(F.count(F.lit(1)).alias("n"), F.min(F.struct(*key, "lo", "hi")).alias("at"), F.first("sides").alias("sides")), "distinct")
     whole = hulls.join(distinct.where("n > 1").select(*digest), digest).select(*key, "lo", "hi")
     # a bucket of depth gram + half: the q-gram and the bytes on one of its sides
     sided = distinct.select(F.explode("sides").alias("side"), "gram", "n", "at").select(F.xxhash64("gram", "side").alias("bucket"), "n", "at.*")
     open_ = sided.groupBy("bucket").agg(F.count(F.lit(1)).alias("m"), F.count_if(F.col("n") == 1).alias("once")).where("m > 1 and once > 0").select("bucket", "m")
+    open_ = stored(open_, "open")
     cuts = sided.join(open_, "bucket").groupBy(*key).agg(F.collect_list(F.struct("bucket", "m", "n", "lo", "hi")).alias("cuts"))
     members = stored(cut_hulls(_keyed(docs).join(cuts, key), length), "members", TEXT_ROWS)
+    discard(open_)
     parts = refine(members.where(F.col("m") <= crowd), length, depths)
     crowded = members.where(F.col("m") > crowd)
     if crowded.limit(1).count():
