@@ -306,7 +306,7 @@ def in_blocks(members: DataFrame, block: int) -> DataFrame:
     (side 0) need no comparison with each other: the others (side 1) meet them in blocks of kind 0, and each other in
     blocks of kind 1."""
     counts = members.groupBy("bucket", "label").agg(F.count(F.lit(1)).alias("n"))
-    main = counts.groupBy("bucket").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("main"), F.max("n").alias("n_main"), F.sum("n").alias("n"))
+    main = stored(counts.groupBy("bucket").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("main"), F.max("n").alias("n_main"), F.sum("n").alias("n")), "mains")  # a table of its own, so that the join below can split a hot bucket
     parts = lambda n: F.greatest(F.lit(1), F.ceil(n / F.lit(block))).cast("int")
     sized = members.join(main.select("bucket", "main", parts(F.col("n_main")).alias("mains"), parts(F.col("n") - F.col("n_main")).alias("others")), "bucket")
     sized = sized.withColumn("side", (F.col("label") != F.col("main")).cast("int"))
