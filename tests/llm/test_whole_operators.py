@@ -49,3 +49,31 @@ def test_rows_without_id_stay(spark):
     mixed = mixing.replicate(many, {}, scale=2.0)
     assert 700 < mixed.count() < 900 and mixed.where("shuffle_key is null").count() == 0 and mixed.columns[:3] == many.columns
     assert mixed.select("text", "n_copies", "copy").distinct().count() == mixed.count()
+
+
+def test_crowded_bucket_stays_rows_of_hulls(spark, monkeypatch):
+    """A passage in many surroundings: no table of the refinement grows by the starts of a hull, and no repeat is lost."""
+    rng = np.random.default_rng(11)
+    noise = lambda n: bytes(rng.integers(97, 123, n, dtype=np.uint8)).decode()
+    long, short, n = noise(230), noise(190), 60
+    rows = [(i, noise(150) + (long if i % 2 else short) + noise(150)) for i in range(n)]
+    made, plain = {}, substrings.stored
+
+    def counted(df, name="table", *args):
+        out = plain(df, name, *args)
+        made[name] = max(made.get(name, 0), out.count())
+        return out
+
+    monkeypatch.setattr(substrings, "stored", counted)
+    got = {r["doc_id"]: (r["n_removed"], r["n_spans"]) for r in substrings.measure(spark.createDataFrame(rows, "doc_id long, text string"), crowd=4).collect()}
+    seen = {}
+    for i, t in rows:
+        for p in range(len(t) - 199):
+            seen.setdefault(t[p : p + 200], []).append((i, p))
+    marks = {i: set() for i, _ in rows}
+    for places in seen.values():
+        for i, p in places if len(places) > 1 else []:
+            marks[i].update(range(p, p + 200))
+    assert got == {i: (len(m), int(bool(m))) for i, m in marks.items()} and got[1][0] >= 230
+    # an anchor has about 70 starts: rows of starts would be thirty times as many
+    assert made["halves"] and max(made[k] for k in made if k != "anchors") <= 6 * n
