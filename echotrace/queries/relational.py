@@ -256,7 +256,9 @@ def _(spark, d):
 def _(spark, d):
     register_functions(spark)
     docs(spark, d).createOrReplaceTempView("documents")
-    return spark.sql("SELECT doc_id, md5(cast(sen AS binary)) AS sentence FROM (SELECT doc_id, text_sentences(text) AS s FROM documents), LATERAL (SELECT sen FROM explode(s) AS t(sen) ORDER BY length(sen) DESC, sen LIMIT 3)")
+    # the three are taken inside the row, so no sentence and no text is shuffled
+    longest = "transform(slice(array_sort(transform(text_sentences(text), x -> struct(-length(x) AS size, x AS sen))), 1, 3), y -> y.sen)"
+    return spark.sql(f"SELECT doc_id, md5(cast(sen AS binary)) AS sentence FROM (SELECT doc_id, {longest} AS three FROM documents), LATERAL explode(three) AS t(sen)")
 
 
 @query("op_sql_functions", f"WITH {DOC}, l AS (SELECT doc_id, len(CASE WHEN len(s) >= 3 THEN range(1, len(s) - 1) ELSE [] END) AS ov, len(CASE WHEN len(s) >= 3 THEN range(1, len(s) - 1, 3) ELSE [] END) AS dj FROM doc) SELECT doc_id, ov::INTEGER AS ov, dj::INTEGER AS dj, CASE WHEN dj > 0 THEN 1.0::DOUBLE END AS self FROM l")

@@ -67,3 +67,10 @@ def test_workloads_are_registered():
     """Both pairs are crossed with both log versions, near-duplicates come by snapshot under every measure."""
     wanted = {"reuse_cross", "reuse_cross_23"} | {f"near_{p}_{m}_by_snapshot" for p in (50, 70, 90) for m in (*neardup.MEASURES, "later_doc")}
     assert wanted <= set(registered.QUERIES)
+
+
+def test_lateral_shuffles_nothing(spark, same):
+    """The three longest sentences are taken inside the row."""
+    same(registered.QUERIES["op_lateral"], registered.SQL["op_lateral"])
+    plan = registered.QUERIES["op_lateral"](spark, SF)._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" in plan and "Exchange" not in plan and "Join" not in plan
