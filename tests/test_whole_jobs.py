@@ -74,3 +74,14 @@ def test_lateral_shuffles_nothing(spark, same):
     same(registered.QUERIES["op_lateral"], registered.SQL["op_lateral"])
     plan = registered.QUERIES["op_lateral"](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert "Generate" in plan and "Exchange" not in plan and "Join" not in plan
+
+
+def test_sql_functions_compute_sentences_once(spark, same):
+    """No sentences inside a lambda over shingles; bags with repeats on one and on both sides."""
+    same(registered.QUERIES["op_sql_functions"], registered.SQL["op_sql_functions"])
+    plan = registered.QUERIES["op_sql_functions"](spark, SF)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("regexp_extract_all") <= 4  # ov, dj and both sides of the similarity
+    a, b = ["x", "x", "x", "y", "z", "z"], ["x", "x", "z", "w", "x", "x"]
+    spark.createDataFrame([(a, b), (a, a), (a, []), ([], []), (None, a)], "a array<string>, b array<string>").createOrReplaceTempView("bags")
+    got = [tuple(r) for r in spark.sql("SELECT " + ", ".join(f"bag_similarity(a, b, '{m}')" for m in neardup.MEASURES) + " FROM bags").collect()]
+    assert got == [(4 / 6, 4 / 6, 4 / 8, 4 / 6), (1.0,) * 4, (0.0, None, 0.0, 0.0), (None,) * 4, (None,) * 4]
