@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from echotrace import queries as registered
-from echotrace.operators import duplicates, neardup
+from echotrace.operators import baselines, duplicates, neardup
 from echotrace.sources.tables import read_table
 from tests.conftest import SF
 
@@ -85,3 +85,16 @@ def test_sql_functions_compute_sentences_once(spark, same):
     spark.createDataFrame([(a, b), (a, a), (a, []), ([], []), (None, a)], "a array<string>, b array<string>").createOrReplaceTempView("bags")
     got = [tuple(r) for r in spark.sql("SELECT " + ", ".join(f"bag_similarity(a, b, '{m}')" for m in neardup.MEASURES) + " FROM bags").collect()]
     assert got == [(4 / 6, 4 / 6, 4 / 8, 4 / 6), (1.0,) * 4, (0.0, None, 0.0, 0.0), (None,) * 4, (None,) * 4]
+
+
+@pytest.mark.parametrize("measure", neardup.MEASURES)
+def test_brute_force_takes_any_number(spark, measure):
+    """More bags than the former limits, in many blocks, against the join on shared shingles."""
+    rng = np.random.default_rng(2)
+    base = [[f"w{i}-{j}" for j in range(8)] for i in range(600)]
+    rows = [(i, [w if rng.random() < 0.8 else f"x{rng.integers(0, 99)}" for w in base[i % 600]][: int(rng.integers(4, 9))]) for i in range(2_500)]
+    reps = neardup.collapse_exact(spark.createDataFrame([*rows, (9_000, []), (9_001, ["r"] * 300), (9_002, ["r"] * 200)], "doc_id long, shingles array<string>"))
+    assert reps.count() > 2_000
+    key = lambda df: sorted(tuple(r) for r in df.collect())
+    got = key(baselines.brute_force_pairs(reps, 50, measure, block=700))
+    assert (9_001, 9_002, 200, 300, 200) in got and got == key(neardup.near_pairs_full(reps, 50, measure))
