@@ -98,3 +98,25 @@ def test_brute_force_takes_any_number(spark, measure):
     key = lambda df: sorted(tuple(r) for r in df.collect())
     got = key(baselines.brute_force_pairs(reps, 50, measure, block=700))
     assert (9_001, 9_002, 200, 300, 200) in got and got == key(neardup.near_pairs_full(reps, 50, measure))
+
+
+READ = [
+    ("crawl_intervals", "orders"),
+    # more
+]
+
+
+@pytest.mark.parametrize(("name", "table"), READ)
+def test_given_table_is_read(name, table, spark, same):
+    assert any(f.endswith(f"/{table}.parquet") for f in registered.QUERIES[name](spark, SF).inputFiles())
+    same(registered.QUERIES[name], registered.SQL[name])
+
+
+def test_intervals_of_planted_orders(spark, duck, tmp_path):
+    """Years without orders are skipped, part months are rounded, month ends count as whole months."""
+    days = ["1999-03-31", "1999-07-01", "2000-02-29", "2002-02-10", "2003-01-30", None]
+    spark.createDataFrame(list(enumerate(days)), "o_orderkey long, day string").selectExpr("o_orderkey", "cast(day as timestamp_ntz) as o_orderdate").write.parquet(str(tmp_path / "orders.parquet"))
+    got = sorted(tuple(r) for r in registered.QUERIES["crawl_intervals"](spark, str(tmp_path)).collect())
+    assert got == [(1999, 11), (2000, 23), (2002, 12)]
+    sql = registered.SQL["crawl_intervals"].replace("FROM orders", f"FROM '{tmp_path}/orders.parquet/*.parquet'")
+    assert got == sorted(duck.execute(sql).fetchall())
