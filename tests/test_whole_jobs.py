@@ -102,6 +102,7 @@ def test_brute_force_takes_any_number(spark, measure):
 
 READ = [
     ("crawl_intervals", "orders"),
+    ("log_periods", "orders"),
     # more
 ]
 
