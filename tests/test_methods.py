@@ -135,7 +135,9 @@ def test_plans(spark):
 
 
 def test_published_figures(spark):
-    r = registered.QUERIES["lifts_published"](spark, SF).first()
+    printed = [(2002, 31.9, 18.9, 38.2), (2003, 38.9, 25.9, 43.0), (2004, 43.1, 29.3, 50.4), (2005, 35.8, 26.0, 41.1)]
+    flat = [(y, part, pct) for y, *v in printed for part, pct in zip(("complete", "reachable", "unreachable"), v, strict=True)]
+    r = measures.mean_lifts(spark.createDataFrame(flat, "crawl int, part string, dup_pct double"), "crawl").first()
     assert abs(r["mean_lift_complete"] - 50.9) < 0.3 and abs(r["mean_lift_unreachable"] - 74.6) < 0.3
     ratios = {(x["old_snapshot"], x["new_snapshot"]): x for x in registered.QUERIES["lineage_ratios_published"](spark, SF).collect()}
     assert round(ratios[2003, 2004]["children_per_parent"], 2) == 6.26 and abs(ratios[2003, 2005]["children_change"] + 12.5) < 0.3

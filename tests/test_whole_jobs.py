@@ -103,6 +103,7 @@ def test_brute_force_takes_any_number(spark, measure):
 READ = [
     ("crawl_intervals", "orders"),
     ("log_periods", "orders"),
+    ("lifts_published", "documents"),
     # more
 ]
 
