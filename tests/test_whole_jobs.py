@@ -104,6 +104,7 @@ READ = [
     ("crawl_intervals", "orders"),
     ("log_periods", "orders"),
     ("lifts_published", "documents"),
+    ("literature_rates", "documents"),
     # more
 ]
 
