@@ -139,7 +139,8 @@ def test_published_figures(spark):
     flat = [(y, part, pct) for y, *v in printed for part, pct in zip(("complete", "reachable", "unreachable"), v, strict=True)]
     r = measures.mean_lifts(spark.createDataFrame(flat, "crawl int, part string, dup_pct double"), "crawl").first()
     assert abs(r["mean_lift_complete"] - 50.9) < 0.3 and abs(r["mean_lift_unreachable"] - 74.6) < 0.3
-    ratios = {(x["old_snapshot"], x["new_snapshot"]): x for x in registered.QUERIES["lineage_ratios_published"](spark, SF).collect()}
+    printed = [(2002, 2003, 5.9, 13.5, 13.9), (2002, 2004, 4.9, 8.9, 10.7), (2002, 2005, 4.3, 9.7, 6.8), (2003, 2004, 5.3, 33.2, 19.3), (2003, 2005, 5.0, 29.1, 10.5)]
+    ratios = {(x["old_snapshot"], x["new_snapshot"]): x for x in measures.lineage_ratios(spark.createDataFrame(printed, "old_snapshot int, new_snapshot int, parents double, children double, equivalents double")).collect()}
     assert round(ratios[2003, 2004]["children_per_parent"], 2) == 6.26 and abs(ratios[2003, 2005]["children_change"] + 12.5) < 0.3
 
 

@@ -105,6 +105,7 @@ READ = [
     ("log_periods", "orders"),
     ("lifts_published", "documents"),
     ("literature_rates", "documents"),
+    ("lineage_ratios_published", "documents"),
     # more
 ]
 
